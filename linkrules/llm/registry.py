@@ -9,6 +9,7 @@ MODULES = {
     "op3_quality_rules": "quality",
     "op4_substring_index": "substrings",
     "op8_minmax_neardup": "neardup",
+    "op9_configuration_packing": "packing",
     "op10_url_filter": "urlfilter",
 }
 
