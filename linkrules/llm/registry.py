@@ -8,6 +8,7 @@ from importlib import import_module
 MODULES = {
     "op3_quality_rules": "quality",
     "op4_substring_index": "substrings",
+    "op7_source_mixing": "mixing",
     "op8_minmax_neardup": "neardup",
     "op9_configuration_packing": "packing",
     "op10_url_filter": "urlfilter",
