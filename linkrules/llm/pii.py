@@ -27,7 +27,7 @@ HEX = ("0123456789abcdef",)
 #: Formats, in the order in which they are tried at a place.
 FORMATS = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
-    "secret": r"(?<=(?:token|secret|password|api_key|apikey) {0,2}[=:] {0,2}[\"'])[A-Za-z0-9_/+-]{16,}",
+    "secret": r"(?<=(?:token|secret|password|api_key|apikey) {0,2}[=:] {0,2}[\"'])(?=[A-Za-z_/+-]*\d)(?=[A-Z0-9_/+-]*[a-z])[A-Za-z0-9_/+-]{16,}",
     "address": r"(?<![\w.])\d{1,3}(?:\.\d{1,3}){3}(?![\w]|\.\d)",
     "iso_date": r"(?<![\w./-])\d{4}-\d{2}-\d{2}(?![\w-])",
     "day_date": r"(?<![\w./-])(?:\d{1,2}\.\d{1,2}\.\d{4}|\d{1,2}/\d{1,2}/\d{4})(?![\w]|[./-]\d)",
@@ -44,7 +44,7 @@ def _whole(name: str) -> str:
     """The format as a test of a value that the union found, without what stands around it."""
     bare = FORMATS[name]
     if name == "secret":
-        return r"^[A-Za-z0-9_/+-]{16,}$"
+        return r"^(?=.*[a-z])(?=.*\d)[A-Za-z0-9_/+-]{16,}$"  # what the other formats never hold
     return "^(?:" + re.sub(r"\(\?(?:<!|!)(?:[^()\[\]]|\[[^\]]*\]|\\.)*\)", "", bare) + ")$"
 
 
