@@ -7,6 +7,7 @@ from importlib import import_module
 #: Query name -> module of this subpackage with query() and, where SQL can express it, ORACLE.
 MODULES = {
     "op1_format_preserving_pii": "pii",
+    "op2_ordinal_toxicity": "toxicity",
     "op3_quality_rules": "quality",
     "op4_substring_index": "substrings",
     "op7_source_mixing": "mixing",
