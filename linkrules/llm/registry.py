@@ -10,6 +10,7 @@ MODULES = {
     "op2_ordinal_toxicity": "toxicity",
     "op3_quality_rules": "quality",
     "op4_substring_index": "substrings",
+    "op5_inverted_file_pq": "vectors",
     "op7_source_mixing": "mixing",
     "op8_minmax_neardup": "neardup",
     "op9_configuration_packing": "packing",
