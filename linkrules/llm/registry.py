@@ -11,6 +11,7 @@ MODULES = {
     "op3_quality_rules": "quality",
     "op4_substring_index": "substrings",
     "op5_inverted_file_pq": "vectors",
+    "op6_license_scan": "licenses",
     "op7_source_mixing": "mixing",
     "op8_minmax_neardup": "neardup",
     "op9_configuration_packing": "packing",
