@@ -26,7 +26,7 @@ from linkrules.plans.scratch import Scratch
 
 CAPACITY, END = 1024, 2
 TOKENIZER = "byte_bpe_50k.json"
-_VOCABULARY = 1 << 19
+_VOCABULARY = 1 << 22
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 #: Last bytes of the characters beyond ASCII that a byte-level BPE's pattern takes for white space.
@@ -39,18 +39,19 @@ def tokenizer_path(name: str = TOKENIZER) -> str:
     return _tokenizer_assets.path(name)
 
 
-def chunk_starts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Where a text can be cut so that the tokens of its chunks are its tokens: at a single space between non-spaces.
+def chunk_starts(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(starts, plain): where texts can be cut so that the tokens of the chunks are their tokens.
 
     The pattern of a byte-level BPE joins one space to what follows it, and no token runs from a non-space into a
-    space, so such a place is always a border between its pieces.
+    space, so a single space between non-spaces is always a border between its pieces. A plain chunk has its only
+    white space in front.
     """
     n = len(data)
     if not n:
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.int64), np.zeros(0, bool)
     space = (data == 0x20) | ((data >= 0x09) & (data <= 0x0D)) | ((data >= 0x1C) & (data <= 0x1F))
     for wide in _WIDE_SPACES:
-        lead = np.flatnonzero(data[: n - len(wide) + 1] == wide[0]) if wide[0] in (0xC2, 0xE1, 0xE2, 0xE3) else []
+        lead = np.flatnonzero(data[: max(0, n - len(wide) + 1)] == wide[0])
         if len(lead):
             hit = lead[np.all([data[lead + k] == wide[k] for k in range(1, len(wide))], axis=0)]
             for k in range(len(wide)):
@@ -58,34 +59,60 @@ def chunk_starts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     cut = np.zeros(n, bool)
     if n > 2:
         cut[1:-1] = (data[1:-1] == 0x20) & ~space[:-2] & ~space[2:]
+    # a text's last byte is no space between non-spaces, and its first byte always begins a chunk
+    last = offsets[1:] - 1
+    cut[last[last >= 0]] = False
     begins = offsets[:-1][offsets[:-1] < n]
-    # a document's first or last byte is no single space between non-spaces
     cut[begins] = True
-    last = offsets[1:][(offsets[1:] > 0)] - 1
-    inner = last[~np.isin(last, begins)]
-    cut[inner[data[inner] == 0x20]] = False
-    return np.flatnonzero(cut)
+    start = np.flatnonzero(cut)
+    count = np.add.reduceat(space.astype(np.int32), start)
+    return start, (data[start] == 0x20) & (count == 1) & (np.append(start[1:], n) - start > 1)
+
+
+_known: dict[str, Tokens] = {}
 
 
 class Tokens:
-    """Token ids of many texts; a chunk seen before is looked up by its hash and length."""
+    """Token ids of many texts; a chunk seen before is looked up by its hash."""
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        size = self.tokenizer.get_vocab_size()
+        self.fronts = np.array([(self.tokenizer.id_to_token(k) or "").startswith("\u0120") for k in range(size)])
         self.reset()
 
+    @classmethod
+    def of(cls, path: str) -> Tokens:
+        """The process's own, kept between tasks."""
+        if path not in _known:
+            _known[path] = cls(path)
+        return _known[path]
+
     def reset(self) -> None:
         self.keys, self.at, self.count = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
         self.pool = np.zeros(0, np.uint32)
 
-    def learn(self, data: np.ndarray, start: np.ndarray, end: np.ndarray, keys: np.ndarray) -> None:
-        chunks = [data[s:e].tobytes().decode() for s, e in zip(start.tolist(), end.tolist(), strict=True)]
-        ids = [x.ids for x in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
-        count = np.array([len(x) for x in ids], np.int64)
-        fresh = np.concatenate([np.array(x, np.uint32) for x in ids]) if len(ids) else self.pool[:0]
+    def encode(self, texts: list[str]) -> list[list[int]]:
+        return [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def learn(self, data: np.ndarray, start: np.ndarray, end: np.ndarray, keys: np.ndarray, plain: np.ndarray) -> None:
+        """Encodes new chunks; plain ones together, as each begins at the only tokens that begin with a space."""
+        order = np.argsort(~plain, kind="stable")
+        start, end, keys, many = start[order], end[order], keys[order], int(plain.sum())
+        raw = data.tobytes()
+        chunks = [raw[s:e] for s, e in zip(start.tolist(), end.tolist(), strict=True)]
+        joined = self.encode([b"".join(chunks[k : min(k + 4096, many)]).decode() for k in range(0, many, 4096)])
+        others = self.encode([c.decode() for c in chunks[many:]])
+        flat = [np.array(x, np.uint32) for x in joined]
+        first = np.concatenate(flat) if flat else self.pool[:0]
+        begins = np.flatnonzero(self.fronts[first])
+        if len(begins) != many:
+            raise AssertionError("a chunk's border is not a token's")
+        count = np.concatenate([np.diff(np.append(begins, len(first))), np.array([len(x) for x in others], np.int64)]).astype(np.int64)
+        fresh = np.concatenate([first, *(np.array(x, np.uint32) for x in others)])
         at = len(self.pool) + np.cumsum(count) - count
         self.pool = np.concatenate([self.pool, fresh])
         keys = np.concatenate([self.keys, keys])
@@ -94,18 +121,19 @@ class Tokens:
 
     def ids(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids of a run of texts, and where each text's ids begin (rows + 1 entries)."""
-        start = chunk_starts(data, offsets)
+        start, plain = chunk_starts(data, offsets)
         end = np.append(start[1:], len(data))[: len(start)]
         keys = K._hash_spans(data, start, end)
         if len(self.keys) > _VOCABULARY:
             self.reset()
-        unique, first = np.unique(keys, return_index=True)
+        unique, first, which = np.unique(keys, return_index=True, return_inverse=True)
+        every = unique
         if len(self.keys):
             known = self.keys[np.minimum(np.searchsorted(self.keys, unique), len(self.keys) - 1)] == unique
             unique, first = unique[~known], first[~known]
         if len(first):
-            self.learn(data, start[first], end[first], unique)
-        place = np.searchsorted(self.keys, keys)
+            self.learn(data, start[first], end[first], unique, plain[first])
+        place = np.searchsorted(self.keys, every)[which] if len(every) else which
         count = self.count[place] if len(place) else np.zeros(0, np.int64)
         total = np.concatenate([[0], np.cumsum(count)])
         flat = self.pool[np.repeat(self.at[place] - total[:-1], count) + np.arange(total[-1])] if len(place) else self.pool[:0]
@@ -116,10 +144,10 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end: int = END)
     """doc_id, piece, start, length, ids_crc32: each document's tokens and the end id, cut only where too long."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokens = Tokens(path)
+        tokens = Tokens.of(path)
         for batch in batches:
             text = batch.column(1)
-            for i, j in K.slices(text, 1 << 20):
+            for i, j in K.slices(text, 4 << 20):
                 data, offsets = K.utf8(text.slice(i, j - i))
                 flat, first = tokens.ids(data, offsets)
                 rows, number, starts, lengths, crcs = [], [], [], [], []
