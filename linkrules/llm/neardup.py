@@ -24,6 +24,7 @@ from linkrules.operators.clusters import connected_components
 from linkrules.plans.scratch import Scratch
 
 WIDTH = 5
+SMALL_BUCKET = 8
 SIGNATURE = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>"
 
 
@@ -145,6 +146,47 @@ def packed(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(pack, "node long, packed binary, size long")
 
 
+def across(rows: DataFrame, percent: int) -> DataFrame:
+    """(u, v): pairs of different components that share a key and whose sizes allow a link.
+
+    rows has key, node, c (component) and n_shingles. The nodes of a key's largest component meet only the others.
+    """
+    sizes = rows.groupBy("key", "c").agg(F.count("*").alias("n"))
+    top = sizes.groupBy("key").agg(F.max_by("c", F.struct("n", "c")).alias("top"), F.count("*").alias("of")).where("of > 1").select("key", "top")
+    held = rows.join(top, "key")
+    minor = held.where("c <> top").select("key", F.col("node").alias("a"), F.col("c").alias("ca"), F.col("n_shingles").alias("na"))
+    fits = (
+        (F.col("c") != F.col("ca"))
+        & ((F.col("c") == F.col("top")) | (F.col("node") > F.col("a")))
+        & (100 * F.least("n_shingles", "na") >= percent * F.greatest("n_shingles", "na"))
+    )
+    return held.join(minor, "key").where(fits).select(F.greatest("node", "a").alias("u"), F.least("node", "a").alias("v")).distinct()
+
+
+def rare_shingles(texts: DataFrame, nodes: DataFrame, percent: int, width: int, scratch: Scratch) -> DataFrame:
+    """(key, node, c, n_shingles): the rarest shingles of each node, as many as make the filter exact.
+
+    Under one order of all shingles, two sets of the wanted similarity share one of the first n - ceil(percent n /
+    100) + 1 of each, so pairs that share none of these need no comparison. Rare shingles come first; a line that
+    very many texts share is then no key.
+    """
+
+    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nodes_, packs, sizes = (batch.column(k).to_pylist() for k in range(3))
+            raw = [pa.decompress(x, decompressed_size=n, codec="zstd").to_pybytes() if n else b"" for x, n in zip(packs, sizes, strict=True)]
+            sets = [s for run in shingle_sets(pa.array(raw, pa.large_binary()).view(pa.large_string()), width) for s in run]
+            yield pa.RecordBatch.from_arrays([pa.array(nodes_, pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["node", "shingles"])
+
+    rows = texts.select("node", "packed", "size").mapInArrow(shingles, "node long, shingles array<long>")
+    each = scratch.keep(rows.select("node", F.explode("shingles").alias("key")), "shingles")
+    often = each.groupBy("key").agg(F.count("*").alias("df"))
+    listed = each.join(often, "key").groupBy("node").agg(F.sort_array(F.collect_list(F.struct("df", "key"))).alias("s"))
+    n = F.size("s")
+    first = listed.select("node", F.explode(F.slice("s", F.lit(1), (n - F.ceil(n * percent / 100) + 1).cast("int"))).alias("r")).where("r.df > 1")
+    return first.select(F.col("r.key").alias("key"), "node").join(nodes, "node").select("key", "node", "c", "n_shingles")
+
+
 def components(
     spark: SparkSession,
     docs: DataFrame,
@@ -180,20 +222,13 @@ def components(
     label = scratch.keep(
         held.join(found.withColumnRenamed("component", "c"), "node", "left").select("key", "node", "head", "n_shingles", F.coalesce("c", "node").alias("c")), "labelled"
     )
-    mixed = label.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key")
-    sizes = label.join(mixed, "key").groupBy("key", "c").agg(F.count("*").alias("n"))
-    largest = sizes.groupBy("key").agg(F.max_by("c", F.struct("n", "c")).alias("top"))
-    inside = scratch.keep(label.join(largest, "key"), "mixed")
-    minor = inside.where("c <> top").select("key", F.col("node").alias("a"), F.col("c").alias("ca"), F.col("n_shingles").alias("na"))
-    rest = inside.select("key", "node", "head", "c", "top", "n_shingles").join(minor, "key").where(
-        (F.col("c") != F.col("ca"))
-        & ((F.col("c") == F.col("top")) | (F.col("node") > F.col("a")))
-        & (F.col("node") != F.col("head"))
-        & (F.col("a") != F.col("head"))
-        & (100 * F.least("n_shingles", "na") >= percent * F.greatest("n_shingles", "na"))
-    )
-    second = rest.select(F.greatest("node", "a").alias("u"), F.least("node", "a").alias("v")).distinct().join(first, ["u", "v"], "left_anti")
-    second = scratch.keep(second, "second")
+    mixed = label.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("members")).where("lo <> hi")
+    mixed = scratch.keep(mixed.select("key", "members"), "mixed")
+    inside = label.join(mixed, "key")
+    few = across(inside.where(F.col("members") <= SMALL_BUCKET).select("key", "node", "c", "n_shingles"), percent)
+    crowd = scratch.keep(inside.where(F.col("members") > SMALL_BUCKET).select("node", "c", "n_shingles").distinct(), "crowd")
+    second = few.unionAll(across(rare_shingles(texts.join(crowd.select("node"), "node"), crowd, percent, width, scratch), percent)).distinct()
+    second = scratch.keep(second.join(first, ["u", "v"], "left_anti"), "second")
     if not second.isEmpty():
         links = links.unionAll(confirmed(second, texts, percent, width, scratch, "more"))
     # rows of one doc_id with different texts are one document

@@ -1,11 +1,480 @@
-"""Registered queries of the engine and their SQL."""
+"""Registered queries of the engine and the DuckDB SQL that they must agree with.
+
+Computed floats are returned as millionths in whole numbers, so that the order of a sum cannot change a result.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from linkrules.functions import distances as D
+from linkrules.functions.distances import Item
+from linkrules.operators import baselines as B
+from linkrules.operators import linking as L
+from linkrules.operators import mining as M
+from linkrules.operators import pairs as P
+from linkrules.operators import patterns as G
+from linkrules.operators.clusters import connected_components
+from linkrules.operators.rules import Rule, attr, attr_const, link_rule, same_relation
+from linkrules.plans import relational, settings
+from linkrules.plans import workloads
+from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES, PAGE_ITEMS, PAGE_RULES
+from linkrules.sources import tables as T
+from linkrules.streaming import arrivals
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+SQL: dict[str, str] = {}
+
+
+def millionths(c: Column) -> Column:
+    return F.round(c * 1_000_000).cast("long")
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            SQL[name] = sql
+        return f
+
+    return add
+
+
+def pages(spark: SparkSession, d: str) -> DataFrame:
+    return T.page_profiles(spark, d)
+
+
+def customers(spark: SparkSession, d: str) -> DataFrame:
+    return T.customer_profiles(spark, d)
+
+
+def parts(spark: SparkSession, d: str) -> DataFrame:
+    return T.part_profiles(spark, d)
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """Mines rules on the pages and links the pages with them."""
+    rows = pages(spark, d)
+    named = {i.name: i for i in PAGE_ITEMS}
+    rules = [m.rule(named) for m in M.mine(rows, PAGE_ITEMS, k=5)]
+    return L.link(rows, rules, PAGE_ITEMS).select("u", "v", millionths(F.col("sim")).alias("sim"), F.array_join(F.col("rules").cast("array<string>"), ",").alias("rules"))
+
+
+# --- SQL that several queries share ---
+PG, CU, PT = T.PAGES_SQL, T.CUSTOMERS_SQL, T.PARTS_SQL
+PAGE_D = """
+d AS (
+  SELECT a.pid AS u, b.pid AS v, coalesce(a.eid = b.eid, false) AS same,
+    CASE WHEN levenshtein(a.title, b.title) <= 5 THEN levenshtein(a.title, b.title) END AS dt,
+    CASE WHEN abs(a.length - b.length) <= 50 THEN abs(a.length - b.length) END AS dl,
+    CASE WHEN abs(a.paragraphs - b.paragraphs) <= 1 THEN abs(a.paragraphs - b.paragraphs) END AS dp,
+    CASE WHEN a.lang = b.lang THEN 0 END AS dg, CASE WHEN a.domain = b.domain THEN 0 END AS dd
+  FROM p a JOIN p b ON a.pid < b.pid)
+"""
+PAGE_RULE_SQL = "((dl <= 0 AND dt <= 5) OR (dl <= 50 AND dp <= 0 AND dt <= 5))"
+CUSTOMER_D = """
+d AS (
+  SELECT a.pid AS u, b.pid AS v, a.eid = b.eid AS same, levenshtein(a.name, b.name) AS dn, abs(a.balance - b.balance) AS db,
+    CASE WHEN a.nation = b.nation THEN 0 END AS dc, CASE WHEN a.segment = b.segment THEN 0 END AS ds
+  FROM p a JOIN p b ON a.pid < b.pid)
+"""
+PAGE_S = """
+f AS (
+  SELECT pid, title, length, paragraphs, lang, domain,
+    1 / (1 + exp(0.1 * (count(*) OVER (PARTITION BY title) - 60))) AS kt, 1 / (1 + exp(0.1 * (count(*) OVER (PARTITION BY length) - 60))) AS kl,
+    1 / (1 + exp(0.1 * (count(*) OVER (PARTITION BY paragraphs) - 60))) AS kp, 1 / (1 + exp(0.1 * (count(*) OVER (PARTITION BY lang) - 60))) AS kg,
+    1 / (1 + exp(0.1 * (count(*) OVER (PARTITION BY domain) - 60))) AS kd
+  FROM p),
+s AS (
+  SELECT d.*, coalesce((5 - dt) / 5.0 * (x.kt + y.kt) / 2, 0) + coalesce((50 - dl) / 50.0 * (x.kl + y.kl) / 2, 0) + coalesce((1 - dp) / 1.0 * (x.kp + y.kp) / 2, 0)
+    + CASE WHEN dg = 0 THEN (x.kg + y.kg) / 2 ELSE 0 END + CASE WHEN dd = 0 THEN (x.kd + y.kd) / 2 ELSE 0 END AS sim
+  FROM d JOIN f x ON x.pid = d.u JOIN f y ON y.pid = d.v)
+"""
+GRAMS = "list_transform(range(1, length({0})), lambda i: substr({0}, i, 2) || chr(1) || len(list_filter(range(1, i + 1), lambda j: substr({0}, j, 2) = substr({0}, i, 2))))"
+PAGE_E = f"""
+tv AS (SELECT title, {GRAMS.format("title")} AS g FROM (SELECT DISTINCT title FROM p) q),
+nt AS (SELECT x.title AS anchor, y.title FROM tv x JOIN tv y ON greatest(len(x.g), len(y.g)) - len(list_intersect(x.g, y.g)) <= 10),
+m AS (
+  SELECT 'title' AS rho, anchor, pid FROM nt JOIN p USING (title)
+  UNION ALL SELECT 'length', x.a::VARCHAR, q.pid FROM (SELECT DISTINCT length AS a FROM p) x JOIN p q ON abs(x.a - q.length) <= 50
+  UNION ALL SELECT 'paragraphs', x.a::VARCHAR, q.pid FROM (SELECT DISTINCT paragraphs AS a FROM p) x JOIN p q ON abs(x.a - q.paragraphs) <= 1
+  UNION ALL SELECT 'lang', lang, pid FROM p UNION ALL SELECT 'domain', domain, pid FROM p),
+bl AS (SELECT DISTINCT rho, mem, len(mem) AS size FROM (SELECT rho, list_sort(list(pid)) AS mem FROM m GROUP BY rho, anchor HAVING count(*) > 1)),
+ub AS (SELECT b, size, unnest(mem) AS pid FROM (SELECT row_number() OVER () AS b, size, mem FROM bl)),
+e AS (SELECT x.pid AS u, y.pid AS v, sum(1.0 / x.size) AS arcs, count(*) AS cbs FROM ub x JOIN ub y ON x.b = y.b AND x.pid < y.pid GROUP BY ALL),
+z AS (SELECT count(*) AS n, max(arcs) AS z1, max(cbs) AS z2, sum(1 / arcs) AS s1, sum(1.0 / cbs) AS s2 FROM e),
+w AS (SELECT u, v, arcs, cbs, 2 * (arcs / z1) * (cbs / z2) / (arcs / z1 + cbs / z2) AS w, n / ((z1 * s1 + z2 * s2) / 2) AS mean, arcs / z1 AS wa, n / (z1 * s1) AS ma, cbs / z2 AS wc, n / (z2 * s2) AS mc FROM e, z),
+k AS (SELECT u, v FROM w WHERE w >= mean - 1e-12)
+"""
+
+
+def page_graph(spark: SparkSession, d: str) -> DataFrame:
+    from linkrules.plans.scratch import Scratch
+
+    return Scratch(spark, "pages").keep(L.edges(L.blocks(pages(spark, d), PAGE_ITEMS)), "edges")
+
+
+# --- profiles, graph, patterns, rules ---
+@query("a1_customer_profiles", """SELECT c_custkey AS pid, 'name' AS rho, c_name AS val FROM customer UNION ALL SELECT c_custkey, 'segment', c_mktsegment FROM customer
+  UNION ALL SELECT -1 - n_nationkey::BIGINT, 'name', n_name FROM nation UNION ALL SELECT -1001 - r_regionkey::BIGINT, 'name', r_name FROM region""")
+def _(spark, d):
+    return T.customer_graph(spark, d).attrs.where("rho <> 'balance'")
+
+
+@query("a1_edges_customer_nation_region", """SELECT c_custkey AS src, -1 - c_nationkey::BIGINT AS dst, 'lives_in' AS rela FROM customer
+  UNION ALL SELECT -1 - n_nationkey::BIGINT, -1001 - n_regionkey::BIGINT, 'part_of' FROM nation""")
+def _(spark, d):
+    return T.customer_graph(spark, d).edges
+
+
+@query("a2_page_profiles", f"WITH {PG} SELECT pid, eid, title, length::BIGINT AS length, paragraphs::BIGINT AS paragraphs, lang, host, domain FROM p")
+def _(spark, d):
+    return pages(spark, d).drop("type").withColumns({c: F.col(c).cast("long") for c in ("length", "paragraphs")})
+
+
+@query("a2_event_props", "SELECT event_id, user_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events")
+def _(spark, d):
+    return T.event_profiles(spark, d)
+
+
+@query("a3_label_match", """WITH l AS (SELECT DISTINCT n_name AS x FROM nation UNION ALL SELECT '*' UNION ALL SELECT DISTINCT r_name FROM region)
+  SELECT a.x AS l1, b.x AS l2, (a.x = b.x OR a.x = '*' OR b.x = '*') AS ok FROM l a, l b""")
+def _(spark, d):
+    n, r = T.table(spark, d, "nation").select(F.col("n_name").alias("x")).distinct(), T.table(spark, d, "region").select("r_name").distinct()
+    x = n.unionAll(r).unionAll(spark.createDataFrame([("*",)], "x string"))
+    return x.select(F.col("x").alias("l1")).join(x.select(F.col("x").alias("l2")), F.lit(True)).withColumn("ok", G.label_match(F.col("l1"), F.col("l2")))
+
+
+@query("a4_match_path", "SELECT c_custkey AS x, -1 - c_nationkey::BIGINT AS y, -1001 - n_regionkey::BIGINT AS z FROM customer JOIN nation ON c_nationkey = n_nationkey")
+def _(spark, d):
+    return G.match(T.customer_graph(spark, d), G.Pattern((("x", "customer"), ("y", "nation"), ("z", "region")), (("x", "lives_in", "y"), ("y", "part_of", "z"))))
+
+
+@query("a4_match_wildcard", "SELECT c_custkey AS x, -1 - c_nationkey::BIGINT AS y FROM customer UNION ALL SELECT -1 - n_nationkey::BIGINT, -1001 - n_regionkey::BIGINT FROM nation")
+def _(spark, d):
+    return G.match(T.customer_graph(spark, d), G.Pattern((("x", "*"), ("y", "*")), (("x", "*", "y"),)))
+
+
+@query("a4_match_shared_nation", "SELECT a.c_custkey AS x, -1 - a.c_nationkey::BIGINT AS y, b.c_custkey AS w FROM customer a JOIN customer b ON a.c_nationkey = b.c_nationkey AND a.c_custkey < b.c_custkey")
+def _(spark, d):
+    return G.match(T.customer_graph(spark, d), G.Pattern((("x", "customer"), ("y", "nation"), ("w", "customer")), (("x", "lives_in", "y"), ("w", "lives_in", "y"))), injective=True, unordered=True)
+
+
+NEAR_NAME = Item("name", "string", (0, 1))
+
+
+@query("a5_equality_rule_violations", f"WITH {CU} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.pid < b.pid AND a.name = b.name WHERE NOT coalesce(a.segment = b.segment, false)")
+def _(spark, d):
+    rows = customers(spark, d)
+    rule = Rule(frozenset([attr("name")]), frozenset([attr("segment")])).equality_only()
+    return G.violations(rows, P.candidates(rows, [Item("name", "exact")]), rule, CUSTOMER_ITEMS, ["name", "segment"])
+
+
+@query("a6_attr_const", f"WITH {CU} SELECT pid FROM p WHERE abs(balance - 1000) <= 500 + 1e-9")
+def _(spark, d):
+    from linkrules.operators.rules import holds
+
+    rows = customers(spark, d).select("pid", F.col("balance").alias("a_balance"))
+    return rows.where(holds(attr_const("balance", 1000.0, 500), {i.name: i for i in CUSTOMER_ITEMS})).select("pid")
+
+
+@query("a6_rel_rel", f"WITH {CU} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.pid < b.pid AND a.nation = b.nation AND abs(a.balance - b.balance) <= 1 + 1e-9")
+def _(spark, d):
+    rows = customers(spark, d)
+    items = [Item("balance", "number", (0, 1))]
+    return G.infer(rows, P.candidates(rows, items), link_rule(attr("balance", 1), same_relation("nation")), items, ["balance", "nation"])
+
+
+@query("a8_violations_name_brand", f"""WITH {PT} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.pid < b.pid
+  AND levenshtein(a.name, b.name) <= 1 AND abs(a.price - b.price) <= 0.1 + 1e-9 WHERE NOT coalesce(a.brand = b.brand, false)""")
+def _(spark, d):
+    rows = parts(spark, d)
+    rule = Rule(frozenset([attr("name", 1), attr("price", 0.1)]), frozenset([attr("brand")]))
+    items = settings.PART_ITEMS
+    return G.violations(rows, P.candidates(rows, [items[4]]), rule, items, ["name", "price", "brand"])
+
+
+@query("a10_infer", f"WITH {CU} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.pid < b.pid AND a.nation = b.nation AND abs(a.balance - b.balance) <= 1e-9")
+def _(spark, d):
+    rows = customers(spark, d)
+    return G.infer(rows, P.candidates(rows, [Item("balance", "number", (0,))]), CUSTOMER_RULES[3], CUSTOMER_ITEMS, ["balance", "nation"])
+
+
+@query("a15_fd", f"WITH {PT} SELECT name, count(DISTINCT brand) AS n FROM p WHERE name IS NOT NULL AND brand IS NOT NULL GROUP BY name HAVING count(DISTINCT brand) > 1")
+def _(spark, d):
+    return G.key_violations(parts(spark, d), ["name"], "brand")
+
+
+@query("a15_key", f"WITH {CU} SELECT nation, segment, count(DISTINCT eid) AS n FROM p WHERE nation IS NOT NULL AND segment IS NOT NULL GROUP BY ALL HAVING count(DISTINCT eid) > 1")
+def _(spark, d):
+    return G.key_violations(customers(spark, d), ["nation", "segment"], "eid")
+
+
+@query("a16_edit", f"WITH {PG}, {PAGE_D} SELECT u, v, dt::BIGINT AS d FROM d WHERE dt IS NOT NULL")
+def _(spark, d):
+    rows = pages(spark, d)
+    found = P.distances(rows, P.candidates(rows, PAGE_ITEMS[:1]), PAGE_ITEMS[:1])
+    return found.where("d_title IS NOT NULL").select("u", "v", F.col("d_title").cast("long").alias("d"))
+
+
+@query("a16_days", "SELECT a.o_orderkey AS u, b.o_orderkey AS v, abs(date_diff('day', a.o_orderdate::DATE, b.o_orderdate::DATE)) AS d FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND a.o_orderkey < b.o_orderkey WHERE abs(date_diff('day', a.o_orderdate::DATE, b.o_orderdate::DATE)) <= 30")
+def _(spark, d):
+    o = T.table(spark, d, "orders").select("o_custkey", "o_orderkey", F.col("o_orderdate").cast("date").alias("day"))
+    both = o.select("o_custkey", F.col("o_orderkey").alias("u"), F.col("day").alias("a")).join(o.select("o_custkey", F.col("o_orderkey").alias("v"), F.col("day").alias("b")), "o_custkey").where("u < v")
+    return both.withColumn("d", D.days(F.col("a"), F.col("b"), 30).cast("long")).where("d IS NOT NULL").select("u", "v", "d")
+
+
+@query("a16_jaccard", f"""WITH {PG}, t AS (SELECT pid, list_distinct(string_split(title, ' ')) AS w FROM p)
+  SELECT a.pid AS u, b.pid AS v, CAST(round(1e6 * (1 - len(list_intersect(a.w, b.w)) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))))) AS BIGINT) AS d
+  FROM t a JOIN t b ON a.pid < b.pid AND len(list_intersect(a.w, b.w)) > 0""")
+def _(spark, d):
+    t = pages(spark, d).select("pid", F.array_distinct(F.split("title", " ")).alias("w"))
+    word = t.select("pid", F.explode("w").alias("x"))
+    met = word.select(F.col("pid").alias("u"), "x").join(word.select(F.col("pid").alias("v"), "x"), "x").where("u < v").select("u", "v").distinct()
+    both = P.sides(t, met, ["w"])
+    return both.select("u", "v", millionths(D.jaccard(F.col("a_w"), F.col("b_w"))).alias("d"))
+
+
+@query("a16_cosine", """WITH e AS (SELECT vec_id, label, embedding::DOUBLE[] AS x FROM embeddings)
+  SELECT a.vec_id AS u, b.vec_id AS v, CAST(round(1e6 * (1 - list_inner_product(a.x, b.x) / sqrt(list_inner_product(a.x, a.x) * list_inner_product(b.x, b.x)))) AS BIGINT) AS d
+  FROM e a JOIN e b ON a.label = b.label AND a.vec_id < b.vec_id""")
+def _(spark, d):
+    e = T.table(spark, d, "embeddings")
+    a, b = e.select("label", F.col("vec_id").alias("u"), F.col("embedding").alias("x")), e.select("label", F.col("vec_id").alias("v"), F.col("embedding").alias("y"))
+    return a.join(b, "label").where("u < v").select("u", "v", millionths(D.cosine(F.col("x"), F.col("y"))).alias("d"))
+
+
+@query("a17_taxonomy", "SELECT a.n_nationkey AS u, b.n_nationkey AS v, CASE WHEN a.n_nationkey = b.n_nationkey THEN 0 WHEN a.n_regionkey = b.n_regionkey THEN 1 ELSE 2 END::BIGINT AS d FROM nation a, nation b")
+def _(spark, d):
+    n = T.table(spark, d, "nation")
+    a, b = n.select(F.col("n_nationkey").alias("u"), F.col("n_regionkey").alias("r")), n.select(F.col("n_nationkey").alias("v"), F.col("n_regionkey").alias("s"))
+    hops = F.when(F.col("u") == F.col("v"), 0).when(F.col("r") == F.col("s"), 1).otherwise(2).cast("long")
+    return a.join(F.broadcast(b), F.lit(True)).select("u", "v", hops.alias("d"))
+
+
+# --- mining ---
+@query("b1_entity_pairs", f"WITH {PG} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.eid = b.eid AND a.pid < b.pid")
+def _(spark, d):
+    return P.entity_pairs(pages(spark, d)).select("u", "v")
+
+
+@query("b3_value_index", f"WITH {CU} SELECT name AS val, count(*) AS freq FROM p WHERE name IS NOT NULL GROUP BY name")
+def _(spark, d):
+    return P.value_index(customers(spark, d), CUSTOMER_ITEMS[0]).select("val", "freq")
+
+
+@query("b4_similar_values_title", f"WITH {PG}, t AS (SELECT DISTINCT title FROM p) SELECT a.title AS v1, b.title AS v2, levenshtein(a.title, b.title)::BIGINT AS d FROM t a JOIN t b ON a.title <= b.title AND levenshtein(a.title, b.title) <= 5")
+def _(spark, d):
+    return P.similar_values(pages(spark, d), PAGE_ITEMS[0]).select("v1", "v2", F.col("d").cast("long").alias("d"))
+
+
+@query("b4_similar_values_balance", f"WITH {CU}, t AS (SELECT DISTINCT balance AS x FROM p WHERE balance IS NOT NULL) SELECT a.x AS v1, b.x AS v2 FROM t a JOIN t b ON a.x <= b.x AND b.x - a.x <= 1 + 1e-9")
+def _(spark, d):
+    return P.similar_values(customers(spark, d), CUSTOMER_ITEMS[1]).select("v1", "v2")
+
+
+SINGLES = [((i.name, t),) for i in CUSTOMER_ITEMS[:2] for t in range(3)]
+DOUBLES = [(("balance", t), ("name", s)) for t in range(3) for s in range(3)] + [(("balance", t), ("nation", 0)) for t in range(3)]
+
+
+def _count_sql(sets: list, items: list[Item]) -> str:
+    named = {i.name: i for i in items}
+    col = {"name": "dn", "balance": "db", "nation": "dc", "segment": "ds"}
+    out = []
+    for s in sets:
+        cond = " AND ".join(f"{col[n]} <= {named[n].thresholds[t]} + 1e-9" for n, t in s)
+        text = ",".join(f"{n}<={named[n].thresholds[t]:g}" for n, t in s)
+        out.append(f"SELECT '{text}' AS itemset, count(*) FILTER (WHERE {cond} AND same) AS pos, count(*) FILTER (WHERE {cond} AND NOT same) AS neg FROM d")
+    return f"WITH {CU}, {CUSTOMER_D} " + " UNION ALL ".join(out)
+
+
+@query("b6_single_items", _count_sql(SINGLES, CUSTOMER_ITEMS))
+def _(spark, d):
+    return M.itemset_counts(P.signatures(customers(spark, d), CUSTOMER_ITEMS), CUSTOMER_ITEMS, SINGLES)
+
+
+@query("b7_level2_counts", _count_sql(DOUBLES, CUSTOMER_ITEMS))
+def _(spark, d):
+    return M.itemset_counts(P.signatures(customers(spark, d), CUSTOMER_ITEMS), CUSTOMER_ITEMS, DOUBLES)
+
+
+def _rules(spark, mined: list, items: list[Item]) -> DataFrame:
+    named = {i.name: i for i in items}
+    return spark.createDataFrame([(m.text(named), m.support) for m in mined], "rule string, support long")
+
+
+@query("b12_rules_pages_canonical", f"""WITH {PG}, {PAGE_D}
+  SELECT 'length<=0,title<=5' AS rule, count(*) AS support FROM d WHERE dl <= 0 AND dt <= 5 HAVING count(*) FILTER (WHERE NOT same) = 0
+  UNION ALL SELECT 'length<=50,paragraphs<=0,title<=5', count(*) FROM d WHERE dl <= 50 AND dp <= 0 AND dt <= 5 HAVING count(*) FILTER (WHERE NOT same) = 0""")
+def _(spark, d):
+    return _rules(spark, M.mine(pages(spark, d), PAGE_ITEMS, k=5), PAGE_ITEMS)
+
+
+@query("b12_rules_customer", f"""WITH {CU}, {CUSTOMER_D}, r AS (
+  SELECT 'name<=0' AS rule, count(*) AS support, bool_and(same) AS ok FROM d WHERE dn <= 0
+  UNION ALL SELECT 'balance<=0,name<=1', count(*), bool_and(same) FROM d WHERE db <= 1e-9 AND dn <= 1
+  UNION ALL SELECT 'balance<=0,nation<=0', count(*), bool_and(same) FROM d WHERE db <= 1e-9 AND dc = 0
+  UNION ALL SELECT 'balance<=0.5,name<=1,nation<=0', count(*), bool_and(same) FROM d WHERE db <= 0.5 + 1e-9 AND dn <= 1 AND dc = 0
+  UNION ALL SELECT 'balance<=1,name<=1,nation<=0,segment<=0', count(*), bool_and(same) FROM d WHERE db <= 1 + 1e-9 AND dn <= 1 AND dc = 0 AND ds = 0)
+  SELECT rule, support FROM r WHERE ok""")
+def _(spark, d):
+    return _rules(spark, M.mine(customers(spark, d), CUSTOMER_ITEMS, k=5), CUSTOMER_ITEMS)
+
+
+@query("b18_sample", f"WITH {PG} SELECT pid FROM (SELECT pid, md5('1-' || eid::VARCHAR) AS k FROM p) ORDER BY k, pid LIMIT 100")
+def _(spark, d):
+    return M.sample_entities(pages(spark, d), 100).select("pid")
+
+
+# --- linker ---
+@query("c1_grams", f"WITH t AS (SELECT DISTINCT p_name AS n FROM part) SELECT n AS val, unnest({GRAMS.format('n')}) AS gram FROM t")
+def _(spark, d):
+    t = T.table(spark, d, "part").select(F.col("p_name").alias("val")).distinct()
+    return t.select("val", F.explode(D.grams(F.col("val"))).alias("gram"))
+
+
+@query("c2_gram_diff", f"WITH t AS (SELECT n, {GRAMS.format('n')} AS g FROM (SELECT DISTINCT p_name AS n FROM part) q) SELECT a.n AS v1, b.n AS v2, greatest(len(a.g), len(b.g)) - len(list_intersect(a.g, b.g)) AS d FROM t a JOIN t b ON a.n < b.n")
+def _(spark, d):
+    t = T.table(spark, d, "part").select(F.col("p_name").alias("n")).distinct().withColumn("g", D.grams(F.col("n")))
+    a, b = t.select(F.col("n").alias("v1"), F.col("g").alias("g1")), t.select(F.col("n").alias("v2"), F.col("g").alias("g2"))
+    return a.join(b, F.col("v1") < F.col("v2")).select("v1", "v2", D.gram_diff(F.col("g1"), F.col("g2")).cast("long").alias("d"))
+
+
+@query("c3_blocks", f"WITH {PG}, {PAGE_E} SELECT rho, size, count(*) AS n FROM bl GROUP BY rho, size")
+def _(spark, d):
+    b = L.blocks(pages(spark, d), PAGE_ITEMS).select("rho", "block", "size").distinct()
+    return b.groupBy("rho", "size").agg(F.count("*").alias("n"))
+
+
+@query("c8_edges", f"WITH {PG}, {PAGE_E} SELECT u, v, CAST(round(1e6 * arcs) AS BIGINT) AS arcs6, cbs FROM e")
+def _(spark, d):
+    return L.edges(L.blocks(pages(spark, d), PAGE_ITEMS)).select("u", "v", millionths(F.col("arcs")).alias("arcs6"), "cbs")
+
+
+@query("c9_weights", f"WITH {PG}, {PAGE_E} SELECT u, v, CAST(round(1e6 * w) AS BIGINT) AS w6 FROM w")
+def _(spark, d):
+    return L.weighted(page_graph(spark, d)).select("u", "v", millionths(F.col("w")).alias("w6"))
+
+
+@query("c10_prune_light", f"WITH {PG}, {PAGE_E} SELECT u, v FROM k")
+def _(spark, d):
+    return L.prune_light(page_graph(spark, d)).select("u", "v")
+
+
+@query("c11_arcs_only", f"WITH {PG}, {PAGE_E} SELECT u, v FROM w WHERE wa >= ma - 1e-12")
+def _(spark, d):
+    return L.prune_light(page_graph(spark, d), "arcs").select("u", "v")
+
+
+@query("c11_cbs_only", f"WITH {PG}, {PAGE_E} SELECT u, v FROM w WHERE wc >= mc - 1e-12")
+def _(spark, d):
+    return L.prune_light(page_graph(spark, d), "cbs").select("u", "v")
+
+
+@query("c12_value_prob", f"WITH {PG} SELECT domain AS val, CAST(round(1e6 / (1 + exp(0.1 * (count(*) - 60)))) AS BIGINT) AS pr6 FROM p GROUP BY domain")
+def _(spark, d):
+    return P.value_index(pages(spark, d), PAGE_ITEMS[4]).select("val", millionths(D.value_prob(F.col("freq"))).alias("pr6"))
+
+
+@query("c14_agg_sim", f"WITH {PG}, {PAGE_D}, {PAGE_S}, {PAGE_E} SELECT s.u, s.v, CAST(round(1e6 * sim) AS BIGINT) AS s6 FROM s JOIN k ON k.u = s.u AND k.v = s.v")
+def _(spark, d):
+    return L.aggregated(pages(spark, d), L.prune_light(page_graph(spark, d)).select("u", "v"), PAGE_ITEMS).select("u", "v", millionths(F.col("sim")).alias("s6"))
+
+
+@query("c15_prune_sim", f"WITH {PG}, {PAGE_D}, {PAGE_S}, {PAGE_E} SELECT s.u, s.v FROM s JOIN k ON k.u = s.u AND k.v = s.v WHERE sim >= 1 - 1e-9")
+def _(spark, d):
+    return L.link(pages(spark, d), [], PAGE_ITEMS).select("u", "v")
+
+
+LINKED = f"WITH {PG}, {PAGE_D}, {PAGE_S}, {PAGE_E}, l AS (SELECT s.u, s.v, same FROM s JOIN k ON k.u = s.u AND k.v = s.v WHERE sim >= 1 - 1e-9 AND {PAGE_RULE_SQL})"
+
+
+@query("c18_link_pages", f"{LINKED} SELECT u, v FROM l")
+def _(spark, d):
+    return L.link(pages(spark, d), PAGE_RULES, PAGE_ITEMS).select("u", "v")
+
+
+@query("c18_link_customer", f"WITH {CU}, {CUSTOMER_D} SELECT u, v FROM d WHERE dn <= 0 OR (db <= 1 + 1e-9 AND dn <= 1 AND dc = 0 AND ds = 0) OR (db <= 0.5 + 1e-9 AND dn <= 1 AND dc = 0) OR (db <= 1e-9 AND dc = 0) OR (db <= 1e-9 AND dn <= 1)")
+def _(spark, d):
+    return L.link(customers(spark, d), CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS).select("u", "v")
+
+
+@query("c19_clusters", f"""{LINKED}, b AS (SELECT u, v FROM l UNION ALL SELECT v, u FROM l),
+  r AS (WITH RECURSIVE c(node, root) AS (SELECT DISTINCT u, u FROM b UNION SELECT b.v, c.root FROM c JOIN b ON b.u = c.node) SELECT node, min(root) AS component FROM c GROUP BY node)
+  SELECT node, component FROM r""")
+def _(spark, d):
+    return connected_components(spark, L.link(pages(spark, d), PAGE_RULES, PAGE_ITEMS).select("u", "v"))
+
+
+@query("c20_naive", f"WITH {PG}, {PAGE_D} SELECT u, v FROM d WHERE {PAGE_RULE_SQL}")
+def _(spark, d):
+    return L.link_all_pairs(pages(spark, d), PAGE_RULES, PAGE_ITEMS).select("u", "v")
+
+
+@query("c21_stages", f"""WITH {PG}, {PAGE_D}, {PAGE_S}, {PAGE_E}, sk AS (SELECT s.* FROM s JOIN k ON k.u = s.u AND k.v = s.v)
+  SELECT 'edges' AS stage, count(*) AS pairs, count(*) FILTER (WHERE same) AS true_pairs FROM e JOIN d USING (u, v)
+  UNION ALL SELECT 'weight', count(*), count(*) FILTER (WHERE same) FROM sk
+  UNION ALL SELECT 'similarity', count(*), count(*) FILTER (WHERE same) FROM sk WHERE sim >= 1 - 1e-9
+  UNION ALL SELECT 'links', count(*), count(*) FILTER (WHERE same) FROM sk WHERE sim >= 1 - 1e-9 AND {PAGE_RULE_SQL}""")
+def _(spark, d):
+    return L.stage_counts(pages(spark, d), PAGE_RULES, PAGE_ITEMS).drop("step")
+
+
+# --- baselines and measures ---
+def _theta(theta: int) -> None:
+    @query(f"d1_theta_{theta}", f"WITH {PG}, {PAGE_D}, {PAGE_S} SELECT u, v FROM s WHERE sim >= {theta} - 1e-9")
+    def _(spark, d):
+        rows = pages(spark, d)
+        return L.similar(L.aggregated(rows, P.candidates(rows, PAGE_ITEMS[:3] + [Item("lang", "exact"), Item("domain", "exact")]).select("u", "v"), PAGE_ITEMS), theta).select("u", "v")
+
+
+for _t in range(1, 6):
+    _theta(_t)
+
+
+@query("d4_equality", f"WITH {PG}, {PAGE_D} SELECT u, v FROM d WHERE dl = 0 AND dt = 0")
+def _(spark, d):
+    return L.link(pages(spark, d), PAGE_RULES, PAGE_ITEMS, theta=None, scheme=None, equality_only=True).select("u", "v")
+
+
+@query("d5_dnf_grid", f"""WITH {PG}, {PAGE_D}, g AS (SELECT * FROM (VALUES (0, 0), (0, 2), (0, 5), (10, 0), (10, 2), (10, 5), (50, 0), (50, 2), (50, 5)) g(l, t))
+  SELECT 'length<=' || l || ',title<=' || t AS point, count(*) FILTER (WHERE dl <= l AND dt <= t AND same) AS tp, count(*) FILTER (WHERE dl <= l AND dt <= t) AS found FROM d, g GROUP BY l, t""")
+def _(spark, d):
+    return B.dnf_grid(P.signatures(pages(spark, d), PAGE_ITEMS), PAGE_ITEMS, [["title", "length"]])
+
+
+PRF = "SELECT tp, found, truth, round(tp / nullif(found, 0), 6) AS precision, round(tp / nullif(truth, 0), 6) AS recall, round(2.0 * tp / nullif(found + truth, 0), 6) AS f1"
+
+
+@query("e1_prf", f"{LINKED} {PRF} FROM (SELECT count(*) FILTER (WHERE same) AS tp, count(*) AS found, (SELECT count(*) FROM d WHERE same) AS truth FROM l)")
+def _(spark, d):
+    rows = pages(spark, d)
+    return L.measures(L.link(rows, PAGE_RULES, PAGE_ITEMS), rows)
+
+
+@query("e2_summary", f"""WITH {CU} SELECT count(*) AS profiles, 4 AS attributes, (SELECT count(*) FROM p a JOIN p b ON a.eid = b.eid AND a.pid < b.pid) AS true_pairs,
+  round(100 * (avg((name IS NULL)::INT) + avg((balance IS NULL)::INT) + avg((nation IS NULL)::INT) + avg((segment IS NULL)::INT)) / 4, 3) AS null_percent FROM p""")
+def _(spark, d):
+    return L.dataset_summary(customers(spark, d), ["name", "balance", "nation", "segment"])
+
+
+@query("e8_ambiguous", f"""WITH {PG.replace("coalesce(same.least, pg.number) AS eid", "pg.number AS eid")}, {PAGE_D}
+  SELECT d.u, d.v FROM d JOIN p a ON a.pid = d.u JOIN p b ON b.pid = d.v WHERE {PAGE_RULE_SQL} AND NOT same AND a.title = b.title AND a.length = b.length AND a.paragraphs = b.paragraphs""")
+def _(spark, d):
+    rows = T.page_profiles(spark, d, canonical=False)
+    return L.ambiguous(L.link(rows, PAGE_RULES, PAGE_ITEMS, theta=None, scheme=None), rows, ["title", "length", "paragraphs"])
+
+
+QUERIES |= workloads.queries() | relational.queries() | arrivals.queries()
+SQL |= workloads.oracle_sql() | relational.oracle_sql() | arrivals.oracle_sql()
+
 
 def queries() -> dict:
-    return {}
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
