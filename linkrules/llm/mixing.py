@@ -70,8 +70,8 @@ def permuted(i: Column, n: Column, key: Column, rounds: int = 6) -> Column:
         return F.aggregate(F.sequence(F.lit(1), F.lit(rounds)), start, turn, lambda c: c["a"] * s + c["b"])
 
     def walk(s: Column) -> Column:
-        step = lambda c, r: F.when((c >= 0) & (c < n), c).otherwise(once(F.when(c < 0, -c - 1).otherwise(c), s))
-        return F.aggregate(F.sequence(F.lit(1), F.lit(64)), -i - 1, step)
+        again = lambda c, r: F.when(c < n, c).otherwise(once(c, s))
+        return let(once(i, s), lambda c: F.when(c < n, c).otherwise(F.aggregate(F.sequence(F.lit(1), F.lit(64)), c, again)))
 
     return let(side, lambda s: walk(s))
 
@@ -102,10 +102,11 @@ def slots(plan: DataFrame, block: int, seed: int, shards: int) -> DataFrame:
     rows = plan.where("source_size > 0").select(
         F.col("source").alias("s"), n.alias("n"), F.least(F.round(F.col("target") * n / F.col("source_size")).cast("long"), 2 * n).alias("k")
     )
-    # ranges first, so that a large source's slots are made by many tasks
+    # ranges first, dealt to a number of tasks that follows the slots, as their own size says nothing
     step = 8192
+    total = rows.agg(F.sum("k")).first()[0] or 0
     ranges = rows.where("k > 0").select("s", "n", "k", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("k") - 1) / step).cast("long"))).alias("range"))
-    ranges = ranges.repartition(F.col("s"), F.col("range"))
+    ranges = ranges.repartition(max(1, -(-total // (16 * step))), "s", "range")
     low = F.col("range") * step
     each = ranges.select("s", "n", F.explode(F.sequence(low, F.least(low + step, F.col("k")) - 1)).alias("slot"))
     turn = F.floor(F.col("slot") / F.col("n")).cast("int")
@@ -136,7 +137,7 @@ def mixture(
     first, last = F.floor(F.col("begin") / block), F.floor((F.col("begin") + F.col("size") - 1) / block)
     held = full.where("size > 0").select(*keys, "source", "begin", "size", F.explode(F.sequence(first, last)).alias("b"))
     drawn = slots(plan, block, seed, shards)
-    uses = held.join(drawn, F.col("source").eqNullSafe(F.col("s")) & (F.col("b") == F.col("block"))).select(
+    uses = held.join(drawn.hint("merge"), F.col("source").eqNullSafe(F.col("s")) & (F.col("b") == F.col("block"))).select(
         *keys, "begin", "pass", "shard", "slot",
         (F.greatest(F.col("b") * block, F.col("begin")) - F.col("begin")).alias("low"),
         (F.least((F.col("b") + 1) * block, F.col("begin") + F.col("size")) - F.col("begin")).alias("high"),
