@@ -16,7 +16,7 @@ PAGE_ITEMS = [
 SELECTIVE_PAGE_ITEMS = [PAGE_ITEMS[0], PAGE_ITEMS[1], PAGE_ITEMS[4]]
 PAGE_RULES = [link_rule(attr("length", 0), attr("title", 5)), link_rule(attr("length", 50), attr("paragraphs", 0), attr("title", 5))]
 CUSTOMER_ITEMS = [
-    Item("name", "string", (0, 1, 4)),
+    Item("name", "string", (0, 1)),
     Item("balance", "number", (0, 0.5, 1)),
     Item("nation", "exact", (0,), drives=False),
     Item("segment", "exact", (0,), drives=False),

@@ -276,8 +276,8 @@ def _(spark, d):
     return P.similar_values(customers(spark, d), CUSTOMER_ITEMS[1]).select("v1", "v2")
 
 
-SINGLES = [((i.name, t),) for i in CUSTOMER_ITEMS[:2] for t in range(3)]
-DOUBLES = [(("balance", t), ("name", s)) for t in range(3) for s in range(3)] + [(("balance", t), ("nation", 0)) for t in range(3)]
+SINGLES = [((i.name, t),) for i in CUSTOMER_ITEMS[:2] for t in range(len(i.thresholds))]
+DOUBLES = [(("balance", t), ("name", s)) for t in range(3) for s in range(2)] + [(("balance", t), ("nation", 0)) for t in range(3)]
 
 
 def _count_sql(sets: list, items: list[Item]) -> str:
