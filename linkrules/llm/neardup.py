@@ -24,7 +24,7 @@ from linkrules.operators.clusters import connected_components
 from linkrules.plans.scratch import Scratch
 
 WIDTH = 5
-SMALL_BUCKET = 8
+SMALL_BUCKET, SMALL_KEY = 8, 64
 SIGNATURE = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>"
 
 
@@ -187,6 +187,51 @@ def rare_shingles(texts: DataFrame, nodes: DataFrame, percent: int, width: int,
     return first.select(F.col("r.key").alias("key"), "node").join(nodes, "node").select("key", "node", "c", "n_shingles")
 
 
+def blockwise(spark: SparkSession, rows: DataFrame, texts: DataFrame, percent: int, width: int, scratch: Scratch) -> DataFrame:
+    """(u, v): links between different components among nodes that meet in keys too large to pair up.
+
+    rows has key, node, c. Nodes that share keys, at one remove or more, form a group. The nodes outside a group's
+    largest component are queries, met in blocks by blocks of all its nodes; the sets are compared inside a block and
+    only links leave it.
+    """
+    edges = rows.join(rows.groupBy("key").agg(F.min("node").alias("head")), "key").select(F.col("node").alias("u"), F.col("head").alias("v"))
+    groups = connected_components(spark, edges, scratch=scratch).select("node", F.col("component").alias("g"))
+    held = scratch.keep(rows.select("node", "c").distinct().join(groups, "node"), "groups")
+    sizes = held.groupBy("g", "c").agg(F.count("*").alias("n"))
+    tops = sizes.groupBy("g").agg(F.max_by("c", F.struct("n", "c")).alias("top"), F.sum("n").alias("all"), F.max("n").alias("most"))
+    dealt = held.join(tops, "g").join(texts, "node").withColumn("h", F.xxhash64("node"))
+    one = F.struct("node", "c", "packed", "size")
+    asked = dealt.where("c <> top").withColumn("qb", F.pmod("h", F.ceil((F.col("all") - F.col("most")) / 64)))
+    asked = asked.groupBy("g", "qb", F.ceil(F.col("all") / 256).alias("blocks")).agg(F.collect_list(one).alias("q"))
+    asked = asked.select("g", "q", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("rb"))
+    every = dealt.withColumn("rb", F.pmod("h", F.ceil(F.col("all") / 256))).groupBy("g", "rb").agg(F.collect_list(one).alias("r"))
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def sets_of(held: list[dict]) -> list[np.ndarray]:
+            raw = [pa.decompress(x["packed"], decompressed_size=x["size"], codec="zstd").to_pybytes() if x["size"] else b"" for x in held]
+            return [s for run in shingle_sets(pa.array(raw, pa.large_binary()).view(pa.large_string()), width) for s in run]
+
+        for batch in batches:
+            us, vs = [], []
+            for k in range(batch.num_rows):
+                q, r = batch.column(0)[k].as_py(), batch.column(1)[k].as_py()
+                rs = sets_of(r)
+                flat, sizes_ = np.concatenate(rs), np.array([len(x) for x in rs])
+                starts, labels, names = np.cumsum(sizes_) - sizes_, np.array([x["c"] for x in r]), np.array([x["node"] for x in r])
+                for x, own in zip(q, sets_of(q), strict=True):
+                    at = np.minimum(np.searchsorted(own, flat), len(own) - 1)
+                    common = np.add.reduceat((own[at] == flat).astype(np.int64), starts)
+                    hit = np.flatnonzero((100 * common >= percent * (len(own) + sizes_ - common)) & (labels != x["c"]))
+                    # one link to each component is enough
+                    for other in hit[np.unique(labels[hit], return_index=True)[1]].tolist():
+                        us.append(max(x["node"], int(names[other])))
+                        vs.append(min(x["node"], int(names[other])))
+            yield pa.RecordBatch.from_arrays([pa.array(us, pa.int64()), pa.array(vs, pa.int64())], names=["u", "v"])
+
+    pairs = asked.join(every, ["g", "rb"]).select("q", "r").repartition(max(8, min(4096, asked.count() // 4)))
+    return scratch.keep(pairs.mapInArrow(compare, "u long, v long"), "blockwise")
+
+
 def components(
     spark: SparkSession,
     docs: DataFrame,
@@ -227,8 +272,15 @@ def components(
     inside = label.join(mixed, "key")
     few = across(inside.where(F.col("members") <= SMALL_BUCKET).select("key", "node", "c", "n_shingles"), percent)
     crowd = scratch.keep(inside.where(F.col("members") > SMALL_BUCKET).select("node", "c", "n_shingles").distinct(), "crowd")
-    second = few.unionAll(across(rare_shingles(texts.join(crowd.select("node"), "node"), crowd, percent, width, scratch), percent)).distinct()
+    rare = scratch.keep(rare_shingles(texts.join(crowd.select("node"), "node"), crowd, percent, width, scratch), "rare")
+    counts = rare.groupBy("key", "c").agg(F.count("*").alias("n")).groupBy("key").agg(F.sum("n").alias("all"), F.max("n").alias("most"))
+    meets = counts.where("most < all").select("key", ((F.col("all") - F.col("most")) * F.col("all") > SMALL_KEY).alias("large"))
+    rare = scratch.keep(rare.join(meets, "key"), "meets")
+    second = few.unionAll(across(rare.where("NOT large").drop("large"), percent)).distinct()
     second = scratch.keep(second.join(first, ["u", "v"], "left_anti"), "second")
+    large = rare.where("large").select("key", "node", "c")
+    if not large.isEmpty():
+        links = links.unionAll(blockwise(spark, large, texts, percent, width, scratch))
     if not second.isEmpty():
         links = links.unionAll(confirmed(second, texts, percent, width, scratch, "more"))
     # rows of one doc_id with different texts are one document
