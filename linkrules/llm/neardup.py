@@ -296,10 +296,15 @@ def components(
 
 
 def apply(spark: SparkSession, docs: DataFrame, scratch: Scratch | None = None, **options) -> DataFrame:
-    """One document of each group of near duplicates, with its own columns; repeated rows of one doc_id count once."""
+    """One document of each group of near duplicates, with its own columns.
+
+    Rows that repeat a doc_id and its text count once; different texts of one kept doc_id all stay. Every row without
+    a doc_id stays.
+    """
     groups = components(spark, docs, scratch=scratch, **options)
-    kept = groups.where("kept").select(F.col("doc_id").alias("kept__")).distinct()
-    return docs.dropDuplicates(["doc_id"]).join(kept, F.col("doc_id").eqNullSafe(F.col("kept__"))).select(*docs.columns)
+    kept = groups.where("kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("kept__")).distinct()
+    once = docs.where("doc_id IS NOT NULL").withColumn("t__", F.xxhash64("text")).dropDuplicates(["doc_id", "t__"])
+    return once.join(kept, F.col("doc_id") == F.col("kept__")).select(*docs.columns).unionByName(docs.where("doc_id IS NULL"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

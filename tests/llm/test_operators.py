@@ -110,6 +110,12 @@ def test_near_duplicates(spark, docs, empty):
     assert neardup.components(spark, empty).count() == 0
 
 
+def test_near_duplicates_stage_keeps_one_of_each_group(spark, docs):
+    left = Counter(r.doc_id for r in neardup.apply(spark, docs).collect())
+    want = {i for i, (_, c) in brute_components(corpus()).items() if i == c}
+    assert left == Counter([*want, None])
+
+
 def test_near_duplicates_of_a_crowd(spark):
     """A group of copies with many edits, some of which link only through others, and a line that all texts share."""
     draw = random.Random(5)
