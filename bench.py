@@ -2,13 +2,14 @@
 
 import json
 import os
+import sys
 import time
 
 from pyspark.sql import SparkSession
 
 from linkrules import registry
 
-HEADLINE = ["b4_similar_values_title", "b12_rules_pages_canonical", "c8_edges", "c18_link_pages", "c18_link_customer", "c19_clusters", "a16_days", "rel_agg_rollup", "rel_win_frame", "st_tumbling"]
+HEADLINE = ["a16_days", "rel_agg_rollup", "rel_win_frame", "st_tumbling", "b4_similar_values_balance", "b4_similar_values_title", "b12_rules_pages_canonical"]
 
 
 def main() -> None:
@@ -28,6 +29,7 @@ def main() -> None:
         began = time.time()
         queries[name](spark, folder).write.format("noop").mode("overwrite").save()
         times[name] = round(time.time() - began, 2)
+        print(name, times[name], file=sys.stderr, flush=True)
     print(json.dumps({"metric": "headline queries, total", "value": round(sum(times.values()), 2), "unit": "sec", "queries": times, "sf": os.path.basename(folder.rstrip("/")).removeprefix("sf")}))
 
 

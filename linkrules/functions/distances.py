@@ -12,6 +12,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from linkrules.functions.binding import let
+
 EPS = 1e-9
 WILDCARD = "*"
 
@@ -91,7 +93,8 @@ def grams(text: Column, q: int = 2) -> Column:
     """Occurrence-numbered q-grams of a text as strings gram + separator + number."""
     n = F.length(text) - (q - 1)
     plain = F.when(n > 0, F.transform(F.sequence(F.lit(1), F.greatest(n, F.lit(1))), lambda i: F.substring(text, i, F.lit(q)))).otherwise(F.array().cast("array<string>"))
-    return F.transform(plain, lambda g, i: F.concat(g, F.lit("\x01"), F.size(F.filter(F.slice(plain, 1, i + 1), lambda x: x == g)).cast("string")))
+    number = lambda p: F.transform(p, lambda g, i: F.concat(g, F.lit("\x01"), F.size(F.filter(F.slice(p, 1, i + 1), lambda x: x == g)).cast("string")))
+    return let(plain, number)
 
 
 def gram_diff(a: Column, b: Column) -> Column:
