@@ -289,6 +289,29 @@ def test_licenses(spark, empty):
     assert got[5][0] in ("GPL-3.0", "Apache-2.0")
 
 
+NOTICES = {
+    "All rights reserved.": "proprietary",
+    "some words\n\nAll rights reserved.\n\nother words here": "proprietary",
+    "# SPDX-License-Identifier: MIT\nimport os": "MIT",
+    "// SPDX-License-Identifier: Apache-2.0\nint x;": "Apache-2.0",
+    "BSD 3-Clause License\n\nCopyright (c) 2020, A\nAll rights reserved.": "BSD-3-Clause",
+    "Mozilla Public License Version 2.0": "MPL-2.0",
+    "# This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 3 of the License, or\n# (at your option) any later version.\n\nx = 1\ny = f(x)": "GPL-3.0",
+    "# SPDX-License-Identifier: AGPL-3.0\nx": None,
+    "All rights reserved.\n\nReleased under the MIT License.": "MIT",
+    "MIT License\n\nCopyright (c) 2020 A\n\n" + licenses._MIT.replace("to deal", "to\ndeal") + "\n\n" + licenses._MIT_END: "MIT",
+    "Copyright A.\n\n" + licenses._BSD.replace("must", "\nmust") + "\n\n" + licenses._BSD_NAMES + "\n\n" + licenses._BSD_END: "BSD-3-Clause",
+    "Copyright A. All rights reserved.\n\n" + licenses._BSD.replace("must", "\nmust") + "\n\n" + licenses._BSD_END: "BSD-2-Clause",
+    "a driving license is needed to rent a car": None,
+}
+
+
+def test_license_notices(spark):
+    files = [(i, f"d{i}/x.py", t) for i, t in enumerate(NOTICES)]
+    got = {r.doc_id: r.license for r in licenses.scan(spark, spark.createDataFrame(files, "doc_id long, path string, text string")).collect()}
+    assert [got[i] for i in range(len(NOTICES))] == list(NOTICES.values())
+
+
 def test_url_filter(spark):
     html = '<link rel="canonical" href="https://good.example.org/x">'
     rows = [
