@@ -1,9 +1,10 @@
 """Connected components by repeated contraction towards the least neighbour.
 
-Each round maps every vertex to the least vertex among itself and its neighbours, jumps once along that mapping and
-replaces the edges by those between the images. The least vertex of a component maps to itself, so when no edge is
-left every component has shrunk to it. A vertex with a smaller neighbour vanishes, so the vertices that still have
-edges at least halve; stars take one round and chains a logarithmic number.
+Each round numbers the vertices at random (a hash of vertex and round), maps every vertex to the one of the least
+number among itself and its neighbours, and replaces the edges by those between the images. A vertex stays only if it
+is the least of its own neighbourhood or is chosen by a neighbour, and the numbers of one round tell nothing about
+those of the next, so whatever the order of the ids each round leaves a constant share of the vertices on average:
+the number of rounds is logarithmic for chains as for stars. The least vertex of each component is found at the end.
 """
 
 from __future__ import annotations
@@ -15,12 +16,13 @@ from linkrules.plans.scratch import Scratch
 
 
 def connected_components(
-    spark: SparkSession, edges: DataFrame, u: str = "u", v: str = "v", scratch: Scratch | None = None, rounds: int = 60
+    spark: SparkSession, edges: DataFrame, u: str = "u", v: str = "v", scratch: Scratch | None = None
 ) -> DataFrame:
     """(node, component) for every vertex that has an edge to another; component is the least vertex reachable.
 
     Vertices may be of any ordered type. Null ends and loops count for nothing; repeated edges count once; no edge
-    gives no row. Each round is written to the shared folder, and only a count of edges reaches the driver.
+    gives no row. Each round is written to the shared folder, and only a test for edges reaches the driver. There is
+    no limit of rounds: at least one vertex of every component with an edge goes in each, so the loop ends.
     """
     scratch = scratch or Scratch(spark, "components")
     left = scratch.keep(
@@ -31,15 +33,13 @@ def connected_components(
         else edges.distinct(),
         "edges",
     )
-    found = None
-    for _ in range(rounds):
-        if left.isEmpty():
-            break
+    found, turn = None, 0
+    while not left.isEmpty():
+        turn += 1
+        number = lambda x: F.struct(F.xxhash64(F.lit(turn), x).alias("r"), x.alias("x"))  # noqa: E731, B023
         both = left.select("a", "b").unionAll(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = scratch.keep(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("p")), "least")
-        # one jump: the image of the image
-        hop = least.select(F.col("a").alias("p"), F.col("p").alias("q"))
-        image = scratch.keep(least.join(hop, "p", "left").select("a", F.coalesce("q", "p").alias("p")), "image")
+        least = both.groupBy("a").agg(F.min(number(F.col("b"))).alias("m"))
+        image = scratch.keep(least.select("a", F.least("m", number(F.col("a")))["x"].alias("p")), "image")
         if found is None:
             found = image.select(F.col("a").alias("node"), F.col("p").alias("component"))
         else:
@@ -48,9 +48,8 @@ def connected_components(
         ends = image.select(F.col("a").alias("b"), F.col("p").alias("pb"))
         left = left.join(image, "a").join(ends, "b").where(F.col("p") != F.col("pb"))
         left = scratch.keep(left.select(F.least("p", "pb").alias("a"), F.greatest("p", "pb").alias("b")).distinct(), "edges")
-    else:
-        raise RuntimeError("components did not converge; the rounds given are too few")
     if found is None:
         kind = left.schema["a"].dataType
         return left.select(F.col("a").cast(kind).alias("node"), F.col("b").cast(kind).alias("component"))
-    return found
+    heads = found.groupBy("component").agg(F.min("node").alias("head"))
+    return found.join(heads, "component").select("node", F.col("head").alias("component"))

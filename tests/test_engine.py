@@ -97,6 +97,12 @@ def test_components(spark):
     assert connected_components(spark, spark.createDataFrame([], "u long, v long")).count() == 0
 
 
+def test_components_of_a_long_rising_path(spark):
+    n = 3000
+    rows = connected_components(spark, spark.range(n).selectExpr("id AS u", "id + 1 AS v")).collect()
+    assert len(rows) == n + 1 and {r.component for r in rows} == {0}
+
+
 def test_measures(spark):
     rows = spark.createDataFrame([(1, 1, "t"), (2, 1, "t"), (3, 2, "t")], "pid long, eid long, type string")
     none = spark.createDataFrame([], "u long, v long")
