@@ -89,10 +89,13 @@ def fingerprints(docs: DataFrame, window: int, gram: int) -> DataFrame:
 
 
 class FingerprintIndex:
-    """Immutable runs of (fp, k): fingerprints and the documents that hold them, sorted by fingerprint."""
+    """Immutable runs of (fp, k): fingerprints and the documents that hold them, sorted by fingerprint.
+
+    texts has the documents (k, doc_id, text) of earlier batches, against which candidate windows are verified.
+    """
 
     def __init__(self, spark: SparkSession, scratch: Scratch) -> None:
-        self.spark, self.scratch, self.runs = spark, scratch, []
+        self.spark, self.scratch, self.runs, self.texts = spark, scratch, [], []
 
     def append(self, marked: DataFrame) -> DataFrame:
         """Writes the fingerprints of a batch (k, marks) as a new run and returns the run."""
@@ -101,14 +104,23 @@ class FingerprintIndex:
         self.runs.append(run)
         return run
 
-    def shared(self) -> DataFrame:
-        """(k, fp) for each fingerprint that occurs at two places or more over all runs."""
-        every = self.runs[0]
-        for run in self.runs[1:]:
+    @staticmethod
+    def union(runs: list[DataFrame]) -> DataFrame:
+        every = runs[0]
+        for run in runs[1:]:
             every = every.unionAll(run)
+        return every
+
+    def shared(self, runs: list[DataFrame] | None = None) -> DataFrame:
+        """(k, fp) for each fingerprint that occurs at two places or more over the runs, all unless given."""
+        every = self.union(runs or self.runs)
         often = every.groupBy("fp").agg(F.count("*").alias("n")).where("n > 1").select("fp")
         return every.distinct().join(often.hint("merge"), "fp")
 
+    def holders(self, fps: DataFrame, runs: list[DataFrame]) -> DataFrame:
+        """(k, fp): the documents of the runs that hold one of the fingerprints."""
+        return self.union(runs).join(fps.hint("merge"), "fp", "left_semi").distinct()
+
     def known(self, batch: DataFrame) -> DataFrame:
         """(k, fp) of a batch's fingerprints that an earlier run holds, by one merge join with each run."""
         met = [batch.join(run.select("fp").distinct().hint("merge"), "fp", "left_semi") for run in self.runs]
@@ -119,9 +131,7 @@ class FingerprintIndex:
 
     def compact(self) -> DataFrame:
         """Merges all runs into one; the older runs stay on disk until the scratch folder is cleared."""
-        every = self.runs[0]
-        for run in self.runs[1:]:
-            every = every.unionAll(run)
+        every = self.union(self.runs)
         self.runs = [self.scratch.keep(every.repartition("fp").sortWithinPartitions("fp"), "run")]
         return self.runs[0]
 
@@ -287,20 +297,33 @@ def deduplicate(
     too; windows are judged on the input. Null and empty texts have no words. Texts shorter than a window lose
     nothing. Repeated rows are different documents with equal windows. Null doc_ids stay null. Other columns are not
     read. The batch is indexed as `generations` runs, which are merged, verified and compacted.
+
+    With an index of earlier batches a window also counts as repeated if an earlier document has it. Only rows of this
+    batch are returned; its texts are kept in the index's scratch folder for batches to come.
     """
     scratch = scratch or Scratch(spark, "substrings")
+    lasting = index is not None
     index = index or FingerprintIndex(spark, scratch)
     rows = docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     rows = rows.select(F.xxhash64("doc_id", "text").alias("k"), "doc_id", "text")
     marked = scratch.keep(fingerprints(rows, window, gram), "marked")
     split = F.floor((F.col("k").cast("double") / 2.0**64 + 0.5) * generations)
-    for g in range(generations):
-        index.append(marked.where(F.least(split, F.lit(generations - 1)) == g))
-    wanted = scratch.keep(index.shared().groupBy("k").agg(F.collect_list("fp").alias("fps")), "wanted")
+    earlier = list(index.runs)
+    known = scratch.keep(index.known(marked.select(F.explode("marks").alias("fp"), "k")).select("k", "fp"), "known") if earlier else None
+    fresh = [index.append(marked.where(F.least(split, F.lit(generations - 1)) == g)) for g in range(generations)]
+    wanted = index.shared(fresh).select("k", "fp")
+    wanted = wanted.unionAll(known).distinct() if earlier else wanted
+    wanted = scratch.keep(wanted.groupBy("k").agg(F.collect_list("fp").alias("fps")), "wanted")
     held = scratch.keep(blocks(rows.join(wanted, "k"), window, gram), "blocks")
-    total = held.agg(F.sum("n")).first()[0] or 0
+    compared = held
+    if earlier:
+        old = index.holders(known.select("fp").distinct(), earlier).groupBy("k").agg(F.collect_list("fp").alias("fps"))
+        compared = held.unionAll(scratch.keep(blocks(index.union(index.texts).join(old, "k"), window, gram), "old"))
+    if lasting:
+        index.texts.append(index.scratch.keep(rows, "texts"))
+    total = compared.agg(F.sum("n")).first()[0] or 0
     parts = max(8, -(-total // 500_000))
-    replies = repeated_windows(held.where("n > 0"), window, parts)
+    replies = repeated_windows(compared.where("n > 0"), window, parts)
     found = cut(held, replies, window, parts, text)
     clear = marked.join(wanted, "k", "left_anti")
     if text:

@@ -146,6 +146,21 @@ def test_substrings(spark, docs, empty):
     assert substrings.deduplicate(spark, empty).count() == 0
 
 
+def test_substrings_of_a_second_batch(spark):
+    rows = corpus()
+    one, two = rows[::2], rows[1::2]
+    index = substrings.FingerprintIndex(spark, substrings.Scratch(spark, "index"))
+    substrings.deduplicate(spark, spark.createDataFrame(one, SCHEMA), index=index).collect()
+    got = Counter((r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in substrings.deduplicate(spark, spark.createDataFrame(two, SCHEMA), index=index).collect())
+    seen = Counter(tuple(ws[k : k + 35]) for ws in (words(t) for _, t, *_ in rows) for k in range(len(ws) - 34))
+    want = Counter()
+    for i, t, *_ in two:
+        ws = words(t)
+        gone = {p for k in range(len(ws) - 34) if seen[tuple(ws[k : k + 35])] > 1 for p in range(k, k + 35)}
+        want[i, len(ws), len(gone), hashlib.sha256(" ".join(w for p, w in enumerate(ws) if p not in gone).encode()).hexdigest()] += 1
+    assert got == want and len(index.runs) == 1
+
+
 def test_packing(spark, docs, empty):
     from tokenizers import Tokenizer
 
