@@ -107,8 +107,8 @@ def search(
     """query_id, rank, vec_id, score: each query's k nearest found by inner product, ties to the smaller vec_id.
 
     vectors and queries have vec_id and embedding; a query is never its own neighbour. `probes` is the share of cells
-    visited and `rerank` the share of a part's vectors whose original vectors are scored, 64 at least. Vectors that are
-    null, zero, not finite or of another length take no part. A repeated row counts once. Fewer candidates than k
+    visited, and further cells follow until those visited hold more than k vectors; `rerank` is the share of a part's
+    vectors whose original vectors are scored, 64 at least. Vectors that are null, zero, not finite or of another length take no part. A repeated row counts once. Fewer candidates than k
     give all of them; an empty table gives no rows.
     """
     scratch = scratch or Scratch(spark, "vectors")
@@ -126,14 +126,21 @@ def search(
     n = len(index.centroids)
     visits = min(n, max(1, int(np.ceil(probes * n))))
     centroids, books = index.centroids, index.codebooks
+    held_by = np.zeros(n, np.int64)
+    for r in counts.collect():
+        held_by[r["cell"]] = r["count"]
 
     def visit(batches):
         for pdf in batches:
             if not len(pdf):
                 continue
             x = np.stack(pdf["x"].to_numpy())
-            near = np.argsort(-(x @ centroids.T), axis=1, kind="stable")[:, :visits]
-            yield pd.DataFrame({"query_id": np.repeat(pdf["vec_id"].to_numpy(), visits), "cell": near.ravel().astype(np.int32), "q": np.repeat(pdf["x"].to_numpy(), visits)})
+            near = np.argsort(-(x @ centroids.T), axis=1, kind="stable")
+            # the query itself may be among the vectors, so k + 1 are needed
+            before = np.cumsum(held_by[near], axis=1) - held_by[near]
+            row, at = np.nonzero((np.arange(n) < visits) | (before < k + 1))
+            q = pdf["x"].to_numpy()
+            yield pd.DataFrame({"query_id": pdf["vec_id"].to_numpy()[row], "cell": near[row, at].astype(np.int32), "q": q[row]})
 
     going = asked.mapInPandas(visit, "query_id long, cell int, q array<double>")
     every = counts.select("cell", F.explode(F.sequence(F.lit(0), parts - 1)).alias("part"))

@@ -297,6 +297,14 @@ def test_vectors(spark):
     assert vectors.search(spark, table.limit(0), table.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("n", [5, 16, 21])
+def test_vectors_of_small_tables(spark, n):
+    x = np.random.default_rng(n).normal(size=(n, 8))
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = Counter(r.query_id for r in vectors.search(spark, table, table).collect())
+    assert got == {i: min(20, n - 1) for i in range(n)}
+
+
 def test_licenses(spark, empty):
     files = [(1, "r/LICENSE", "Released under the MIT License."), (2, "r/a/x.py", "code"), (3, "r/a/b/y.py", "# Licensed under the Apache License, Version 2.0."), (4, "r/a/COPYING", "This work is licensed under the GNU General Public License, version 3."), (5, "r/a/b/z.py", "none"), (6, "q/x", "none"), (7, None, None)]
     got = {r.doc_id: (r.license, r.how) for r in licenses.scan(spark, spark.createDataFrame(files, "doc_id long, path string, text string")).collect()}
