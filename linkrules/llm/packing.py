@@ -2,8 +2,9 @@
 
 A configuration says how many pieces of each length fill one sequence. The program that covers the histogram of
 piece lengths with as few configurations as possible is solved by multiplicative weights: each round prices lengths
-by their weights, finds the best configuration by a knapsack over the capacity, and lowers the weights of what it
-covers. The fractional solution is rounded down, and what remains is packed best fit, longest first.
+by their weights, finds the dearest configurations by knapsacks over the capacity and covers the demand with them,
+then raises the weights of what they waste. The prices give a dual bound, so the gap to the best packing is known.
+The fractional solution is rounded down, and what remains is packed with whole configurations.
 
 The driver sees the histogram only, which has no more entries than the capacity; pieces find their sequence by their
 rank among those of equal length.
@@ -11,9 +12,11 @@ rank among those of equal length.
 
 from __future__ import annotations
 
+import logging
 import os
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -24,9 +27,12 @@ from pyspark.sql import functions as F
 from linkrules.llm import textkernel as K
 from linkrules.plans.scratch import Scratch
 
+log = logging.getLogger(__name__)
 CAPACITY, END = 1024, 2
 TOKENIZER = "byte_bpe_50k.json"
 _VOCABULARY = 1 << 22
+#: Most rows of the broadcast table of ranges; a capacity of 1024 gives some thousands.
+RANGES = 1_000_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 #: Last bytes of the characters beyond ASCII that a byte-level BPE's pattern takes for white space.
@@ -170,48 +176,118 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end: int = END)
     return docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(read, PIECES)
 
 
-def best_configuration(lengths: np.ndarray, prices: np.ndarray, demand: np.ndarray, capacity: int) -> np.ndarray:
-    """How many pieces of each length fill one sequence at the greatest total price (knapsack over the capacity)."""
-    worth = np.zeros(capacity + 1)
-    taken = np.full(capacity + 1, -1, np.int64)
-    for c in range(int(lengths[0]), capacity + 1):
-        k = int(np.searchsorted(lengths, c, side="right"))
+@dataclass
+class Plan:
+    """Configurations ((length -> count), how many sequences of each) that hold exactly the pieces counted.
+
+    value is the fractional program's, bound its dual's (no packing has fewer sequences); from_program counts the
+    sequences that its rounded configurations gave, the others hold what rounding left over.
+    """
+
+    sequences: list[tuple[dict[int, int], int]]
+    value: float
+    bound: float
+    from_program: int
+
+    @property
+    def total(self) -> int:
+        return sum(n for _, n in self.sequences)
+
+
+def knapsack(lengths: np.ndarray, prices: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """(worth, last) for every room up to most: the greatest total price that fits, and a length of it (-1: less room)."""
+    worth, last = np.zeros(most + 1), np.full(most + 1, -1, np.int64)
+    if not len(lengths):
+        return worth, last
+    reach = np.searchsorted(lengths, np.arange(most + 1), side="right")
+    for c in range(int(lengths[0]), most + 1):
+        k = reach[c]
         options = worth[c - lengths[:k]] + prices[:k]
-        best = int(np.argmax(options))
-        worth[c], taken[c] = worth[c - 1], -1
-        if options[best] > worth[c]:
-            worth[c], taken[c] = options[best], best
-    out = np.zeros(len(lengths), np.int64)
-    c = capacity
-    while c > 0:
-        if taken[c] < 0:
-            c -= 1
+        best = int(options.argmax())
+        worth[c] = worth[c - 1]
+        if options[best] > worth[c] + 1e-12:
+            worth[c], last[c] = options[best], best
+    return worth, last
+
+
+def filling(lengths: np.ndarray, last: np.ndarray, room: int) -> dict[int, int]:
+    """Index of a length -> count: the knapsack's choice for a room."""
+    out: dict[int, int] = {}
+    while room > 0:
+        k = int(last[room])
+        if k < 0:
+            room -= 1
             continue
-        out[taken[c]] += 1
-        c -= int(lengths[taken[c]])
-    return np.minimum(out, demand)
+        out[k] = out.get(k, 0) + 1
+        room -= int(lengths[k])
+    return out
+
+
+def cover(lengths: np.ndarray, demand: np.ndarray, prices: np.ndarray, capacity: int, whole: bool) -> list[tuple[dict[int, int], float]]:
+    """Configurations with amounts that hold exactly the demand; fractional amounts unless whole.
+
+    Each configuration is the dearest that holds the longest length left, by a knapsack over the rest of the capacity,
+    and is used until one of its lengths is met. The knapsack is solved again when it names a length that is.
+    """
+    left = demand.astype(np.int64 if whole else np.float64).copy()
+    least = 1 if whole else 1e-9
+    out: list[tuple[dict[int, int], float]] = []
+    most, last = -1, None
+    for seed in range(len(lengths) - 1, -1, -1):
+        room = capacity - int(lengths[seed])
+        while left[seed] >= least:
+            if last is None or room > most:
+                open_ = np.flatnonzero((left >= least) & (lengths <= room))
+                most = room
+                last = knapsack(lengths[open_], prices[open_], room)[1]
+                last = np.where(last >= 0, open_[last], -1) if len(open_) else last
+            config = filling(lengths, last, room)
+            config[seed] = config.get(seed, 0) + 1
+            amount = min(left[k] // c if whole else left[k] / c for k, c in config.items())
+            if amount < least:
+                if any(left[k] < least for k in config):
+                    last = None
+                    continue
+                config, amount = {k: min(c, int(left[k])) for k, c in config.items()}, 1
+            for k, c in config.items():
+                left[k] -= amount * c
+                if left[k] < least:
+                    left[k] = 0
+                    if lengths[k] <= most:
+                        last = None
+            out.append((config, amount))
+    return out
 
 
-def fractional(lengths: np.ndarray, demand: np.ndarray, capacity: int, rounds: int, step: float) -> list[tuple[np.ndarray, float]]:
-    """Configurations with fractional amounts that cover the demand, by multiplicative weights."""
-    log_weight = np.zeros(len(lengths))
-    share = np.zeros(len(lengths))
-    used: dict[bytes, list] = {}
+def fractional(lengths: np.ndarray, demand: np.ndarray, capacity: int, rounds: int, step: float, gap: float) -> tuple[list[tuple[dict[int, int], float]], float, float, np.ndarray]:
+    """(configurations with amounts that hold the demand, their sum, the dual bound, prices).
+
+    Multiplicative weights: the price of a length begins at its share of the capacity and grows by the mean slack of
+    the configurations that hold it. Prices divided by the best knapsack's worth are feasible for the dual, so demand
+    times prices is a bound; rounds end when the best cover is within `gap` of the best bound.
+    """
+    prices = lengths / capacity
+    bound, best, value, best_prices = 0.0, [], np.inf, prices
     for _ in range(rounds):
-        weight = np.exp(log_weight - log_weight.max())
-        config = best_configuration(lengths, weight / demand, demand, capacity)
-        if not config.any():
+        prices = prices / knapsack(lengths, prices, capacity)[0][capacity]
+        bound = max(bound, float(demand @ prices))
+        found = cover(lengths, demand, prices, capacity, whole=False)
+        total = float(sum(n for _, n in found))
+        if total < value:
+            best, value, best_prices = found, total, prices
+        if value <= (1 + gap) * bound:
             break
-        cover = config / demand  # what part of each length's demand one sequence of this kind meets
-        amount = 1.0 / cover.max()
-        share += amount * cover
-        log_weight -= step * amount * cover
-        used.setdefault(config.tobytes(), [config, 0.0])[1] += amount
-    least = share.min()
-    return [(c, x / least) for c, x in used.values()] if least > 0 else [(c, x / max(share.max(), 1e-12)) for c, x in used.values()]
+        slack, held = np.zeros(len(lengths)), np.zeros(len(lengths))
+        for config, n in found:
+            short = 1 - sum(prices[k] * c for k, c in config.items())
+            for k, c in config.items():
+                slack[k] += n * c * short
+                held[k] += n * c
+        prices = prices * np.exp(step * slack / np.maximum(held, 1e-12))
+    return best, value, bound, best_prices
 
 
-def best_fit(lengths: np.ndarray, left: np.ndarray, capacity: int) -> dict[bytes, list]:
+def best_fit(lengths: np.ndarray, left: np.ndarray, capacity: int) -> list[tuple[dict[int, int], int]]:
     """Packs what is left, longest first, each into the fullest sequence that has room, for equal sequences at once."""
     room: dict[int, dict[bytes, list]] = {capacity: {}}
     spaces = np.zeros(capacity + 1, np.int64)  # open sequences by their room
@@ -238,52 +314,63 @@ def best_fit(lengths: np.ndarray, left: np.ndarray, capacity: int) -> dict[bytes
             room.setdefault(rest, {}).setdefault(config.tobytes(), [config, 0])[1] += put
             spaces[rest] += put
             n -= put * each
-    out: dict[bytes, list] = {}
-    for held in room.values():
-        for key, (config, have) in held.items():
-            out.setdefault(key, [config, 0])[1] += have
-    return out
+    return [({int(k): int(config[k]) for k in np.flatnonzero(config)}, have) for held in room.values() for config, have in held.values() if config.any()]
+
 
+def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 8, step: float = 1.0, gap: float = 0.0004) -> Plan:
+    """The packing of a histogram (length -> count): the program's amounts rounded down, the rest covered anew.
 
-def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 400, step: float = 0.5) -> list[tuple[dict[int, int], int]]:
-    """Configurations (length -> count) and how many sequences of each; they hold exactly the pieces counted."""
+    What rounding leaves over is covered with whole amounts at the program's prices, or best fit where that takes
+    fewer sequences.
+    """
     lengths = np.array(sorted(x for x in histogram if 0 < x < capacity), np.int64)
-    out: list[tuple[dict[int, int], int]] = [({capacity: 1}, histogram[capacity])] if histogram.get(capacity) else []
+    full = int(histogram.get(capacity, 0))
+    out: list[tuple[dict[int, int], int]] = [({capacity: 1}, full)] if full else []
     if not len(lengths):
-        return out
+        return Plan(out, float(full), float(full), full)
     demand = np.array([histogram[int(x)] for x in lengths], np.int64)
-    left, used = demand.copy(), {}
-    for config, amount in sorted(fractional(lengths, demand, capacity, rounds, step), key=lambda x: -x[1]):
-        fits = config > 0
-        n = min(int(amount), int((left[fits] // config[fits]).min()))
-        # a configuration that wastes more than the remainder's best fit would is left to the remainder
-        if n > 0 and int(config @ lengths) >= 0.99 * capacity:
-            used.setdefault(config.tobytes(), [config, 0])[1] += n
-            left -= n * config
-    for key, (config, n) in best_fit(lengths, left, capacity).items():
-        used.setdefault(key, [config, 0])[1] += n
-    other = best_fit(lengths, demand, capacity)
-    if sum(n for _, n in other.values()) < sum(n for _, n in used.values()):
-        used = other
-    return out + [({int(lengths[k]): int(c[k]) for k in np.flatnonzero(c)}, n) for c, n in used.values()]
-
-
-SLOTS = "length long, low long, high long, each long, first_sequence long, place long"
-
-
-def slots(configurations: list[tuple[dict[int, int], int]]) -> list[tuple]:
-    """For each length, ranges of ranks and the sequences and offsets that they map to."""
+    amounts, value, bound, prices = fractional(lengths, demand, capacity, rounds, step, gap)
+    left, made = demand.copy(), []
+    for config, amount in amounts:
+        n = int(amount + 1e-6)
+        if n:
+            made.append((config, n))
+            for k, c in config.items():
+                left[k] -= n * c
+    from_program = sum(n for _, n in made)
+    rest = cover(lengths, left, prices, capacity, whole=True)
+    other = best_fit(lengths, left, capacity)
+    if sum(n for _, n in other) < sum(n for _, n in rest):
+        rest = other
+    out += [({int(lengths[k]): int(c) for k, c in config.items()}, int(n)) for config, n in [*made, *rest]]
+    done = Plan(out, value + full, bound + full, from_program + full)
+    log.info("packing: %d sequences, %d of the program, its value %.2f, dual bound %.2f", done.total, done.from_program, done.value, done.bound)
+    return done
+
+
+SLOTS = "of long, bucket long, low long, high long, each long, first_sequence long, place long"
+
+
+def slots(configurations: list[tuple[dict[int, int], int]]) -> tuple[list[tuple], list[tuple[int, int]]]:
+    """(ranges of ranks of each length with the sequences and offsets that they map to, (length, width of a bucket)).
+
+    A length's ranks are cut into as many buckets as it has ranges, and a range stands in each bucket that it meets:
+    at most twice the ranges in all, so that a piece meets a few ranges of its bucket instead of all of its length.
+    """
     rank: dict[int, int] = {}
-    out, sequence = [], 0
+    ranges: dict[int, list[tuple]] = {}
+    sequence = 0
     for config, n in configurations:
         place = 0
         for length in sorted(config, reverse=True):
             low = rank.get(length, 0)
             rank[length] = low + n * config[length]
-            out.append((length, low, rank[length], config[length], sequence, place))
+            ranges.setdefault(length, []).append((low, rank[length], config[length], sequence, place))
             place += length * config[length]
         sequence += n
-    return out
+    widths = [(length, -(-rank[length] // len(held))) for length, held in ranges.items()]
+    table = [(length, b, *r) for length, w in widths for r in ranges[length] for b in range(r[0] // w, (r[1] - 1) // w + 1)]
+    return table, widths
 
 
 def ranked(rows: DataFrame, scratch: Scratch, per: int = 50_000) -> DataFrame:
@@ -304,7 +391,7 @@ def pack(
     path: str | None = None,
     capacity: int = CAPACITY,
     end: int = END,
-    rounds: int = 400,
+    rounds: int = 8,
     scratch: Scratch | None = None,
 ) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset: every piece of every row and its place.
@@ -315,10 +402,13 @@ def pack(
     scratch = scratch or Scratch(spark, "packing")
     cut = scratch.keep(pieces(docs, path or tokenizer_path(), capacity, end), "pieces")
     histogram = {int(r["length"]): int(r["count"]) for r in cut.groupBy("length").count().collect()}
-    table = spark.createDataFrame(slots(plan(histogram, capacity, rounds)), SLOTS).withColumnRenamed("length", "of")
-    full = ranked(cut, scratch)
-    # the table has a few entries for each length; the ranks of a length that has many meet all of them
-    placed = full.join(F.broadcast(table), (F.col("length") == F.col("of")) & (F.col("rank") >= F.col("low")) & (F.col("rank") < F.col("high")))
+    ranges, widths = slots(plan(histogram, capacity, rounds).sequences)
+    if len(ranges) > RANGES:
+        raise RuntimeError(f"more than {RANGES} ranges of pieces: the capacity is too great to broadcast them")
+    table = F.broadcast(spark.createDataFrame(ranges, SLOTS))
+    buckets = F.broadcast(spark.createDataFrame(widths, "of_width long, width long"))
+    full = ranked(cut, scratch).join(buckets, F.col("length") == F.col("of_width"))
+    placed = full.join(table, (F.col("length") == F.col("of")) & (F.floor(F.col("rank") / F.col("width")) == F.col("bucket")) & (F.col("rank") >= F.col("low")) & (F.col("rank") < F.col("high")))
     at = F.col("rank") - F.col("low")
     return placed.select(
         "doc_id", "piece", "start", "length", "ids_crc32",
