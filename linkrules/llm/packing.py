@@ -237,9 +237,9 @@ def cover(lengths: np.ndarray, demand: np.ndarray, prices: np.ndarray, capacity:
         room = capacity - int(lengths[seed])
         while left[seed] >= least:
             if last is None or room > most:
-                open_ = np.flatnonzero((left >= least) & (lengths <= room))
-                most = room
-                last = knapsack(lengths[open_], prices[open_], room)[1]
+                most = min(room + 128, capacity)
+                open_ = np.flatnonzero((left >= least) & (lengths <= most))
+                last = knapsack(lengths[open_], prices[open_], most)[1]
                 last = np.where(last >= 0, open_[last], -1) if len(open_) else last
             config = filling(lengths, last, room)
             config[seed] = config.get(seed, 0) + 1
@@ -253,8 +253,6 @@ def cover(lengths: np.ndarray, demand: np.ndarray, prices: np.ndarray, capacity:
                 left[k] -= amount * c
                 if left[k] < least:
                     left[k] = 0
-                    if lengths[k] <= most:
-                        last = None
             out.append((config, amount))
     return out
 
@@ -317,7 +315,7 @@ def best_fit(lengths: np.ndarray, left: np.ndarray, capacity: int) -> list[tuple
     return [({int(k): int(config[k]) for k in np.flatnonzero(config)}, have) for held in room.values() for config, have in held.values() if config.any()]
 
 
-def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 8, step: float = 1.0, gap: float = 0.0004) -> Plan:
+def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 12, step: float = 1.0, gap: float = 0.0002) -> Plan:
     """The packing of a histogram (length -> count): the program's amounts rounded down, the rest covered anew.
 
     What rounding leaves over is covered with whole amounts at the program's prices, or best fit where that takes
@@ -391,7 +389,7 @@ def pack(
     path: str | None = None,
     capacity: int = CAPACITY,
     end: int = END,
-    rounds: int = 8,
+    rounds: int = 12,
     scratch: Scratch | None = None,
 ) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset: every piece of every row and its place.
