@@ -1,10 +1,11 @@
 """Mixing sources to target weights by blocks of equal size.
 
 The words of a source form one stream, its documents in a fixed pseudorandom order, and the stream is cut into
-blocks. A source gets as many output slots as its target needs; the slots are dealt to output shards by a
-multinomial draw (each slot's shard is drawn on its own, given the source's total). A slot reads the block to which
-a pseudorandom permutation of the source's block numbers, another one for each pass, maps it, and the blocks are
-joined by number. Everything is DataFrame functions with a fixed seed, so reruns agree.
+blocks. Every output shard draws how many of its slots each source gets: the whole part of a source's expected share,
+and a multinomial draw over the fractional parts for the slots that are left. The draws decide how often a source is
+read, so a source's total varies about its target by a few blocks. A source's slots, over all shards, are mapped to its
+block numbers by a pseudorandom permutation, another one for each pass, and the blocks are joined by number.
+Everything is DataFrame functions with a fixed seed, so reruns agree.
 """
 
 from __future__ import annotations
@@ -17,7 +18,8 @@ from linkrules.functions.binding import let
 from linkrules.plans.scratch import Scratch
 
 SPACES = r"[\x20\x09-\x0D]+"
-BLOCK = 32
+BLOCK, SHARDS = 32, 16
+_CELLS = 1024
 _WORD_CHARS = r"[^\x20\x09-\x0D]+"
 
 
@@ -76,7 +78,7 @@ def permuted(i: Column, n: Column, key: Column, rounds: int = 6) -> Column:
     return let(side, lambda s: walk(s))
 
 
-def placed(docs: DataFrame, keys: list[str], scratch: Scratch, per: int = 20_000) -> tuple[DataFrame, DataFrame]:
+def placed(docs: DataFrame, keys: list[str], scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """(documents with source_size and begin, sources): each document's place in its source's stream of words.
 
     The order is by a hash; running sums are taken within parts of a source and over the parts' sums, so a source
@@ -84,7 +86,8 @@ def placed(docs: DataFrame, keys: list[str], scratch: Scratch, per: int = 20_000
     """
     rows = docs.withColumn("h", F.xxhash64(*keys, "size"))
     n = docs.count()
-    parts = max(1, -(-n // per))
+    # as many parts as rows in a part, about, so that neither the parts nor their sums are many in one task
+    parts = max(1, n // max(1000, int(4 * n**0.5)))
     rows = rows.withColumn("part", F.floor((F.col("h").cast("double") / 2.0**64 + 0.5) * parts).cast("long"))
     sums = rows.groupBy("source", "part").agg(F.sum("size").alias("words"))
     base = F.coalesce(F.sum("words").over(W.partitionBy("source").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
@@ -96,32 +99,61 @@ def placed(docs: DataFrame, keys: list[str], scratch: Scratch, per: int = 20_000
     return at.withColumn("begin", F.col("base") + F.col("own")).drop("own", "base", "s", "p", "part", "h"), sources
 
 
-def slots(plan: DataFrame, block: int, seed: int, shards: int) -> DataFrame:
-    """s, block, pass, slot, shard: what every output slot reads."""
+def unit(*keys: Column) -> Column:
+    """A pseudorandom number in [0, 1) from 53 bits of a hash."""
+    return F.shiftrightunsigned(F.xxhash64(*keys), 11) / F.lit(float(1 << 53))
+
+
+def draws(plan: DataFrame, block: int, seed: int, shards: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """(shares, extras): what the shards draw.
+
+    shares has a row for each source: s, n (its blocks), whole (slots that each shard gives it for certain). extras
+    has s, shard, j: a row for each slot drawn beyond these. A shard's slots are all alike in number; its j-th extra
+    slot goes to the source whose part of the fractional shares holds a pseudorandom number. Extras are fewer than
+    shards times sources. The draw meets the shares by cells of [0, 1), not all with all.
+    """
     n = F.ceil(F.col("source_size") / block).cast("long")
-    rows = plan.where("source_size > 0").select(
-        F.col("source").alias("s"), n.alias("n"), F.least(F.round(F.col("target") * n / F.col("source_size")).cast("long"), 2 * n).alias("k")
-    )
+    rows = plan.where("source_size > 0").select(F.col("source").alias("s"), n.alias("n"), (F.col("target") * n / F.col("source_size") / shards).alias("share"))
+    whole = F.floor(F.col("share") + 1e-9).cast("long")
+    rows = rows.withColumn("whole", whole).withColumn("part", F.greatest(F.col("share") - F.col("whole"), F.lit(0.0)))
+    rows = scratch.keep(rows, "shares")
+    sums = rows.agg(F.sum("part").alias("part")).first()["part"] or 0.0
+    extra = round(sums)
+    order = W.orderBy(F.col("s").asc_nulls_last())
+    upto = F.sum("part").over(order.rowsBetween(W.unboundedPreceding, 0))
+    ranges = rows.where("part > 0").withColumn("high", upto / F.lit(sums or 1.0)).withColumn("low", F.coalesce(F.lag("high").over(order), F.lit(0.0)))
+    cell = lambda x: F.least(F.floor(x * _CELLS), F.lit(_CELLS - 1))
+    ranges = ranges.select("s", "low", "high", F.explode(F.sequence(cell(F.col("low")), cell(F.col("high")))).alias("cell"))
+    drawn = plan.sparkSession.range(shards * extra).select(F.floor(F.col("id") / max(extra, 1)).alias("shard"), F.pmod("id", F.lit(max(extra, 1))).alias("j"))
+    drawn = drawn.withColumn("x", unit(F.lit(seed + 1), F.col("shard"), F.col("j"))).withColumn("cell", cell(F.col("x")))
+    # the last range ends at 1 but for rounding, and x stays below that
+    extras = drawn.join(ranges, "cell").where((F.col("x") >= F.col("low")) & (F.col("x") < F.col("high"))).select("s", "shard", "j")
+    return rows.select("s", "n", "whole"), scratch.keep(extras, "extras")
+
+
+def slots(plan: DataFrame, block: int, seed: int, shards: int, scratch: Scratch) -> DataFrame:
+    """s, block, pass, slot, shard: what every output slot reads, no block more than twice."""
+    shares, extras = draws(plan, block, seed, shards, scratch)
+    rows = shares.withColumn("k", F.least(F.col("whole") * shards, 2 * F.col("n")))
     # ranges first, dealt to a number of tasks that follows the slots, as their own size says nothing
     step = 8192
     total = rows.agg(F.sum("k")).first()[0] or 0
-    ranges = rows.where("k > 0").select("s", "n", "k", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("k") - 1) / step).cast("long"))).alias("range"))
+    ranges = rows.where("k > 0").select("s", "n", "k", "whole", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("k") - 1) / step).cast("long"))).alias("range"))
     ranges = ranges.repartition(max(1, -(-total // (16 * step))), "s", "range")
     low = F.col("range") * step
-    each = ranges.select("s", "n", F.explode(F.sequence(low, F.least(low + step, F.col("k")) - 1)).alias("slot"))
+    each = ranges.select("s", "n", "whole", F.explode(F.sequence(low, F.least(low + step, F.col("k")) - 1)).alias("slot"))
+    each = each.select("s", "n", "slot", F.floor(F.col("slot") / F.col("whole")).alias("shard"))
+    own = shares.select(F.col("s").alias("s2"), "n", "whole")
+    number = F.row_number().over(W.partitionBy("s").orderBy("shard", "j")) - 1
+    more = extras.join(own, F.col("s").eqNullSafe(F.col("s2"))).select("s", "n", (F.col("whole") * shards + number).cast("long").alias("slot"), "shard")
+    each = each.unionByName(more.where(F.col("slot") < 2 * F.col("n")))
     turn = F.floor(F.col("slot") / F.col("n")).cast("int")
     key = F.xxhash64(F.lit(seed), F.coalesce("s", F.lit("")), F.col("s").isNull(), turn)
-    return each.select(
-        "s",
-        permuted(F.col("slot") % F.col("n"), F.col("n"), key).alias("block"),
-        turn.alias("pass"),
-        "slot",
-        F.pmod(F.xxhash64(F.lit(seed + 1), "s", "slot"), F.lit(shards)).alias("shard"),
-    )
+    return each.select("s", permuted(F.col("slot") % F.col("n"), F.col("n"), key).alias("block"), turn.alias("pass"), "slot", "shard")
 
 
 def mixture(
-    spark: SparkSession, docs: DataFrame, keys: list[str], block: int = BLOCK, seed: int = 7, scratch: Scratch | None = None, weights: tuple[float, ...] = (3, 1, 2), budget: float = 1.5, shards: int = 64
+    spark: SparkSession, docs: DataFrame, keys: list[str], block: int = BLOCK, seed: int = 7, scratch: Scratch | None = None, weights: tuple[float, ...] = (3, 1, 2), budget: float = 1.5, shards: int = SHARDS
 ) -> tuple[DataFrame, DataFrame]:
     """(documents, uses). docs needs source, size and the key columns.
 
@@ -136,7 +168,7 @@ def mixture(
     full = scratch.keep(at.join(named, F.col("source").eqNullSafe(F.col("s"))).drop("s"), "documents")
     first, last = F.floor(F.col("begin") / block), F.floor((F.col("begin") + F.col("size") - 1) / block)
     held = full.where("size > 0").select(*keys, "source", "begin", "size", F.explode(F.sequence(first, last)).alias("b"))
-    drawn = slots(plan, block, seed, shards)
+    drawn = slots(plan, block, seed, shards, scratch)
     uses = held.join(drawn.hint("merge"), F.col("source").eqNullSafe(F.col("s")) & (F.col("b") == F.col("block"))).select(
         *keys, "begin", "pass", "shard", "slot",
         (F.greatest(F.col("b") * block, F.col("begin")) - F.col("begin")).alias("low"),

@@ -371,10 +371,10 @@ def slots(configurations: list[tuple[dict[int, int], int]]) -> tuple[list[tuple]
     return table, widths
 
 
-def ranked(rows: DataFrame, scratch: Scratch, per: int = 50_000) -> DataFrame:
+def ranked(rows: DataFrame) -> DataFrame:
     """Adds rank, from 0, among the pieces of equal length; a frequent length is ranked in parts."""
     most = rows.groupBy("length").count().agg(F.max("count")).first()[0] or 1
-    parts = max(1, -(-most // per))
+    parts = max(1, most // max(1000, int(4 * most**0.5)))
     dealt = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(parts)))
     sizes = dealt.groupBy("length", "part").count()
     before = F.coalesce(F.sum("count").over(W.partitionBy("length").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
@@ -405,7 +405,7 @@ def pack(
         raise RuntimeError(f"more than {RANGES} ranges of pieces: the capacity is too great to broadcast them")
     table = F.broadcast(spark.createDataFrame(ranges, SLOTS))
     buckets = F.broadcast(spark.createDataFrame(widths, "of_width long, width long"))
-    full = ranked(cut, scratch).join(buckets, F.col("length") == F.col("of_width"))
+    full = ranked(cut).join(buckets, F.col("length") == F.col("of_width"))
     placed = full.join(table, (F.col("length") == F.col("of")) & (F.floor(F.col("rank") / F.col("width")) == F.col("bucket")) & (F.col("rank") >= F.col("low")) & (F.col("rank") < F.col("high")))
     at = F.col("rank") - F.col("low")
     return placed.select(
