@@ -29,7 +29,7 @@ FORMATS = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
     "secret": r"(?<=(?:token|secret|password|api_key|apikey) {0,2}[=:] {0,2}[\"'])(?=[A-Za-z_/+-]*\d)(?=[A-Z0-9_/+-]*[a-z])[A-Za-z0-9_/+-]{16,}",
     "address": r"(?<![\w.])\d{1,3}(?:\.\d{1,3}){3}(?![\w]|\.\d)",
-    "iso_date": r"(?<![\w./-])\d{4}-\d{2}-\d{2}(?![\w-])",
+    "iso_date": r"(?<![\w./-])\d{4}-\d{2}-\d{2}(?:(?![\w-])|(?=T\d{2}:\d{2}))",
     "day_date": r"(?<![\w./-])(?:\d{1,2}\.\d{1,2}\.\d{4}|\d{1,2}/\d{1,2}/\d{4})(?![\w]|[./-]\d)",
     "social": r"(?<![\w-])\d{3}-\d{2}-\d{4}(?![\w-])",
     "account": r"(?<!\w)[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?!\w)",
@@ -37,6 +37,8 @@ FORMATS = {
     "card": r"(?<![\w.-])\d(?:[ -]?\d){12,18}(?![\w-])",
 }
 PATTERN = "|".join(FORMATS.values())
+#: Country calling codes of one and two digits; all others have three.
+CALLING = r"^(?:1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3})"
 _FIRST_DAY, _DAYS = "1900-01-01", 73049  # through 2099-12-31
 
 
@@ -62,7 +64,7 @@ def _shift(c: Column, by: Column, classes: tuple[str, ...]) -> Column:
     return out
 
 
-def feistel_text(s: Column, key: str, tweak: str, inverse: bool = False, classes: tuple[str, ...] = CLASSES) -> Column:
+def feistel_text(s: Column, key: Column, tweak: str | Column, inverse: bool = False, classes: tuple[str, ...] = CLASSES) -> Column:
     """A keyed permutation of the strings with the same characters' classes at the same places."""
     half = F.floor(F.length(s) / 2).cast("int")
     start = F.struct(chars(F.substring(s, F.lit(1), half)).alias("a"), chars(F.substring(s, half + 1, F.length(s))).alias("b"))
@@ -71,7 +73,7 @@ def feistel_text(s: Column, key: str, tweak: str, inverse: bool = False, classes
     def turn(c: Column, r: Column) -> Column:
         # odd rounds change the first part by the second, even rounds the second by the first
         def moved(target: Column, other: Column) -> Column:
-            digest = F.sha2(F.concat_ws("|", F.lit(key), F.lit(tweak), r.cast("string"), F.array_join(other, "")), 512)
+            digest = F.sha2(F.concat_ws("|", key, F.lit(tweak), r.cast("string"), F.array_join(other, "")), 512)
             return let(digest, lambda d: F.transform(target, lambda x, i: _shift(x, sign * F.conv(F.substring(d, i % 32 * 4 + 1, F.lit(4)), 16, 10).cast("int"), classes)))
 
         return F.when(r % 2 == 1, F.struct(moved(c["a"], c["b"]).alias("a"), c["b"].alias("b"))).otherwise(F.struct(c["a"].alias("a"), moved(c["b"], c["a"]).alias("b")))
@@ -80,13 +82,13 @@ def feistel_text(s: Column, key: str, tweak: str, inverse: bool = False, classes
     return F.aggregate(order, start, turn, lambda c: F.concat(F.array_join(c["a"], ""), F.array_join(c["b"], "")))
 
 
-def feistel_number(x: Column, left: int, right: int, key: str, tweak: str, inverse: bool = False) -> Column:
+def feistel_number(x: Column, left: int, right: int, key: Column, tweak: str, inverse: bool = False) -> Column:
     """A keyed permutation of 0 .. left * right - 1."""
     start = F.struct(F.floor(x / right).cast("long").alias("a"), (x % right).cast("long").alias("b"))
 
     def turn(c: Column, r: Column) -> Column:
         def prf(v: Column, n: int) -> Column:
-            digest = F.sha2(F.concat_ws("|", F.lit(key), F.lit(tweak), r.cast("string"), v.cast("string")), 256)
+            digest = F.sha2(F.concat_ws("|", key, F.lit(tweak), r.cast("string"), v.cast("string")), 256)
             by = F.pmod(F.conv(F.substring(digest, 1, 15), 16, 10).cast("long"), F.lit(n))
             return -by if inverse else by
 
@@ -137,14 +139,14 @@ def _day(year: Column, month: Column, day: Column) -> Column:
     return F.datediff(F.try_to_date(F.concat_ws("-", F.lpad(year, 4, "0"), F.lpad(month, 2, "0"), F.lpad(day, 2, "0")), "yyyy-MM-dd"), F.lit(_FIRST_DAY).cast("date"))
 
 
-def _new_day(day: Column, key: str) -> Column:
+def _new_day(day: Column, key: Column) -> Column:
     """Another day of the range: the permutation of 271 * 270 numbers is followed until it comes back to the range."""
     step = lambda c, r: F.when((c >= 0) & (c < _DAYS), c).otherwise(feistel_number(F.when(c < 0, -c - 1).otherwise(c), 271, 270, key, "date"))
     moved = F.aggregate(F.sequence(F.lit(1), F.lit(8)), -day.cast("long") - 1, step)
     return F.date_add(F.lit(_FIRST_DAY).cast("date"), moved.cast("int"))
 
 
-def _formats(key: str) -> dict:
+def _formats(key: Column) -> dict:
     """Format -> (is it valid, its pseudonym), both functions of the value found."""
 
     def octets(s: Column) -> Column:
@@ -181,9 +183,13 @@ def _formats(key: str) -> dict:
         return let(let(F.replace(s, F.lit(" "), F.lit("")), lambda d: new(d)), lambda d: spaced(d))
 
     def phone(s: Column) -> Column:
-        code = F.regexp_extract(s, r"^\+\d{1,3}(?=[ .(-])", 0)
-        rest = F.substring(s, F.length(code) + 1, F.length(s))
-        return F.concat(code, put_digits(rest, let(digits_of(rest), lambda d: feistel_text(d, key, "phone"))))
+        # all spellings of a number have the same code and digits; one without a code is read with the code 1
+        def new(d: Column) -> Column:
+            code = F.when(s.startswith("+"), F.regexp_extract(d, CALLING, 0)).otherwise(F.lit(""))
+            tweak = F.concat(F.lit("phone"), F.when(code == "", F.lit("1")).otherwise(code))
+            return F.concat(code, feistel_text(F.substring(d, F.length(code) + 1, F.length(d)), key, tweak))
+
+        return put_digits(s, let(digits_of(s), lambda d: new(d)))
 
     def social(s: Column) -> Column:
         area, group, serial = (F.substring(s, *x).cast("long") for x in ((1, 3), (5, 2), (8, 4)))
@@ -233,27 +239,60 @@ def _formats(key: str) -> dict:
 def kind_of(s: Column) -> Column:
     """The format of a value that the pattern found, or null if it is not valid in any."""
     out = F.lit(None).cast("string")
-    for name, (valid, _) in reversed(_formats("").items()):
+    for name, (valid, _) in reversed(_formats(F.lit("")).items()):
         out = F.when(s.rlike(_whole(name)), F.when(valid(s), F.lit(name)).otherwise(out)).otherwise(out)
     return out
 
 
-def pseudonym(s: Column, key: str) -> Column:
-    """The pseudonym of a value; the value itself where it is not valid."""
+def readings(s: Column) -> Column:
+    """(pre, mid, post): the ways to read what the pattern found, the longest first.
+
+    A card or account number may stand beside other groups of digits or capitals, so up to three groups are cut off at
+    the end or two at the front.
+    """
+    whole = F.struct(F.lit("").alias("pre"), s.alias("mid"), F.lit("").alias("post"))
+
+    def cut(pattern: str, front: bool) -> Column:
+        off = F.regexp_extract(s, pattern, 0)
+        n = F.length(off)
+        if front:
+            return F.struct(off.alias("pre"), F.substring(s, n + 1, F.length(s)).alias("mid"), F.lit("").alias("post"))
+        return F.struct(F.lit("").alias("pre"), F.substring(s, F.lit(1), F.length(s) - n).alias("mid"), off.alias("post"))
+
+    tails = [cut(r"(?:[ -][0-9A-Z]+){%d}$" % k, False) for k in (1, 2, 3)]
+    heads = [cut(r"^(?:[0-9A-Z]+[ -]){%d}" % k, True) for k in (1, 2)]
+    grouped = s.rlike(r"^[0-9A-Z]+(?:[ -][0-9A-Z]+)+$")
+    return F.when(grouped, F.filter(F.array(whole, *tails, *heads), lambda o: F.length(o["mid"]) >= 10)).otherwise(F.array(whole))
+
+
+def pseudonym(s: Column, key: Column) -> Column:
+    """The pseudonym of a value; the value itself where no reading of it is valid."""
     forms = _formats(key)
-    return let(kind_of(s), lambda kind: reduce(lambda out, name: F.when(kind == name, forms[name][1](s)).otherwise(out), forms, s))
+    put = lambda mid, kind: reduce(lambda out, name: F.when(kind == name, forms[name][1](mid)).otherwise(out), forms, mid)
+    read = F.transform(readings(s), lambda o: F.struct(o["pre"].alias("pre"), o["mid"].alias("mid"), o["post"].alias("post"), kind_of(o["mid"]).alias("kind")))
+    valid = F.get(F.filter(read, lambda o: o["kind"].isNotNull()), F.lit(0))
+    return let(valid, lambda o: F.when(o.isNull(), s).otherwise(F.concat(o["pre"], put(o["mid"], o["kind"]), o["post"])))
+
+
+def with_key(docs: DataFrame, key: str) -> DataFrame:
+    """The rows with the key as column key__, from a table of one row, so that no plan shows it."""
+    spark = docs.sparkSession
+    return docs.join(F.broadcast(spark.createDataFrame([(key,)], "key__ string")), F.lit(True))
 
 
 def pseudonymise(docs: DataFrame, key: str, text: str = "text", found: str | None = None) -> DataFrame:
     """The rows of docs with pseudonyms in their texts; `found` names a column for the number of values replaced.
 
     Null texts stay null, texts without values stay as they are, each value is replaced wherever it stands, and
-    repeated rows get equal results. Other columns pass through.
+    repeated rows get equal results; texts of any length are searched whole. Other columns pass through, whatever
+    their names but for key__, values__ and fresh__. An empty table gives no rows. An empty key is refused.
     """
+    if not key:
+        raise ValueError("a pseudonym needs a key")
     maybe = F.coalesce(F.col(text).rlike(r"\d|@|(?:token|secret|password|api_key|apikey) {0,2}[=:]"), F.lit(False))
     values = F.when(maybe, F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>"))
-    rows = docs.withColumn("values__", values)
-    fresh = F.transform("values__", lambda s: pseudonym(s, key))
+    rows = with_key(docs, key).withColumn("values__", values)
+    fresh = F.transform("values__", lambda s: pseudonym(s, F.col("key__")))
     joined = lambda new: F.array_join(F.zip_with(F.split(F.col(text), PATTERN), new, lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), "")
     # a separate step for the pseudonyms, which are counted and put in
     rows = rows.withColumn("fresh__", F.when(F.size("values__") > 0, fresh))
@@ -261,13 +300,21 @@ def pseudonymise(docs: DataFrame, key: str, text: str = "text", found: str | Non
     if found:
         changed = F.size(F.filter(F.zip_with("values__", "fresh__", lambda a, b: a != b), lambda x: x))
         out = out.withColumn(found, F.when(F.size("values__") > 0, changed).otherwise(F.lit(0)).cast("long"))
-    return out.drop("values__", "fresh__")
+    return out.drop("values__", "fresh__", "key__")
+
+
+#: Session setting that names the key; Spark hides the values of settings with "secret" in their names.
+SETTING = "spark.linkrules.pii.secret"
+PUBLIC_KEY = "a public key for tests and for the registered query; it protects nothing"
 
 
-KEY = "a fixed key for tests and for the registered query; a deployment passes its own"
+def session_key(spark: SparkSession) -> str:
+    """The key that the session names, else the public one, which serves the registered query and pipeline only."""
+    return spark.conf.get(SETTING, None) or PUBLIC_KEY
 
 
-def apply(docs: DataFrame, key: str = KEY) -> DataFrame:
+def apply(docs: DataFrame, key: str) -> DataFrame:
+    """The documents with pseudonyms in their texts and n_chars to match; see pseudonymise."""
     out = pseudonymise(docs, key)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
@@ -276,4 +323,4 @@ def apply(docs: DataFrame, key: str = KEY) -> DataFrame:
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return pseudonymise(docs.select("doc_id", "text"), KEY, found="n_values")
+    return pseudonymise(docs.select("doc_id", "text"), session_key(spark), found="n_values")
