@@ -1,9 +1,9 @@
 """Quality rules on documents, with cross-document line frequency per host.
 
 A line is normalised (lower case, digits as 0, runs of white space as one space) and hashed together with its host.
-For every host the number of different texts that hold the line is counted; a line above both limits is boilerplate
-and goes, except from its home, the least document that holds it, so that no line is lost from the corpus. A
-document of which too little is left is depleted and rejected. Exact copies of a text count once.
+For every host the number of distinct documents that hold the line is counted; a line in more documents than the limit
+is boilerplate, whatever the size of its host, and goes, except from its home, the least document that holds it, so that
+no line is lost from the corpus. A document of which too little is left is depleted and rejected.
 
 Everything is built from DataFrame functions: one pass over the texts leaves a few numbers and the line hashes, and
 only those are shuffled.
@@ -85,17 +85,15 @@ def measures(docs: DataFrame, host: str = "source", keep: tuple[str, ...] = ("do
     )
 
 
-def frequent_lines(rows: DataFrame, least: int, share: float) -> DataFrame:
-    """(host, h, home): lines in more than `least` different texts of a host and more than `share` of its texts."""
-    texts = rows.groupBy("host", "text_hash").agg(F.min("k1").alias("k1"), F.min_by(F.transform("lines", lambda x: x["h"]), "k1").alias("hs"))
-    counts = (
-        texts.select("host", "k1", F.explode(F.array_distinct("hs")).alias("h"))
-        .groupBy("host", "h")
-        .agg(F.count("*").alias("n"), F.min("k1").alias("home"))
-        .where(F.col("n") > least)
-    )
-    hosts = texts.groupBy("host").agg(F.count("*").alias("of"))
-    return counts.join(hosts, counts["host"].eqNullSafe(hosts["host"])).where(F.col("n") > share * F.col("of")).select(counts["host"], "h", "home")
+def frequent_lines(once: DataFrame, least: int) -> DataFrame:
+    """(host, h, home): lines in more than `least` documents of a host; `once` has a row for each document.
+
+    Equal texts of a host are counted together before their lines are dealt out, so a line that very many copies
+    share costs one row for each different text.
+    """
+    texts = once.groupBy("host", "text_hash").agg(F.count("*").alias("n"), F.min("k1").alias("k1"), F.first(F.transform("lines", lambda x: x["h"])).alias("hs"))
+    counts = texts.select("host", "k1", "n", F.explode(F.array_distinct("hs")).alias("h")).groupBy("host", "h").agg(F.sum("n").alias("n"), F.min("k1").alias("home"))
+    return counts.where(F.col("n") > least).select("host", "h", "home")
 
 
 def quality_rules(
@@ -103,7 +101,6 @@ def quality_rules(
     docs: DataFrame,
     host: str = "source",
     least: int = 20,
-    share: float = 0.005,
     depleted: float = 0.5,
     min_words: int = 10,
     max_repeat_percent: int = 20,
@@ -114,14 +111,17 @@ def quality_rules(
     verdicts has a row for every row of docs: doc_id, the counts, base_failed, n_removed_words, kept and the keys k1
     and k2 of the row. removed has (k1, k2, h): the hash of each normalised line to remove from that row.
 
-    A null or empty text has no words and fails the base rules. Null hosts are one host. Repeated rows are judged
-    alike. Equal lines within a document count once. Columns of docs other than doc_id, text and the host are not read.
+    A null or empty text has no words and fails the base rules. Null hosts are one host. A row that repeats a doc_id and
+    its text is no further document, and all such rows are judged alike; rows without a doc_id count as one document for
+    each different text. Of documents that hold a line, the least doc_id is its home. Equal lines within a document count
+    once. Texts of any length are read whole. An empty table gives no rows. Columns of docs other than doc_id, text and the
+    host are not read.
     """
     scratch = scratch or Scratch(spark, "quality")
     rows = scratch.keep(measures(docs, host), "measures")
-    lines = frequent_lines(rows, least, share)
-    held = rows.select("host", "k1", "k2", "lines").distinct()
-    held = held.select("host", "k1", "k2", F.explode("lines").alias("line")).select("host", "k1", "k2", "line.h", "line.w")
+    once = scratch.keep(rows.select("host", "k1", "k2", "text_hash", "lines").dropDuplicates(["k1", "k2"]), "once")
+    lines = frequent_lines(once, least)
+    held = once.select("host", "k1", "k2", F.explode("lines").alias("line")).select("host", "k1", "k2", "line.h", "line.w")
     hits = held.join(lines.withColumnRenamed("host", "at"), (F.col("host").eqNullSafe(F.col("at"))) & (held["h"] == lines["h"])).where(F.col("k1") != F.col("home"))
     hits = scratch.keep(hits.select("k1", "k2", held["h"], "w"), "hits")
     removed = hits.groupBy("k1", "k2").agg(F.sum("w").alias("n_removed_words"))
@@ -168,10 +168,7 @@ ln AS (
   SELECT r, doc_id, host, text, trim(regexp_replace(regexp_replace(lower(x), '[\x20\x09-\x0D]+', ' ', 'g'), '[0-9]', '0', 'g'), ' ') AS line,
     len(list_filter(string_split_regex(x, '[\x20\x09-\x0D]+'), lambda w: w <> '')) AS w
   FROM (SELECT r, doc_id, host, text, unnest(ls) AS x FROM d)),
-hosts AS (SELECT host, count(DISTINCT text) AS total FROM d GROUP BY host),
-freq AS (
-  SELECT l.host, l.line, min(l.doc_id) AS home FROM ln l JOIN hosts h ON l.host IS NOT DISTINCT FROM h.host
-  GROUP BY l.host, l.line, h.total HAVING count(DISTINCT l.text) > 20 AND count(DISTINCT l.text) > 0.005 * h.total),
+freq AS (SELECT host, line, min(doc_id) AS home FROM ln GROUP BY host, line HAVING count(DISTINCT (doc_id, text)) > 20),
 gone AS (
   SELECT l.r, sum(l.w) AS n FROM ln l JOIN freq f ON l.host IS NOT DISTINCT FROM f.host AND l.line = f.line
   WHERE l.doc_id <> f.home GROUP BY l.r),
