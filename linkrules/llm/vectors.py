@@ -1,11 +1,13 @@
 """Approximate nearest neighbours: an inverted file of coarse centroids with product-quantised residuals.
 
 Centroids and codebooks are fitted on a bounded sample. Every vector is then assigned to a cell and its residual to
-one code per sub-space. A query visits the cells whose centroids are nearest, scores their vectors from tables of
-inner products with the codes, and the best of each cell part are ranked again on the original vectors.
+one code per sub-space. A query visits the cells whose centroids have the greatest inner products with it, scores their
+vectors from tables of inner products with the codes, and the best of each group of cells are ranked again on the original
+vectors. How many cells are visited is calibrated on the sample: the least number that holds the wanted share of the
+sample's own nearest neighbours. Clustered vectors need few cells, vectors without structure many.
 
-Cells are cut into parts of bounded size, so a cell that holds most vectors is spread over many tasks; the queries
-visit all parts of a cell.
+Small cells are put together into groups, and a large one is cut into several, so a task holds a bounded number of
+vectors and a query goes to it once; queries come in batches of bounded size.
 """
 
 from __future__ import annotations
@@ -20,25 +22,35 @@ from pyspark.sql import functions as F
 
 from linkrules.plans.scratch import Scratch
 
-SAMPLE = 20_000
-PART = 4096
+SAMPLE, CALIBRATION = 20_000, 256
+PART, BATCH = 4096, 8192
+RERANK = 128
 
 
 @dataclass(frozen=True)
 class Index:
-    """Coarse centroids (cells, dims) and codebooks (sub-spaces, codes, dims / sub-spaces)."""
+    """Coarse centroids (cells, dims), codebooks (sub-spaces, codes, dims / sub-spaces), cells that a query visits."""
 
     centroids: np.ndarray
     codebooks: np.ndarray
+    visits: int
 
 
 def valid(vectors: DataFrame, vector: str = "embedding") -> DataFrame:
-    """(vec_id, x): vectors that are not null, zero or of another length than most, with finite components only."""
-    x = F.col(vector).cast("array<double>")
+    """(vec_id, x): vectors that are not null, zero or of another length than most, with finite components only.
+
+    Of different vectors with one vec_id the least counts, component by component.
+    """
+    kind = vectors.schema[vector].dataType.elementType.simpleString()
+    x = F.col(vector).cast("array<float>" if kind == "float" else "array<double>")
     rows = vectors.where(F.col("vec_id").isNotNull() & F.col(vector).isNotNull()).select(F.col("vec_id").cast("long"), x.alias("x"))
     rows = rows.where(F.coalesce(F.forall("x", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < F.lit(float("inf")))), F.lit(False)) & F.exists("x", lambda v: v != 0))
     size = rows.groupBy(F.size("x").alias("n")).count().orderBy(F.desc("count"), "n").first()
-    return rows.where(F.size("x") == (size["n"] if size else 0))
+    return rows.where(F.size("x") == (size["n"] if size else 0)).groupBy("vec_id").agg(F.min("x").alias("x"))
+
+
+def stacked(x: pd.Series) -> np.ndarray:
+    return np.stack(x.to_numpy()).astype(np.float64)
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int, draw: np.random.Generator) -> np.ndarray:
@@ -52,10 +64,27 @@ def kmeans(x: np.ndarray, k: int, rounds: int, draw: np.random.Generator) -> np.
     return centre
 
 
-def fit(rows: DataFrame, total: int, most: int = SAMPLE, subspaces: int = 16, codes: int = 256, seed: int = 3) -> Index:
-    """Fits on the `most` vectors of least hash; the number of cells follows the square root of all vectors, up to 4096."""
+def needed_cells(x: np.ndarray, centroids: np.ndarray, near: np.ndarray, k: int, target: float) -> int:
+    """The least number of cells that hold, on average, the target share of the k nearest of some vectors of a sample.
+
+    The sample is thinner than the table, so its neighbours are farther and the number errs on the high side.
+    """
+    q = x[:CALIBRATION]
+    s = q @ x.T
+    s[np.arange(len(q)), np.arange(len(q))] = -np.inf
+    best = np.argsort(-s, axis=1, kind="stable")[:, : max(1, min(k, len(x) - 1))]
+    place = np.argsort(np.argsort(-(q @ centroids.T), axis=1, kind="stable"), axis=1)
+    ranks = np.sort(np.take_along_axis(place, near[best], axis=1).ravel())
+    return int(ranks[min(len(ranks) - 1, int(np.ceil(target * len(ranks))))]) + 1
+
+
+def fit(rows: DataFrame, total: int, most: int = SAMPLE, subspaces: int = 16, codes: int = 256, seed: int = 3, k: int = 20, target: float = 0.95) -> Index:
+    """Fits on the `most` vectors of least hash; the number of cells follows the square root of all vectors, up to 4096.
+
+    `target` is the share of the k nearest that the visited cells shall hold.
+    """
     got = rows.orderBy(F.xxhash64(F.lit(seed), "vec_id"), "vec_id").limit(most).toPandas()
-    x = np.stack(got["x"].to_numpy()).astype(np.float64)
+    x = stacked(got["x"])
     draw = np.random.default_rng(seed)
     cells = int(min(4096, max(1, round(total**0.5)), len(x)))
     centroids = kmeans(x, cells, 8, draw)
@@ -64,7 +93,7 @@ def fit(rows: DataFrame, total: int, most: int = SAMPLE, subspaces: int = 16, co
     dims = x.shape[1]
     parts = max(p for p in range(1, min(subspaces, dims) + 1) if dims % p == 0)
     books = [kmeans(rest[:, p * dims // parts : (p + 1) * dims // parts], min(codes, len(x)), 6, draw) for p in range(parts)]
-    return Index(centroids, np.stack(books))
+    return Index(centroids, np.stack(books), needed_cells(x, centroids, near, k, target))
 
 
 def assigned(rows: DataFrame, index: Index) -> DataFrame:
@@ -77,13 +106,13 @@ def assigned(rows: DataFrame, index: Index) -> DataFrame:
         for pdf in batches:
             if not len(pdf):
                 continue
-            x = np.stack(pdf["x"].to_numpy())
+            x = stacked(pdf["x"])
             cell = np.argmax(x @ centroids.T - half, axis=1)
             rest = x - centroids[cell]
             code = np.stack([np.argmax(rest[:, p * width : (p + 1) * width] @ b.T - 0.5 * (b**2).sum(axis=1), axis=1) for p, b in enumerate(books)], axis=1)
             yield pd.DataFrame({"vec_id": pdf["vec_id"], "x": pdf["x"], "cell": cell.astype(np.int32), "code": [c.astype(np.uint8).tobytes() for c in code]})
 
-    return rows.mapInPandas(assign, "vec_id long, x array<double>, cell int, code binary")
+    return rows.mapInPandas(assign, f"vec_id long, x {rows.schema['x'].dataType.simpleString()}, cell int, code binary")
 
 
 def inner(queries: np.ndarray, x: np.ndarray) -> np.ndarray:
@@ -94,77 +123,104 @@ def inner(queries: np.ndarray, x: np.ndarray) -> np.ndarray:
     return out
 
 
+def groups(held_by: np.ndarray, most: int) -> tuple[list[tuple[int, int, int]], list[list[int]]]:
+    """((cell, its first group, number of groups), the cells of each group): groups of at most `most` vectors, about."""
+    table, cells, size = [], [], most
+    for cell in np.flatnonzero(held_by).tolist():
+        n = int(held_by[cell])
+        parts = -(-n // most)
+        if parts > 1 or size + n > most:
+            table.append((cell, len(cells), parts))
+            cells += [[cell] for _ in range(parts)]
+            size = most if parts > 1 else n
+        else:
+            table.append((cell, len(cells) - 1, 1))
+            cells[-1].append(cell)
+            size += n
+    return table, cells
+
+
 def search(
     spark: SparkSession,
     vectors: DataFrame,
     queries: DataFrame,
     k: int = 20,
-    probes: float = 0.75,
-    rerank: float = 0.5,
+    rerank: int = RERANK,
     index: Index | None = None,
     scratch: Scratch | None = None,
 ) -> DataFrame:
     """query_id, rank, vec_id, score: each query's k nearest found by inner product, ties to the smaller vec_id.
 
-    vectors and queries have vec_id and embedding; a query is never its own neighbour. `probes` is the share of cells
-    visited, and further cells follow until those visited hold more than k vectors; `rerank` is the share of a part's
-    vectors whose original vectors are scored, 64 at least. Vectors that are null, zero, not finite or of another length take no part. A repeated row counts once. Fewer candidates than k
-    give all of them; an empty table gives no rows.
+    vectors and queries have vec_id and embedding; a query is never its own neighbour. The index says how many cells are
+    visited, and further cells follow until those visited hold more than k vectors; `rerank` is the number of a group's
+    vectors whose original vectors are scored, k + 1 at least. Vectors that are null, zero, not finite or of another
+    length take no part. Of rows with one vec_id one counts (see valid). Fewer candidates than k give all of them; an
+    empty table gives no rows. Other columns are not read.
     """
     scratch = scratch or Scratch(spark, "vectors")
-    rows = scratch.keep(valid(vectors).dropDuplicates(["vec_id"]), "valid")
-    asked = scratch.keep(valid(queries).dropDuplicates(["vec_id"]), "queries")
-    total = rows.count()
+    rows = scratch.keep(valid(vectors), "valid")
+    asked = scratch.keep(valid(queries), "queries")
+    total, asking = rows.count(), asked.count()
     out = "query_id long, rank int, vec_id long, score double"
-    if not total:
+    if not total or not asking:
         return spark.createDataFrame([], out)
-    index = index or fit(rows, total)
+    index = index or fit(rows, total, k=k)
     held = scratch.keep(assigned(rows, index), "assigned")
-    counts = held.groupBy("cell").count()
-    parts = F.ceil(F.col("count") / PART).cast("int")
-    dealt = held.join(counts.select("cell", parts.alias("parts")), "cell").withColumn("part", F.pmod(F.xxhash64("vec_id"), F.col("parts")).cast("int"))
-    n = len(index.centroids)
-    visits = min(n, max(1, int(np.ceil(probes * n))))
+    n, visits = len(index.centroids), index.visits
     centroids, books = index.centroids, index.codebooks
     held_by = np.zeros(n, np.int64)
-    for r in counts.collect():
+    for r in held.groupBy("cell").count().collect():  # a row for each cell
         held_by[r["cell"]] = r["count"]
+    table, cells_of = groups(held_by, max(256, min(PART, -(-total // 32))))
+    batches_ = max(1, -(-asking // BATCH))
+    kind = rows.schema["x"].dataType.simpleString()
+    layout = F.broadcast(spark.createDataFrame(table, "cell int, first int, parts int"))
+    dealt = held.join(layout, "cell").select((F.col("first") + F.pmod(F.xxhash64("vec_id"), F.col("parts"))).cast("int").alias("group"), "cell", "vec_id", "x", "code")
+    dealt = dealt.withColumn("batch", F.explode(F.sequence(F.lit(0), F.lit(batches_ - 1))))
 
     def visit(batches):
         for pdf in batches:
             if not len(pdf):
                 continue
-            x = np.stack(pdf["x"].to_numpy())
+            x = stacked(pdf["x"])
             near = np.argsort(-(x @ centroids.T), axis=1, kind="stable")
             # the query itself may be among the vectors, so k + 1 are needed
             before = np.cumsum(held_by[near], axis=1) - held_by[near]
-            row, at = np.nonzero((np.arange(n) < visits) | (before < k + 1))
-            q = pdf["x"].to_numpy()
-            yield pd.DataFrame({"query_id": pdf["vec_id"].to_numpy()[row], "cell": near[row, at].astype(np.int32), "q": q[row]})
-
-    going = asked.mapInPandas(visit, "query_id long, cell int, q array<double>")
-    every = counts.select("cell", F.explode(F.sequence(F.lit(0), parts - 1)).alias("part"))
-    going = going.join(every, "cell")
-
-    def score(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+            seen = np.zeros((len(x), n), bool)
+            np.put_along_axis(seen, near, (np.arange(n) < visits) | (before < k + 1), axis=1)
+            ids, q = pdf["vec_id"].to_numpy(), pdf["x"].to_numpy()
+            for g, cells in enumerate(cells_of):
+                mine = seen[:, cells]
+                at = np.flatnonzero(mine.any(axis=1))
+                if len(at):
+                    yield pd.DataFrame({"query_id": ids[at], "group": np.full(len(at), g, np.int32), "q": q[at], "seen": [b.tobytes() for b in np.packbits(mine[at], axis=1)]})
+
+    going = asked.mapInPandas(visit, f"query_id long, group int, q {kind}, seen binary")
+    going = going.withColumn("batch", F.pmod(F.xxhash64("query_id"), F.lit(batches_)).cast("int"))
+
+    def score(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
             return pd.DataFrame({"query_id": [], "vec_id": [], "score": []}).astype({"query_id": "int64", "vec_id": "int64", "score": "float64"})
         right = right.sort_values("vec_id")
-        ids, x = right["vec_id"].to_numpy(), np.stack(right["x"].to_numpy())
+        cells = np.array(cells_of[key[0]])
+        ids, x, cell = right["vec_id"].to_numpy(), stacked(right["x"]), right["cell"].to_numpy()
         code = np.frombuffer(b"".join(right["code"]), np.uint8).reshape(len(ids), len(books))
-        top = min(len(ids), max(64, k + 1, int(np.ceil(rerank * len(ids)))))
+        own = np.searchsorted(cells, cell)
+        top = min(len(ids), max(rerank, k + 1))
         found: list[tuple] = []
         width = books.shape[2]
         for a in range(0, len(left), 64):
-            q = np.stack(left["q"].iloc[a : a + 64].to_numpy())
+            q = stacked(left["q"].iloc[a : a + 64])
             names = left["query_id"].to_numpy()[a : a + 64]
-            guess = np.zeros((len(q), len(ids)))
+            bits = np.frombuffer(b"".join(left["seen"].iloc[a : a + 64]), np.uint8).reshape(len(q), -1)
+            seen = np.unpackbits(bits, axis=1, count=len(cells)).astype(bool)[:, own]
+            guess = (q @ centroids[cells].T)[:, own]
             for p in range(len(books)):
                 guess += (q[:, p * width : (p + 1) * width] @ books[p].T)[:, code[:, p]]
-            # the centroid's part is the same for all vectors of a cell
-            best = np.argsort(-guess, axis=1, kind="stable")[:, :top]
+            guess[~seen] = -np.inf
+            best = np.argpartition(-guess, top - 1, axis=1)[:, :top] if top < len(ids) else np.broadcast_to(np.arange(len(ids)), guess.shape)
             exact = inner(q[:, None, :], x[best])
-            exact[ids[best] == names[:, None]] = -np.inf
+            exact[(ids[best] == names[:, None]) | ~np.take_along_axis(seen, best, axis=1)] = -np.inf
             order = np.lexsort((ids[best], -exact), axis=1)[:, :k]
             s = np.take_along_axis(exact, order, axis=1)
             v = np.take_along_axis(ids[best], order, axis=1)
@@ -172,7 +228,7 @@ def search(
             found.append((np.broadcast_to(names[:, None], s.shape)[ok], v[ok], s[ok]))
         return pd.DataFrame({c: np.concatenate([f[i] for f in found]) for i, c in enumerate(("query_id", "vec_id", "score"))})
 
-    near = going.groupBy("cell", "part").cogroup(dealt.select("cell", "part", "vec_id", "x", "code").groupBy("cell", "part")).applyInPandas(score, "query_id long, vec_id long, score double")
+    near = going.groupBy("group", "batch").cogroup(dealt.groupBy("group", "batch")).applyInPandas(score, "query_id long, vec_id long, score double")
     rank = F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return near.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
