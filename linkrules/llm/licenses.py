@@ -202,8 +202,8 @@ def scan(spark: SparkSession, files: DataFrame, id_column: str = "doc_id", scrat
 
     how is 'header' (its own passage), 'file' (it is a licence file), 'inherited' or 'none'. Of several licences in
     one file, the one of the greatest cosine is its own, then the lesser name; a mere reservation of rights gives way
-    to any other. n_passages counts the lines that name a licence. Null texts and null paths have nothing and a null
-    path inherits nothing. Of several licence files in one directory the one with the least path decides. Repeated
+    to any other. n_passages counts the lines that name a licence. A null or empty text has no licence of its own, a null
+    path neither speaks for a directory nor inherits. Texts of any length are read whole. An empty table gives no rows. Of several licence files in one directory the one with the least path decides. Repeated
     rows get equal results. Passages compare as distinct texts, so one that a third of all files hold is scored once.
     """
     scratch = scratch or Scratch(spark, "licenses")
@@ -245,6 +245,7 @@ def scan(spark: SparkSession, files: DataFrame, id_column: str = "doc_id", scrat
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents as files: those of a table with a path column inherit by it, others have their own licence only."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    files = docs.select("doc_id", F.concat_ws("/", "source", "lang", F.col("doc_id").cast("string")).alias("path"), "text")
-    return scan(spark, files)
+    path = F.col("path").cast("string") if "path" in docs.columns else F.lit(None).cast("string")
+    return scan(spark, docs.select("doc_id", path.alias("path"), "text"))
