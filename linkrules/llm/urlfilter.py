@@ -3,7 +3,9 @@
 Host rules fit a host and its subdomains when the url's path begins with the rule's path; the longest rule wins.
 Urls that redirects and canonical links declare to be one resource form connected components; a block decision on
 any member reaches the aliases that no rule fits, unless a member is explicitly allowed. A rule that fits a url
-itself always decides it.
+itself always decides it. Edges come from canonical links and refreshes in the pages, from a table of known redirects
+and from the urls' own forms: scheme, www. and m. hosts, tracking parameters, .html and index pages, and slashes at the
+end lead to one canonical url.
 """
 
 from __future__ import annotations
@@ -100,19 +102,34 @@ def identity(url: Column) -> Column:
     return F.concat(host_of(url), path_of(url), F.coalesce(rest, F.lit("")))
 
 
+#: Host prefixes that serve the same pages, parameters that only track, and endings that name the same page.
+_HOSTS, _ENDINGS = r"^(?:www|m)\.", r"(?:/index)?\.html?$|/+$"
+_TRACKING = r"(?i)^(?:utm_[a-z]+|gclid|fbclid|ref)="
+
+
+def canonical(url: Column) -> Column:
+    """The identity of the canonical form of a url."""
+    query_ = F.regexp_extract(url, r"^[^?#]*\?([^#]*)", 1)
+    left = F.filter(F.split(query_, "&"), lambda x: (x != "") & ~x.rlike(_TRACKING))
+    asked = F.when(F.size(left) > 0, F.concat(F.lit("?"), F.array_join(left, "&"))).otherwise(F.lit(""))
+    return F.concat(F.regexp_replace(host_of(url), _HOSTS, ""), F.regexp_replace(path_of(url), _ENDINGS, ""), asked)
+
+
 def judge(
     spark: SparkSession,
     pages: DataFrame,
     rules: DataFrame,
     redirects: DataFrame | None = None,
     default: str = "allow",
+    forms: bool = True,
     scratch: Scratch | None = None,
 ) -> DataFrame:
     """page_id, host, path, rule, verdict for every row of pages (page_id, url, html; other columns are not read).
 
-    redirects (source, target) adds known redirects to those found in the pages. A null or malformed url has an
-    empty host and path, fits no rule and no alias and gets the default. Repeated pages give repeated rows. Pages
-    without edges never enter the component search.
+    redirects (source, target) adds known redirects to those found in the pages; `forms` adds the edges from urls to
+    their canonical forms. A null or malformed url has an empty host and path, fits no rule and no alias and gets the
+    default. Of rules that fit equally long, allow goes before block. Repeated pages give repeated rows, urls and pages
+    of any length are read whole, an empty table gives no rows. Pages without edges never enter the component search.
     """
     scratch = scratch or Scratch(spark, "urls")
     own = pages.select("page_id", "url", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
@@ -121,6 +138,11 @@ def judge(
     edges = found.select(F.col("url").alias("from"), absolute(F.col("to"), F.col("url")).alias("to"))
     if redirects is not None:
         edges = edges.unionByName(redirects.select(F.col("source").alias("from"), F.col("target").alias("to")))
+    if forms:
+        plain = F.concat(F.lit("http://"), canonical(F.col("from")))
+        urls = pages.select(F.col("url").alias("from")).unionAll(edges.select("to")).where(F.instr("from", "://") > 0)
+        urls = urls.select("from", plain.alias("to")).where(identity(F.col("from")) != identity(F.col("to")))
+        edges = edges.unionByName(urls)
     edges = edges.where((F.instr("from", "://") > 0) & (F.instr("to", "://") > 0))
     edges = scratch.keep(edges.distinct(), "edges")
     if edges.isEmpty():
@@ -145,17 +167,33 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(spark, pages, rule_table(spark))
 
 
+#: The given pages hold no canonical links or refreshes, so the edges are those of the urls' forms.
 ORACLE = r"""
-WITH u AS (
-  SELECT page_id,
-    CASE WHEN instr(url, '://') > 0 THEN translate(regexp_extract(substr(url, instr(url, '://') + 3), '^[^/?#]*', 0),
-      'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') ELSE '' END AS host,
-    CASE WHEN instr(url, '://') > 0 THEN regexp_extract(substr(url, instr(url, '://') + 3), '^[^/?#]*([^?#]*)', 1) ELSE '' END AS path
-  FROM pages),
+WITH t AS (SELECT page_id, url, instr(url, '://') > 0 AS ok, substr(url, instr(url, '://') + 3) AS rest FROM pages),
+u AS (
+  SELECT page_id, url, coalesce(ok, false) AS ok,
+    CASE WHEN ok THEN translate(regexp_extract(rest, '^[^/?#]*', 0), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') ELSE '' END AS host,
+    CASE WHEN ok THEN regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) ELSE '' END AS path,
+    CASE WHEN ok THEN regexp_extract(url, '^[^?#]*(\?[^#]*)', 1) ELSE '' END AS q,
+    list_filter(string_split(CASE WHEN ok THEN regexp_extract(url, '^[^?#]*\?([^#]*)', 1) ELSE '' END, '&'), lambda x: x <> '' AND NOT regexp_matches(x, '(?i)^(?:utm_[a-z]+|gclid|fbclid|ref)=')) AS asked
+  FROM t),
+c AS (
+  SELECT *, host || path || q AS node, regexp_replace(host, '^(?:www|m)\.', '') AS ch, regexp_replace(path, '(?:/index)?\.html?$|/+$', '') AS cp,
+    CASE WHEN len(asked) > 0 THEN '?' || array_to_string(asked, '&') ELSE '' END AS cq
+  FROM u),
 r(verdict, rh, rp) AS (VALUES ('block', 'com', '/en/'), ('allow', 'example.com', '/en/7'), ('block', 'net', '/de/'),
-  ('block', 'example.net', '/de/8'), ('block', 'org', '/es/'))
-SELECT u.page_id, u.host, u.path,
-  (SELECT arg_max(rh || rp, length(rh || rp)) FROM r WHERE (u.host = rh OR ends_with(u.host, '.' || rh)) AND starts_with(u.path, rp)) AS rule,
-  coalesce((SELECT arg_max(verdict, length(rh || rp)) FROM r WHERE (u.host = rh OR ends_with(u.host, '.' || rh)) AND starts_with(u.path, rp)), 'allow') AS verdict
-FROM u
+  ('block', 'example.net', '/de/8'), ('block', 'org', '/es/')),
+n AS (SELECT node, host, path FROM c WHERE ok UNION SELECT ch || cp || cq, ch, cp FROM c WHERE ok),
+e AS (SELECT DISTINCT node AS a, ch || cp || cq AS b FROM c WHERE ok AND node <> ch || cp || cq),
+b AS (SELECT a, b FROM e UNION SELECT b, a FROM e),
+w AS (
+  WITH RECURSIVE k(node, root) AS (SELECT a, a FROM b UNION SELECT b.b, k.root FROM k JOIN b ON b.a = k.node)
+  SELECT node, min(root) AS root FROM k GROUP BY node),
+j AS (
+  SELECT node, (SELECT arg_max(verdict, length(rh || rp)) FROM r WHERE (n.host = rh OR ends_with(n.host, '.' || rh)) AND starts_with(n.path, rp)) AS verdict FROM n),
+s AS (SELECT w.root, min(j.verdict) AS spread FROM w JOIN j USING (node) WHERE j.verdict IS NOT NULL GROUP BY w.root)
+SELECT c.page_id, c.host, c.path,
+  (SELECT arg_max(rh || rp, length(rh || rp)) FROM r WHERE (c.host = rh OR ends_with(c.host, '.' || rh)) AND starts_with(c.path, rp)) AS rule,
+  coalesce((SELECT arg_max(verdict, length(rh || rp)) FROM r WHERE (c.host = rh OR ends_with(c.host, '.' || rh)) AND starts_with(c.path, rp)), s.spread, 'allow') AS verdict
+FROM c LEFT JOIN w ON c.ok AND w.node = c.node LEFT JOIN s USING (root)
 """
