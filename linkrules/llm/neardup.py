@@ -24,6 +24,8 @@ from linkrules.operators.clusters import connected_components
 from linkrules.plans.scratch import Scratch
 
 WIDTH = 5
+#: Sets of so many shingles at most meet by a prefix of the set itself, which misses nothing.
+EXACT = 20
 SMALL_BUCKET, SMALL_KEY = 8, 64
 SIGNATURE = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>"
 
@@ -54,6 +56,8 @@ def band_keys(sets: list[np.ndarray], bands: int, seed: int) -> np.ndarray:
     starts = np.cumsum([0] + [len(s) for s in sets[:-1]])
     xor, times = functions(2 * bands, seed)
     out = np.empty((len(sets), bands), dtype=np.uint64)
+    if not len(flat):
+        return out
     for band in range(bands):
         key = np.full(len(sets), band + 1, dtype=np.uint64)
         for f in (2 * band, 2 * band + 1):
@@ -65,7 +69,27 @@ def band_keys(sets: list[np.ndarray], bands: int, seed: int) -> np.ndarray:
     return out
 
 
-def signatures(docs: DataFrame, bands: int, seed: int, width: int) -> DataFrame:
+def prefix_keys(shingles: np.ndarray, percent: int) -> np.ndarray:
+    """The first shingles of a sorted set, as many as two sets of the wanted similarity cannot differ in."""
+    n = len(shingles)
+    return K.mix(shingles[: n - -(-percent * n // 100) + 1] ^ np.uint64(0x8CB92BA72F3D8DD7))
+
+
+def bucket_keys(sets: list[np.ndarray], bands: int, seed: int, percent: int) -> list[np.ndarray]:
+    """The bucket keys of each non-empty set.
+
+    A set of at most EXACT shingles links only with sets of at most EXACT * 100 / percent. All these have prefix keys, so
+    such links are never missed; larger sets have band keys, those in between both.
+    """
+    large = [k for k, s in enumerate(sets) if len(s) > EXACT]
+    out = [prefix_keys(s, percent) if percent * len(s) <= 100 * EXACT else s[:0] for s in sets]
+    if large:
+        for k, row in zip(large, band_keys([sets[k] for k in large], bands, seed), strict=True):
+            out[k] = np.concatenate([out[k], row])
+    return out
+
+
+def signatures(docs: DataFrame, bands: int, seed: int, width: int, percent: int = 75) -> DataFrame:
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at = 0
@@ -80,8 +104,11 @@ def signatures(docs: DataFrame, bands: int, seed: int, width: int) -> DataFrame:
                     flat = np.concatenate(held)
                     a[full] = np.add.reduceat(flat, starts)
                     b[full] = np.add.reduceat(K.mix(flat ^ np.uint64(0x5851F42D4C957F2D)), starts)
-                    keys = band_keys(held, bands, seed).ravel()
-                    offsets = np.concatenate([[0], np.cumsum((sizes > 0) * bands)]).astype(np.int32)
+                    per = bucket_keys(held, bands, seed, percent)
+                    keys = np.concatenate(per)
+                    count = np.zeros(len(sets), np.int64)
+                    count[full] = [len(x) for x in per]
+                    offsets = np.concatenate([[0], np.cumsum(count)]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
                     [
                         batch.column(0).slice(at, len(sets)),
@@ -244,17 +271,19 @@ def components(
     """doc_id, n_shingles, component_id, kept for every row of docs.
 
     Documents are linked when 100 * intersection >= percent * union of their sets of distinct word shingles; the
-    component is the smallest doc_id reachable. A pair exactly at 75 percent escapes all 40 bands with a chance of
-    about 3 in 10 million; a pair that shares a bucket is always settled. Null or empty texts and those without words
-    are linked with nothing and stay. A null doc_id is a document of its own that is linked with nothing. Rows that
-    share a doc_id are one document: their links are united and each row is returned. Other columns are not read.
+    component is the smallest doc_id reachable. Pairs of which one set has at most 20 shingles always share a bucket. Of
+    the others, a pair exactly at 75 percent escapes all 40 bands with a chance of 4 in 10 million (21 of 28 shingles) to
+    2.5 in 10 million (very large sets); a pair that shares a bucket is always settled. Null or empty texts and those
+    without words are linked with nothing and stay. A null doc_id is a document of its own that is linked with nothing.
+    Rows that share a doc_id are one document: their links are united and each row is returned. Texts of any length are
+    read whole, an empty table gives no rows, other columns are not read.
     """
     scratch = scratch or Scratch(spark, "neardup")
-    signed = scratch.keep(signatures(docs, bands, seed, width), "signed")
+    signed = scratch.keep(signatures(docs, bands, seed, width, percent), "signed")
     usable = signed.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
     classes = scratch.keep(usable.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("node"), F.count("*").alias("n")), "classes")
     leaders = classes.select("set_a", "set_b", F.col("node").alias("doc_id"))
-    keyed = usable.join(leaders, ["doc_id", "set_a", "set_b"]).select(F.col("doc_id").alias("node"), "n_shingles", "bands").dropDuplicates(["node", "n_shingles"])
+    keyed = usable.join(leaders, ["doc_id", "set_a", "set_b"]).select(F.col("doc_id").alias("node"), "n_shingles", "set_a", "set_b", "bands").dropDuplicates(["node", "set_a", "set_b"])
     rows = keyed.select("node", "n_shingles", F.explode("bands").alias("key"))
     heads = rows.groupBy("key").agg(F.min("node").alias("head"), F.count("*").alias("n")).where("n > 1").select("key", "head")
     held = scratch.keep(rows.join(heads, "key"), "buckets")
