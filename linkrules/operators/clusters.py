@@ -40,6 +40,7 @@ def connected_components(
         both = left.select("a", "b").unionAll(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min(number(F.col("b"))).alias("m"))
         image = scratch.keep(least.select("a", F.least("m", number(F.col("a")))["x"].alias("p")), "image")
+        before = [x for x in (found, left) if x is not None]
         if found is None:
             found = image.select(F.col("a").alias("node"), F.col("p").alias("component"))
         else:
@@ -48,6 +49,9 @@ def connected_components(
         ends = image.select(F.col("a").alias("b"), F.col("p").alias("pb"))
         left = left.join(image, "a").join(ends, "b").where(F.col("p") != F.col("pb"))
         left = scratch.keep(left.select(F.least("p", "pb").alias("a"), F.greatest("p", "pb").alias("b")).distinct(), "edges")
+        # the tables of a round are read by the next one only
+        for done in [*before, image]:
+            scratch.drop(done)
     if found is None:
         kind = left.schema["a"].dataType
         return left.select(F.col("a").cast(kind).alias("node"), F.col("b").cast(kind).alias("component"))

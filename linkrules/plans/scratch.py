@@ -28,10 +28,23 @@ def folder(spark: SparkSession) -> str:
 
 
 class Scratch:
-    """Written tables of one run; clear() removes them once the result has been written elsewhere."""
+    """Written tables of one run.
+
+    Results are lazy and read these tables, so an operator cannot remove them itself: clear() removes them once the
+    result has been written elsewhere, drop() a single one that nothing reads any more. What is left when the session's
+    driver ends is removed then.
+    """
 
     def __init__(self, spark: SparkSession, name: str = "run") -> None:
         self.spark, self.path, self.count = spark, f"{folder(spark)}/{name}-{uuid.uuid4().hex}", 0
+        self.kept: dict[int, tuple[DataFrame, str]] = {}
+        path, files = self._files(self.path)
+        files.deleteOnExit(path)
+
+    def _files(self, at: str):
+        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
+        path = jvm.org.apache.hadoop.fs.Path(at)
+        return path, path.getFileSystem(conf)
 
     def place(self, name: str = "t") -> str:
         self.count += 1
@@ -41,9 +54,17 @@ class Scratch:
         """The same rows, written as Parquet and read back, so that no later failure recomputes them."""
         at = self.place(name)
         df.write.parquet(at)
-        return self.spark.read.schema(df.schema).parquet(at)
+        out = self.spark.read.schema(df.schema).parquet(at)
+        self.kept[id(out)] = (out, at)
+        return out
+
+    def drop(self, df: DataFrame) -> None:
+        """Removes a table of this scratch that keep() returned."""
+        held = self.kept.pop(id(df), None)
+        if held:
+            path, files = self._files(held[1])
+            files.delete(path, True)
 
     def clear(self) -> None:
-        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
-        path = jvm.org.apache.hadoop.fs.Path(self.path)
-        path.getFileSystem(conf).delete(path, True)
+        path, files = self._files(self.path)
+        files.delete(path, True)
