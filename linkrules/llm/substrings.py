@@ -100,10 +100,15 @@ class FingerprintIndex:
     def append(self, marked: DataFrame) -> DataFrame:
         """Writes the fingerprints of a batch (k, marks) as a new run and returns the run."""
         rows = marked.select(F.explode("marks").alias("fp"), "k")
-        run = self.scratch.keep(rows.repartition("fp").sortWithinPartitions("fp"), "run")
+        run = self.scratch.keep(self.ordered(rows), "run")
         self.runs.append(run)
         return run
 
+    @staticmethod
+    def ordered(rows: DataFrame) -> DataFrame:
+        """Rows sorted over all files; a fingerprint that very many documents hold is spread over several by k."""
+        return rows.repartitionByRange("fp", "k").sortWithinPartitions("fp", "k")
+
     @staticmethod
     def union(runs: list[DataFrame]) -> DataFrame:
         every = runs[0]
@@ -111,28 +116,28 @@ class FingerprintIndex:
             every = every.unionAll(run)
         return every
 
-    def shared(self, runs: list[DataFrame] | None = None) -> DataFrame:
-        """(k, fp) for each fingerprint that occurs at two places or more over the runs, all unless given."""
-        every = self.union(runs or self.runs)
-        often = every.groupBy("fp").agg(F.count("*").alias("n")).where("n > 1").select("fp")
-        return every.distinct().join(often.hint("merge"), "fp")
+    @staticmethod
+    def repeated(run: DataFrame) -> DataFrame:
+        """(k, fp) for each fingerprint that occurs at two places or more of one run."""
+        often = run.groupBy("fp").agg(F.count("*").alias("n")).where("n > 1").select("fp")
+        return run.distinct().join(often.hint("merge"), "fp").select("k", "fp")
 
     def holders(self, fps: DataFrame, runs: list[DataFrame]) -> DataFrame:
         """(k, fp): the documents of the runs that hold one of the fingerprints."""
-        return self.union(runs).join(fps.hint("merge"), "fp", "left_semi").distinct()
+        return self.union(runs).join(fps.hint("merge"), "fp", "left_semi").select("k", "fp").distinct()
 
-    def known(self, batch: DataFrame) -> DataFrame:
-        """(k, fp) of a batch's fingerprints that an earlier run holds, by one merge join with each run."""
-        met = [batch.join(run.select("fp").distinct().hint("merge"), "fp", "left_semi") for run in self.runs]
-        out = met[0]
-        for more in met[1:]:
-            out = out.unionAll(more)
-        return out.distinct()
+    @staticmethod
+    def known(batch: DataFrame, runs: list[DataFrame]) -> DataFrame:
+        """(k, fp) of a batch's fingerprints that one of the runs holds, by one merge join with each run."""
+        met = [batch.join(run.select("fp").distinct().hint("merge"), "fp", "left_semi") for run in runs]
+        return FingerprintIndex.union(met).select("k", "fp").distinct()
 
     def compact(self) -> DataFrame:
-        """Merges all runs into one; the older runs stay on disk until the scratch folder is cleared."""
-        every = self.union(self.runs)
-        self.runs = [self.scratch.keep(every.repartition("fp").sortWithinPartitions("fp"), "run")]
+        """Merges all runs into one, which later batches read, and removes the files of the older ones."""
+        older = self.runs
+        self.runs = [self.scratch.keep(self.ordered(self.union(older)), "run")]
+        for run in older:
+            self.scratch.drop(run)
         return self.runs[0]
 
 
@@ -295,11 +300,13 @@ def deduplicate(
 
     A word goes if a window that covers it has a word sequence that also starts anywhere else, in the same document
     too; windows are judged on the input. Null and empty texts have no words. Texts shorter than a window lose
-    nothing. Repeated rows are different documents with equal windows. Null doc_ids stay null. Other columns are not
-    read. The batch is indexed as `generations` runs, which are merged, verified and compacted.
+    nothing, longer ones are read whole whatever their length. Repeated rows are different documents with equal windows.
+    Null doc_ids stay null. An empty table gives no rows. Other columns are not read.
 
-    With an index of earlier batches a window also counts as repeated if an earlier document has it. Only rows of this
-    batch are returned; its texts are kept in the index's scratch folder for batches to come.
+    The rows are indexed as `generations` batches: the run of each is merge-joined with all runs before it, and every
+    fingerprint met at two places marks candidates among its own and the earlier rows. With an index of earlier calls a
+    window also counts as repeated if an earlier document has it. Only rows of this call are returned; their texts are
+    kept in the index's scratch folder for calls to come, and its runs are compacted into one.
     """
     scratch = scratch or Scratch(spark, "substrings")
     lasting = index is not None
@@ -308,16 +315,23 @@ def deduplicate(
     rows = rows.select(F.xxhash64("doc_id", "text").alias("k"), "doc_id", "text")
     marked = scratch.keep(fingerprints(rows, window, gram), "marked")
     split = F.floor((F.col("k").cast("double") / 2.0**64 + 0.5) * generations)
-    earlier = list(index.runs)
-    known = scratch.keep(index.known(marked.select(F.explode("marks").alias("fp"), "k")).select("k", "fp"), "known") if earlier else None
-    fresh = [index.append(marked.where(F.least(split, F.lit(generations - 1)) == g)) for g in range(generations)]
-    wanted = index.shared(fresh).select("k", "fp")
-    wanted = wanted.unionAll(known).distinct() if earlier else wanted
-    wanted = scratch.keep(wanted.groupBy("k").agg(F.collect_list("fp").alias("fps")), "wanted")
+    old_runs, fresh, found_, old_fps = list(index.runs), [], [], []
+    for g in range(generations):
+        run = index.append(marked.where(F.least(split, F.lit(generations - 1)) == g))
+        found_.append(index.repeated(run))
+        if old_runs or fresh:
+            met = scratch.keep(index.known(run, [*old_runs, *fresh]), "known")
+            fps = met.select("fp").distinct()
+            found_.append(met)
+            if fresh:
+                found_.append(index.holders(fps, fresh))
+            old_fps.append(fps)
+        fresh.append(run)
+    wanted = scratch.keep(index.union(found_).distinct().groupBy("k").agg(F.collect_list("fp").alias("fps")), "wanted")
     held = scratch.keep(blocks(rows.join(wanted, "k"), window, gram), "blocks")
     compared = held
-    if earlier:
-        old = index.holders(known.select("fp").distinct(), earlier).groupBy("k").agg(F.collect_list("fp").alias("fps"))
+    if old_runs:
+        old = index.holders(index.union(old_fps).distinct(), old_runs).groupBy("k").agg(F.collect_list("fp").alias("fps"))
         compared = held.unionAll(scratch.keep(blocks(index.union(index.texts).join(old, "k"), window, gram), "old"))
     if lasting:
         index.texts.append(index.scratch.keep(rows, "texts"))
@@ -330,7 +344,8 @@ def deduplicate(
         clear = clear.join(rows.select("k", "text").dropDuplicates(["k"]), "k")
         clear = clear.withColumn("text", F.trim(F.regexp_replace("text", r"[\x20\x09-\x0D]+", " ")))
     clear = clear.select("doc_id", "n_words", F.lit(0).cast("long").alias("n_removed"), F.col("sha").alias("kept_sha256"), *(["text"] if text else []))
-    index.compact()
+    if lasting:
+        index.compact()
     return clear.unionByName(found)
 
 
