@@ -79,3 +79,14 @@ def greedy_formula(rows: list[tuple[tuple, int, int]], names: list[str], items:
         formula.append(clause)
         used += len(clause)
     return formula
+
+
+def consensus(formulas: list[list[list[tuple[str, int, bool]]]], names: list[str]):
+    """A test of signatures by majority over several formulas; of an even number, half is enough."""
+    at = {n: k for k, n in enumerate(names)}
+
+    def hit(sig: tuple) -> bool:
+        votes = sum(any(all((sig[at[n]] is not None and sig[at[n]] <= t) == w for n, t, w in c) for c in f) for f in formulas)
+        return 2 * votes >= len(formulas) and votes > 0
+
+    return hit

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linkrules.functions.distances import EPS, Item, gram_diff, grams, item_sim, value_prob
+from linkrules.functions.distances import EPS, Item, day_number, gram_diff, grams, item_sim, value_prob
 from linkrules.operators import pairs as P
 from linkrules.operators.rules import Rule, all_hold
 from linkrules.plans.scratch import Scratch
@@ -15,36 +15,112 @@ from linkrules.plans.scratch import Scratch
 TINY = 1e-12
 
 
-def blocks(profiles: DataFrame, items: list[Item], gamma: int = 2) -> DataFrame:
+def grams_of(item: Item, gamma: float | None) -> float:
+    """The greatest number of differing grams in a block: gamma in [threshold + 1, 2 * threshold], the latter by default."""
+    if gamma is None:
+        return 2 * item.most
+    if not min(item.most + 1, 2 * item.most) <= gamma <= 2 * item.most:
+        raise ValueError(f"gamma of {item.name} must lie between {item.most + 1:g} and {2 * item.most:g}")
+    return gamma
+
+
+def near_values(held: DataFrame, item: Item, gamma: float | None = None) -> DataFrame:
+    """(type, anchor, val): for each value, those near it, itself included; held has type, val.
+
+    Near means at most gamma differing grams for strings and the threshold for numbers and dates.
+    """
+    values = held.select("type", "val").distinct()
+    if item.most == 0:
+        return values.select("type", F.col("val").alias("anchor"), "val")
+    if item.kind == "string":
+        met = P.near_strings(values, int(item.most))
+        if grams_of(item, gamma) < 2 * item.most:
+            met = met.where(gram_diff(grams(F.col("v1")), grams(F.col("v2"))) <= grams_of(item, gamma))
+    else:
+        met = P.near_numbers(values, item.most)
+    both = met.select("type", F.col("v1").alias("anchor"), F.col("v2").alias("val")).unionAll(met.select("type", "v2", "v1"))
+    return both.unionAll(values.select("type", "val", "val"))
+
+
+def held_values(profiles: DataFrame, item: Item) -> DataFrame:
+    """(type, pid, val), dates as day numbers; text dates meet as strings."""
+    val = day_number(F.col(item.name)) if item.kind == "days" else F.col(item.name)
+    return profiles.where(F.col(item.name).isNotNull()).select("type", "pid", val.alias("val"))
+
+
+def anchors(held: DataFrame, near: DataFrame) -> DataFrame:
+    """(type, anchor, size): the blocks of two profiles or more; of those with the same members, one.
+
+    Sizes and prints of members come from the values and how many profiles hold each, so no member is listed.
+    """
+    h = F.xxhash64("pid")
+    values = held.groupBy("type", "val").agg(F.count("*").alias("n"), F.bit_xor(h).alias("h1"), F.sum(F.pmod(F.xxhash64("pid", F.lit(1)), F.lit(1 << 30))).alias("h2"))
+    print_ = near.join(values, ["type", "val"]).groupBy("type", "anchor").agg(F.sum("n").alias("size"), F.bit_xor("h1").alias("h1"), F.sum("h2").alias("h2")).where("size > 1")
+    return print_.groupBy("type", "size", "h1", "h2").agg(F.min("anchor").alias("anchor")).select("type", "anchor", "size")
+
+
+def blocks(profiles: DataFrame, items: list[Item], gamma: float | None = None) -> DataFrame:
     """(block, rho, pid, size): one block for each value of an item, of the profiles whose value is near it.
 
-    Near means at most gamma * threshold differing grams for strings and the threshold for numbers. Blocks of one
-    profile are dropped, and blocks of an item with the same members count once.
+    Blocks of one profile are dropped, and blocks of an item with the same members count once.
     """
     out = []
     for item in items:
-        held = profiles.where(F.col(item.name).isNotNull()).select("type", "pid", F.col(item.name).alias("val"))
-        values = held.select("type", "val").distinct()
-        if item.most == 0:
-            near = values.select("type", F.col("val").alias("anchor"), "val")
-        else:
-            if item.kind == "string":
-                met = P.near_strings(values, int(item.most))
-                if gamma != 2:
-                    met = met.where(gram_diff(grams(F.col("v1")), grams(F.col("v2"))) <= gamma * item.most)
-            else:
-                met = P.near_numbers(values, item.most)
-            both = met.select("type", F.col("v1").alias("anchor"), F.col("v2").alias("val")).unionAll(met.select("type", "v2", "v1"))
-            near = both.unionAll(values.select("type", "val", "val"))
-        members = near.join(held, ["type", "val"]).select("type", "anchor", "pid").distinct()
-        # two blocks with the same members have the same size, sum and mixed sum of hashes
-        h = F.xxhash64("pid")
-        print_ = members.groupBy("type", "anchor").agg(F.count("*").alias("size"), F.bit_xor(h).alias("h1"), F.sum(F.pmod(F.xxhash64("pid", F.lit(1)), F.lit(1 << 30))).alias("h2")).where("size > 1")
-        one = print_.groupBy("type", "size", "h1", "h2").agg(F.min("anchor").alias("anchor")).select("type", "anchor", "size")
-        out.append(members.join(one, ["type", "anchor"]).select(F.xxhash64(F.lit(item.name), "type", F.col("anchor").cast("string")).alias("block"), F.lit(item.name).alias("rho"), "type", "pid", "size"))
+        held = held_values(profiles, item)
+        near = near_values(held, item, gamma)
+        one = anchors(held, near)
+        members = near.join(one, ["type", "anchor"]).join(held, ["type", "val"])
+        out.append(members.select(F.xxhash64(F.lit(item.name), "type", F.col("anchor").cast("string")).alias("block"), F.lit(item.name).alias("rho"), "type", "pid", "size"))
     return reduce(DataFrame.unionByName, out)
 
 
+def near_edges(profiles: DataFrame, items: list[Item], gamma: float | None = None, scratch: Scratch | None = None) -> DataFrame:
+    """(u, v, arcs, cbs) of the pairs of profiles whose values are near each other for at least one driving item.
+
+    edges() joins all members of a block, also those that are near its anchor only. Such a pair is farther apart than the
+    thresholds for this item, so it can satisfy no rule through it. Here the pairs come from the near values, and what
+    the blocks of an item give a pair of values is computed once for all profiles that hold them: the common anchors of
+    the two values. An item gives its share to the pairs that are near each other in it; items that do not drive give
+    theirs to the pairs of the others. The mean is over the pairs made.
+    """
+    scratch = scratch or Scratch(profiles.sparkSession, "near")
+    found, parts = [], {}
+    for item in items:
+        held = held_values(profiles, item)
+        near = scratch.keep(near_values(held, item, gamma), "near") if item.drives else near_values(held, item, gamma)
+        one = anchors(held, near)
+        if not item.drives or item.most == 0:
+            parts[item.name] = one.select("type", F.col("anchor").alias("val"), F.col("size").alias("n"))
+            if not item.drives:
+                continue
+            same = held.select("type", F.col("pid").alias("u"), "val").join(held.select("type", F.col("pid").alias("v"), "val"), ["type", "val"]).where("u < v")
+            found.append(same.select("u", "v"))
+            continue
+        lists = near.join(one, ["type", "anchor"]).groupBy("type", "val").agg(F.collect_list(F.struct(F.xxhash64("anchor").alias("a"), "size")).alias("as"))
+        x, y = lists.select("type", F.col("val").alias("anchor"), F.col("as").alias("p")), lists.select("type", "val", F.col("as").alias("q"))
+        met = near.where(F.col("anchor") <= F.col("val")).join(x, ["type", "anchor"]).join(y, ["type", "val"])
+        common = F.array_intersect("p", "q")
+        weights = met.select("type", "anchor", "val", F.aggregate(common, F.lit(0.0), lambda s, c: s + 1 / c["size"]).alias("arcs"), F.size(common).cast("long").alias("cbs"))
+        weights = scratch.keep(weights, "weights")
+        a, b = held.select("type", F.col("pid").alias("x"), F.col("val").alias("anchor")), held.select("type", F.col("pid").alias("y"), "val")
+        wide = weights.join(a, ["type", "anchor"]).join(b, ["type", "val"]).where((F.col("x") < F.col("y")) | ((F.col("x") != F.col("y")) & (F.col("anchor") != F.col("val"))))
+        wide = scratch.keep(wide.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"), "arcs", "cbs"), "wide")
+        parts[item.name] = wide
+        found.append(wide.select("u", "v"))
+    pairs = scratch.keep(reduce(DataFrame.unionAll, found).distinct(), "pairs")
+    shares = []
+    for item in items:
+        part = parts[item.name]
+        if "arcs" in part.columns:
+            shares.append(part.select("u", "v", "arcs", "cbs"))
+        else:
+            both = P.sides(profiles, pairs, ["type", item.name]).where(F.col(f"a_{item.name}") == F.col(f"b_{item.name}"))
+            both = both.select("u", "v", F.col("a_type").alias("type"), F.col(f"a_{item.name}").alias("val")).join(part, ["type", "val"])
+            shares.append(both.select("u", "v", (1 / F.col("n")).alias("arcs"), F.lit(1).cast("long").alias("cbs")))
+    every = reduce(DataFrame.unionAll, shares)
+    return every.groupBy("u", "v").agg(F.sum("arcs").alias("arcs"), F.sum("cbs").alias("cbs"))
+
+
 def edges(members: DataFrame, chunk: int = 2000) -> DataFrame:
     """(u, v, arcs, cbs): profiles that share a block, the sum of 1 / size and the number of shared blocks.
 
@@ -124,19 +200,26 @@ def link(
     rules: list[Rule],
     items: list[Item],
     theta: float | None = 1.0,
-    gamma: int = 2,
+    gamma: float | None = None,
     scheme: str | None = "harmonic",
     mean: str = "harmonic",
     block_items: list[Item] | None = None,
     cross_source: bool = False,
     equality_only: bool = False,
+    near_only: bool = False,
+    scratch: Scratch | None = None,
     **similarity,
 ) -> DataFrame:
-    """(u, v, sim, rules): linked pairs. theta=None and scheme=None switch off their prunes; no rules: similarity alone."""
-    scratch = Scratch(profiles.sparkSession, "link")
+    """(u, v, sim, rules): linked pairs. theta=None and scheme=None switch off their prunes; no rules: similarity alone.
+
+    near_only takes the graph from near_edges(), for tables whose blocks hold far more pairs than are near each other.
+    """
+    scratch = scratch or Scratch(profiles.sparkSession, "link")
     profiles = scratch.keep(profiles, "profiles")
-    members = scratch.keep(blocks(profiles, block_items or items, gamma), "blocks")
-    graph = scratch.keep(edges(members), "edges")
+    if near_only:
+        graph = scratch.keep(near_edges(profiles, block_items or items, gamma, scratch), "edges")
+    else:
+        graph = scratch.keep(edges(scratch.keep(blocks(profiles, block_items or items, gamma), "blocks")), "edges")
     pairs = prune_light(graph, scheme, mean).select("u", "v") if scheme else graph.select("u", "v")
     if cross_source:
         pairs = P.sides(profiles, pairs, ["source"]).where("a_source <> b_source").select("u", "v")
@@ -197,3 +280,41 @@ def ambiguous(links: DataFrame, profiles: DataFrame, columns: list[str]) -> Data
     both = P.sides(profiles, links.select("u", "v"), ["eid", *columns])
     alike = reduce(lambda x, y: x & y, [F.col(f"a_{c}").eqNullSafe(F.col(f"b_{c}")) for c in columns])
     return both.where(~P.same_entity() & alike).select("u", "v")
+
+
+def reduction(profiles: DataFrame, stages: list[tuple[str, DataFrame]]) -> DataFrame:
+    """(stage, pairs, kept_true, completeness, reduction): what each prune leaves of the true pairs and of all pairs."""
+    n = F.col("n")
+    every = profiles.groupBy("type").agg(F.count("*").alias("n")).agg(F.sum(F.floor(n * (n - 1) / 2)).cast("long").alias("every"))
+    truth = P.entity_pairs(profiles).select("u", "v")
+    total = truth.agg(F.count("*").alias("truth"))
+    out = []
+    for name, rows in stages:
+        hits = rows.select("u", "v").join(truth.withColumn("t", F.lit(1)), ["u", "v"], "left").agg(F.count("*").alias("pairs"), F.count("t").alias("kept_true"))
+        one = hits.join(F.broadcast(every), F.lit(True)).join(F.broadcast(total), F.lit(True))
+        out.append(one.select(F.lit(name).alias("stage"), "pairs", "kept_true", F.round(F.try_divide("kept_true", "truth"), 6).alias("completeness"), F.round(1 - F.try_divide("pairs", "every"), 6).alias("reduction")))
+    return reduce(DataFrame.unionAll, out)
+
+
+def cluster_pairs(clusters: DataFrame) -> DataFrame:
+    """(u, v): all pairs within a cluster (node, component), for measures over the closure of links."""
+    a, b = clusters.select("component", F.col("node").alias("u")), clusters.select("component", F.col("node").alias("v"))
+    return a.join(b, "component").where("u < v").select("u", "v")
+
+
+def explain_links(profiles: DataFrame, links: DataFrame, rules: list[Rule], items: list[Item]) -> DataFrame:
+    """(u, v, rule, item, threshold, left_value, right_value, distance): each constraint of each rule that links a pair."""
+    named = {i.name: i for i in items}
+    rows = []
+    for n, r in enumerate(rules):
+        for c in sorted(r.left):
+            rows.append((n, c))
+    used = list(dict.fromkeys(c.name for _, c in rows))
+    both = apply_rules(P.sides(profiles, links.select("u", "v"), used), rules, items)
+    each = [
+        F.struct(F.lit(n).alias("rule"), F.lit(c.name).alias("item"), F.lit(float(c.threshold)).alias("threshold"), F.col(f"a_{c.name}").cast("string").alias("left_value"),
+                 F.col(f"b_{c.name}").cast("string").alias("right_value"), named[c.name].distance(F.col(f"a_{c.name}"), F.col(f"b_{c.name}")).alias("distance"))
+        for n, c in rows
+    ]
+    out = both.select("u", "v", "rules", F.explode(F.array(*each)).alias("e")).where(F.array_contains("rules", F.col("e.rule")))
+    return out.select("u", "v", "e.*")

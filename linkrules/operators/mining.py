@@ -11,13 +11,13 @@ from __future__ import annotations
 from collections.abc import Iterable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkrules.functions.distances import Item
 from linkrules.operators import pairs as P
 from linkrules.plans.scratch import Scratch
-from linkrules.operators.rules import Rule, attr, link_rule
+from linkrules.operators.rules import Rule, all_hold, attr, link_rule, show
 
 CUBE_ROWS = 200_000
 
@@ -226,3 +226,64 @@ def sample_entities(profiles: DataFrame, n: int, seed: int = 1) -> DataFrame:
     """About n profiles, whole entities of least hash first; deterministic under any partitioning."""
     key = F.md5(F.concat_ws("-", F.lit(seed), F.coalesce("eid", -F.col("pid")).cast("string")))
     return profiles.withColumn("key__", key).orderBy("key__", "pid").limit(n).drop("key__")
+
+
+def mine_by_lattice(profiles: DataFrame, items: list[Item], k: int = 1) -> list[Mined]:
+    """The miner level by level over the pairs themselves: every level is one aggregate with two counts an itemset.
+
+    It serves as a check of the cube: the pairs, not the signatures, are counted anew for each level. Every item must
+    drive.
+    """
+    scratch = Scratch(profiles.sparkSession, "lattice")
+    signed = scratch.keep(P.signatures(profiles, items), "signed")
+    out: list[Mined] = []
+    for kind in sorted(r["type"] for r in signed.select("type").distinct().collect()):
+        mine_rows = signed.where(F.col("type") == kind)
+        level = [((i.name, t),) for i in sorted(items, key=lambda i: i.name) for t in range(len(i.thresholds))]
+        done: dict[tuple, int] = {}
+        single: list[tuple] = []
+        while level:
+            counts = mine_rows.agg(*(c for n, s in enumerate(level) for c in _two_counts(s, n))).first()
+            onward = []
+            for n, itemset in enumerate(level):
+                if any(looser(o, itemset) for o in done) or counts[f"p{n}"] < k:
+                    continue
+                if counts[f"n{n}"] == 0:
+                    absorb(done, itemset, counts[f"p{n}"])
+                else:
+                    onward.append(itemset)
+            single = single or [s[0] for s in onward]
+            level = [(*base, one) for base in onward for one in single if one[0] > base[-1][0]] if len(onward) > 1 else []
+            level = [s for s in level if not any(looser(o, s) for o in done)]
+        out += [Mined(kind, s, n) for s, n in sorted(done.items(), key=lambda x: (-x[1], x[0]))]
+    return out
+
+
+def _two_counts(itemset: tuple[tuple[str, int], ...], n: int) -> list:
+    cond = F.lit(True)
+    for name, t in itemset:
+        cond = cond & F.coalesce(F.col(f"t_{name}") <= t, F.lit(False))
+    return [F.count_if(cond & F.col("same")).alias(f"p{n}"), F.count_if(cond & ~F.col("same")).alias(f"n{n}")]
+
+
+def rule_precision(profiles: DataFrame, pairs: DataFrame, rules: list[Rule], items: list[Item]) -> DataFrame:
+    """(rule, found, tp, precision) of each rule on held-out pairs, in one aggregate."""
+    named = {i.name: i for i in items}
+    used = list(dict.fromkeys([*(i.name for i in items), "eid"]))
+    both = P.sides(profiles, pairs, used)
+    hit = [F.struct(F.lit(show(r.left)).alias("rule"), F.count_if(all_hold(r.left, named)).alias("found"), F.count_if(all_hold(r.left, named) & P.same_entity()).alias("tp")) for r in rules]
+    rows = both.agg(F.array(*hit).alias("rows")).select(F.explode("rows").alias("r")).select("r.*")
+    return rows.withColumn("precision", F.round(F.try_divide("tp", "found"), 6))
+
+
+def label_sheet(scored: DataFrame, bands: list[float], per_band: int, seed: int = 1) -> DataFrame:
+    """(u, v, band): pairs to be labelled by hand, `per_band` of each band of similarity, those of least hash.
+
+    scored has u, v, sim; a pair belongs to the highest band whose lower bound it reaches; pairs below all go.
+    """
+    band = F.lit(None).cast("int")
+    for n, low in enumerate(sorted(bands)):
+        band = F.when(F.col("sim") >= low, F.lit(n)).otherwise(band)
+    rows = scored.select("u", "v", band.alias("band")).where("band IS NOT NULL")
+    order = Window.partitionBy("band").orderBy(F.md5(F.concat_ws("-", F.lit(seed), "u", "v")), "u", "v")
+    return rows.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_band).drop("n")

@@ -1,8 +1,9 @@
 """Pairs of profiles within an item's greatest distance, found over distinct values.
 
-Distances are computed once per pair of distinct values and then carried to the profiles that hold them. Strings
-meet by shared q-grams among the rarest of each value, numbers by neighbouring buckets, everything else by equality,
-so no strategy compares all pairs.
+similar_values() computes the distances of pairs of distinct values; distance_table() keeps them for profile pairs that are
+given. Strings within one edit meet by what is left of them without one character, others by shared q-grams among the
+rarest of each value, numbers and dates by neighbouring buckets, everything else by equality, so no strategy compares all
+pairs. A wildcard value meets every value of its type.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from linkrules.functions.distances import EPS, Item, gram_diff, grams
+from linkrules.functions.distances import EPS, JOINED, Item, day_number, gram_diff, grams, wild
 
 
 def value_index(profiles: DataFrame, item: Item, by: tuple[str, ...] = ("type",)) -> DataFrame:
@@ -47,6 +48,19 @@ def near_strings(values: DataFrame, most: int) -> DataFrame:
     return met.unionByName(both.select("type", "v1", "v2")).distinct()
 
 
+def near_by_deletion(values: DataFrame) -> DataFrame:
+    """(type, v1, v2): pairs of distinct strings v1 < v2 that may be one edit apart.
+
+    Two such strings are equal after one character is taken from one or both, so they share a hash of a string with
+    at most one character less. Each value gives its length plus one hashes.
+    """
+    cut = lambda i: F.concat(F.substring("val", F.lit(1), i - 1), F.substring(F.col("val"), i + 1, F.length("val")))
+    left = F.transform(F.sequence(F.lit(1), F.greatest(F.length("val"), F.lit(1))), lambda i: F.xxhash64(cut(i)))
+    keyed = values.select("type", "val", F.explode(F.array_distinct(F.concat(F.array(F.xxhash64("val")), left))).alias("h"))
+    a, b = keyed.select("type", "h", F.col("val").alias("v1")), keyed.select("type", "h", F.col("val").alias("v2"))
+    return a.join(b, ["type", "h"]).where((F.col("v1") < F.col("v2")) & (F.levenshtein("v1", "v2", 1) >= 0)).select("type", "v1", "v2").distinct()
+
+
 def near_numbers(values: DataFrame, most: float) -> DataFrame:
     """(type, v1, v2): pairs of distinct numbers v1 < v2 at most `most` apart, by neighbouring buckets."""
     b = F.floor(F.col("val") / (most + EPS))
@@ -55,15 +69,32 @@ def near_numbers(values: DataFrame, most: float) -> DataFrame:
     return x.join(y, ["type", "b"]).where((F.col("v1") < F.col("v2")) & (F.col("v2") - F.col("v1") <= most + EPS)).select("type", "v1", "v2")
 
 
+def wild_pairs(values: DataFrame) -> DataFrame:
+    """(type, v1, v2): the wildcard with every other value of its type."""
+    other = values.where(~wild(F.col("val"))).select("type", F.col("val").alias("o"))
+    met = values.where(wild(F.col("val"))).join(other, "type")
+    return met.select("type", F.least("val", "o").alias("v1"), F.greatest("val", "o").alias("v2"))
+
+
 def similar_values(profiles: DataFrame, item: Item) -> DataFrame:
     """(type, v1, v2, d): value pairs v1 <= v2 within the item's greatest threshold, each value with itself too."""
+    if item.kind not in JOINED:
+        raise ValueError(f"no join finds the near values of a {item.kind} item: use it beside one that drives")
     values = value_index(profiles, item).select("type", "val")
-    same = values.select("type", F.col("val").alias("v1"), F.col("val").alias("v2"), F.lit(0.0).alias("d"))
-    if item.most == 0:
-        return same
-    near = near_strings(values, int(item.most)) if item.kind == "string" else near_numbers(values, item.most)
-    d = item.distance(F.col("v1"), F.col("v2"))
-    return same.unionByName(near.select("type", "v1", "v2", d.alias("d")).where(F.col("d").isNotNull()))
+    text = profiles.schema[item.name].dataType.simpleString() == "string"
+    near = values.select("type", F.col("val").alias("v1"), F.col("val").alias("v2"))
+    if item.most > 0 and item.kind == "string":
+        near = near.unionByName(near_by_deletion(values) if item.most < 2 else near_strings(values, int(item.most)))
+    elif item.most > 0:
+        days = values.select("type", "val", day_number(F.col("val")).alias("n")) if item.kind == "days" else None
+        met = near_numbers(values if days is None else days.select("type", F.col("n").alias("val")), item.most)
+        if days is not None:
+            met = met.join(days.select("type", F.col("n").alias("v1"), F.col("val").alias("x")), ["type", "v1"])
+            met = met.join(days.select("type", F.col("n").alias("v2"), F.col("val").alias("y")), ["type", "v2"]).select("type", F.col("x").alias("v1"), F.col("y").alias("v2"))
+        near = near.unionByName(met)
+    if text:
+        near = near.unionByName(wild_pairs(values)).distinct()
+    return near.select("type", "v1", "v2", item.distance(F.col("v1"), F.col("v2")).alias("d")).where(F.col("d").isNotNull())
 
 
 def expand(profiles: DataFrame, values: DataFrame, item: Item) -> DataFrame:
@@ -94,6 +125,33 @@ def distances(profiles: DataFrame, pairs: DataFrame, items: list[Item], keep: tu
     return both.withColumns(made)
 
 
+def distance_table(profiles: DataFrame, pairs: DataFrame, items: list[Item]) -> DataFrame:
+    """(item, v1, v2, d): the distance of every different pair of values v1 <= v2 (as text) that the pairs need, once.
+
+    The item's name is part of the key, so equal values of two items stay apart; d is null beyond the greatest threshold.
+    """
+    both = sides(profiles, pairs, [i.name for i in items])
+    out = []
+    for i in items:
+        a, b = F.col(f"a_{i.name}"), F.col(f"b_{i.name}")
+        held = both.where(a.isNotNull() & b.isNotNull()).select(F.least(a, b).alias("x"), F.greatest(a, b).alias("y")).distinct()
+        out.append(held.select(F.lit(i.name).alias("item"), F.col("x").cast("string").alias("v1"), F.col("y").cast("string").alias("v2"), i.distance(F.col("x"), F.col("y")).alias("d")))
+    return reduce(DataFrame.unionByName, out)
+
+
+def distances_from(profiles: DataFrame, pairs: DataFrame, items: list[Item], table: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """As distances(), with the distances taken from a table that distance_table() made, for runs that need them again."""
+    out = sides(profiles, pairs, list(dict.fromkeys([*(i.name for i in items), *keep])))
+    for i in items:
+        a, b = F.col(f"a_{i.name}"), F.col(f"b_{i.name}")
+        mine = table.where(F.col("item") == i.name).select(F.col("v1").alias("v1__"), F.col("v2").alias("v2__"), F.col("d").alias(f"d_{i.name}"))
+        keyed = out.withColumn("v1__", F.least(a, b).cast("string")).withColumn("v2__", F.greatest(a, b).cast("string"))
+        # least() skips nulls, so a missing side must not meet the other value with itself
+        keyed = keyed.withColumn("v1__", F.when(a.isNotNull() & b.isNotNull(), F.col("v1__")))
+        out = keyed.join(mine, ["v1__", "v2__"], "left").drop("v1__", "v2__")
+    return out
+
+
 def same_entity(keep: str = "eid") -> Column:
     return F.coalesce(F.col(f"a_{keep}") == F.col(f"b_{keep}"), F.lit(False))
 

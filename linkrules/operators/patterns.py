@@ -90,6 +90,36 @@ def satisfies(profiles: DataFrame, pairs: DataFrame, rule: Rule, items: list[Ite
     return violations(profiles, pairs, rule, items, columns).limit(1).isEmpty()
 
 
+def satisfies_all(profiles: DataFrame, pairs: DataFrame, rules: list[Rule], items: list[Item], columns: list[str]) -> DataFrame:
+    """(rule, matches, broken, holds): for each rule, how many matches meet its left side and break its right one."""
+    named = {i.name: i for i in items}
+    both = P.sides(profiles, pairs, columns)
+    counts = []
+    for n, r in enumerate(rules):
+        left, right = all_hold(r.left, named), all_hold(r.right, named)
+        counts.append(F.struct(F.lit(n).alias("rule"), F.count_if(left).alias("matches"), F.count_if(left & ~right).alias("broken")))
+    rows = both.agg(F.array(*counts).alias("rows")).select(F.explode("rows").alias("r")).select("r.*")
+    return rows.withColumn("holds", F.col("broken") == 0)
+
+
+def typed_subgraph(graph: ProfileGraph, label: str) -> ProfileGraph:
+    """The nodes of a label with their neighbours, the edges at them, and the attributes of all these nodes."""
+    own = graph.nodes.where(F.col("type") == label).select("pid")
+    edges = graph.edges.join(own.select(F.col("pid").alias("src")), "src", "left_semi").unionAll(graph.edges.join(own.select(F.col("pid").alias("dst")), "dst", "left_semi")).distinct()
+    near = edges.select(F.col("src").alias("pid")).unionAll(edges.select("dst")).unionAll(own).distinct()
+    return ProfileGraph(graph.nodes.join(near, "pid", "left_semi"), graph.attrs.join(near, "pid", "left_semi"), edges.select("src", "dst", "rela"))
+
+
+def relation_items(graph: ProfileGraph, label: str, relations: list[str]) -> DataFrame:
+    """pid and a column for each relation: the node that a profile's only edge of it ends at, null without one.
+
+    Of several edges of one relation the least end counts.
+    """
+    own = graph.nodes.where(F.col("type") == label).select("pid")
+    ends = graph.edges.where(F.col("rela").isin(relations)).groupBy(F.col("src").alias("pid")).pivot("rela", relations).agg(F.min("dst"))
+    return own.join(ends, "pid", "left")
+
+
 def infer(profiles: DataFrame, pairs: DataFrame, rule: Rule, items: list[Item], columns: list[str]) -> DataFrame:
     """(u, v): pairs for which the rule's left side implies its right side."""
     return P.sides(profiles, pairs, columns).where(all_hold(rule.left, {i.name: i for i in items})).select("u", "v")

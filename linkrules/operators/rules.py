@@ -11,7 +11,7 @@ from collections.abc import Iterable
 from dataclasses import asdict, dataclass
 from functools import reduce
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkrules.functions.distances import EPS, Item
@@ -44,6 +44,14 @@ def attr_const(name: str, value, threshold: float = 0, left: str = "x") -> Const
     return Constraint("attr_const", name, left=left, right="", value=str(value), threshold=threshold)
 
 
+def entity_const(value: int, left: str = "x") -> Constraint:
+    return Constraint("eid_const", left=left, right="", value=str(value))
+
+
+def relation_const(name: str, value, left: str = "x") -> Constraint:
+    return Constraint("rel_const", name, left=left, right="", value=str(value))
+
+
 def same_entity() -> Constraint:
     return Constraint("eid_eid")
 
@@ -158,7 +166,7 @@ def holds(c: Constraint, items: dict[str, Item], a: str = "a_", b: str = "b_") -
         return F.coalesce(d <= c.threshold + EPS, F.lit(False))
     if c.kind == "eid_eid":
         return F.coalesce(F.col(f"{a}eid") == F.col(f"{b}eid"), F.lit(False))
-    if c.kind == "eid_const":
+    if c.kind == "eid_const" and c.value is not None:
         return F.coalesce(F.col(f"{side[c.left]}eid") == int(c.value), F.lit(False))
     if c.kind == "rel_rel":
         return F.coalesce(F.col(f"{a}{c.name}") == F.col(f"{b}{c.name}"), F.lit(False))
@@ -204,3 +212,48 @@ def to_json(rules: list[Rule]) -> str:
 def from_json(text: str) -> list[Rule]:
     side = lambda cs: frozenset(Constraint(**c) for c in cs)
     return [Rule(side(r["left"]), side(r["right"]), r["scope"]) for r in json.loads(text)]
+
+
+RULES = "rule int, side string, kind string, name string, other string, variable string, other_variable string, value string, threshold double"
+
+
+def to_table(spark: SparkSession, rules: list[Rule]) -> DataFrame:
+    """A row for each constraint of each rule."""
+    rows = [
+        (n, side, c.kind, c.name, c.other, c.left, c.right, c.value, float(c.threshold))
+        for n, r in enumerate(rules)
+        for side, held in (("left", r.left), ("right", r.right))
+        for c in sorted(held)
+    ]
+    return spark.createDataFrame(rows, RULES)
+
+
+def from_table(table: DataFrame) -> list[Rule]:
+    """The rules of a table that to_table() made; a rule without rows is not among them."""
+    sides: dict[int, dict[str, list[Constraint]]] = {}
+    for r in table.collect():  # rules are written by people or mined into a bounded set
+        held = sides.setdefault(r["rule"], {"left": [], "right": []})
+        held[r["side"]].append(Constraint(r["kind"], r["name"], r["other"], r["variable"], r["other_variable"], r["value"], r["threshold"]))
+    return [Rule(frozenset(s["left"]), frozenset(s["right"])) for _, s in sorted(sides.items())]
+
+
+def redundant(table: DataFrame) -> DataFrame:
+    """(rule): link rules of a table that another one implies, found by one join of constraints.
+
+    A rule is implied if each left constraint of another is among its own with the same or a lesser threshold; of rules
+    that imply each other the first stays.
+    """
+    key = ["kind", "name", "other", "variable", "other_variable", "value"]
+    left = table.where("side = 'left'").groupBy("rule", *key).agg(F.min("threshold").alias("threshold"))
+    size = left.groupBy("rule").agg(F.count("*").alias("size"))
+    a = left.select(F.col("rule").alias("loose"), *key, F.col("threshold").alias("wide"))
+    same = [F.col(f"a.{k}").eqNullSafe(F.col(f"b.{k}")) for k in key]
+    met = a.alias("a").join(left.alias("b"), same).where((F.col("loose") != F.col("rule")) & (F.col("threshold") <= F.col("wide") + EPS))
+    covered = met.groupBy("loose", "rule").agg(F.count("*").alias("n")).join(size.withColumnRenamed("rule", "loose"), "loose").where("n = size").select("loose", "rule")
+    back = covered.select(F.col("rule").alias("loose"), F.col("loose").alias("rule"), F.lit(True).alias("both"))
+    return covered.join(back, ["loose", "rule"], "left").where("both IS NULL OR loose < rule").select("rule").distinct()
+
+
+def from_cmd(left: dict[str, float], when: dict[str, object]) -> Rule:
+    """A link rule that holds for profiles with given values only."""
+    return link_rule(*(attr(k, t) for k, t in left.items()), *(attr_const(k, v, left=x) for k, v in when.items() for x in ("x", "y")))

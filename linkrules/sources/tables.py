@@ -145,7 +145,7 @@ def customer_graph(spark: SparkSession, sf_dir: str) -> ProfileGraph:
         .unionAll(r.select(region("r_regionkey"), F.lit("region")))
     )
     attrs = (
-        c.select(F.col("c_custkey").alias("pid"), F.stack(F.lit(3), F.lit("name"), F.col("c_name"), F.lit("segment"), F.col("c_mktsegment"), F.lit("balance"), F.format_number("c_acctbal", 2)).alias("rho", "val"))
+        c.select(F.col("c_custkey").alias("pid"), F.stack(F.lit(3), F.lit("name"), F.col("c_name"), F.lit("segment"), F.col("c_mktsegment"), F.lit("balance"), F.col("c_acctbal").cast("decimal(14,2)").cast("string")).alias("rho", "val"))
         .unionAll(n.select(nation("n_nationkey"), F.lit("name"), "n_name"))
         .unionAll(r.select(region("r_regionkey"), F.lit("name"), "r_name"))
     )
@@ -158,3 +158,52 @@ def customer_graph(spark: SparkSession, sf_dir: str) -> ProfileGraph:
 def event_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     """user_id and the typed field of the JSON properties of each event."""
     return table(spark, sf_dir, "events").select("event_id", "user_id", F.from_json("props", "k long")["k"].alias("k"))
+
+
+def from_map(rows: DataFrame, pid: str, attributes: str) -> DataFrame:
+    """(pid, rho, val): the attributes of profiles that come as a map; null values are missing attributes."""
+    return rows.select(F.col(pid).cast("long").alias("pid"), F.explode(attributes).alias("rho", "val")).where("val IS NOT NULL")
+
+
+def order_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders and a noisy copy of every third: pid, eid, type, customer, price, day, priority."""
+    o = table(spark, sf_dir, "orders")
+    k = F.col("o_orderkey")
+    day = F.col("o_orderdate").cast("date")
+    own = o.select(k.alias("pid"), k.alias("eid"), F.lit("order").alias("type"), F.col("o_custkey").alias("customer"), F.col("o_totalprice").alias("price"), day.alias("day"), F.col("o_orderpriority").alias("priority"))
+    noisy = o.where(k % 3 == 0).select(
+        (k + 1_000_000_000).alias("pid"), k.alias("eid"), F.lit("order").alias("type"),
+        F.when(k % 7 != 0, F.col("o_custkey")).alias("customer"), F.round(F.col("o_totalprice") + 0.25 * (k % 4), 2).alias("price"),
+        F.date_add(day, (k % 2).cast("int")).alias("day"), F.when(k % 5 != 0, F.regexp_replace("o_orderpriority", "^[0-9]-", "")).alias("priority"),
+    )
+    return own.unionByName(noisy)
+
+
+ORDERS_SQL = """
+p AS (
+  SELECT o_orderkey AS pid, o_orderkey AS eid, o_custkey AS customer, o_totalprice AS price, o_orderdate::DATE AS day, o_orderpriority AS priority FROM orders
+  UNION ALL
+  SELECT o_orderkey + 1000000000, o_orderkey, CASE WHEN o_orderkey % 7 <> 0 THEN o_custkey END, round(o_totalprice + 0.25 * (o_orderkey % 4), 2),
+    o_orderdate::DATE + CAST(o_orderkey % 2 AS INTEGER), CASE WHEN o_orderkey % 5 <> 0 THEN regexp_replace(o_orderpriority, '^[0-9]-', '') END
+  FROM orders WHERE o_orderkey % 3 = 0)
+"""
+
+
+def document_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents as profiles: pid, eid (the least document with the same text), type, lang, source, size, first_line, quality.
+
+    quality comes from the labels, which cover a part of the documents.
+    """
+    d = table(spark, sf_dir, "documents")
+    same = d.groupBy("text").agg(F.min("doc_id").alias("eid"))
+    labels = table(spark, sf_dir, "labels").select("doc_id", "quality")
+    rows = d.join(same, "text").join(labels, "doc_id", "left")
+    line = folded(F.substring(F.regexp_extract("text", r"^([^\n]*)", 1), 1, 60))
+    return rows.select(F.col("doc_id").alias("pid"), "eid", F.lit("document").alias("type"), "lang", "source", F.col("n_chars").alias("size"), line.alias("first_line"), "quality")
+
+
+DOCUMENTS_SQL = r"""
+p AS (
+  SELECT d.doc_id AS pid, s.eid, d.lang, d.source, d.n_chars AS size, regexp_replace(substr(regexp_extract(d.text, '^([^\n]*)', 1), 1, 60), '[^ -~]', '?', 'g') AS first_line, l.quality
+  FROM documents d JOIN (SELECT text, min(doc_id) AS eid FROM documents GROUP BY text) s ON s.text = d.text LEFT JOIN labels l ON l.doc_id = d.doc_id)
+"""
