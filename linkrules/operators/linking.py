@@ -13,6 +13,7 @@ from linkrules.operators.rules import Rule, all_hold
 from linkrules.plans.scratch import Scratch
 
 TINY = 1e-12
+SIZE_BITS = 26
 
 
 def grams_of(item: Item, gamma: float | None) -> float:
@@ -96,11 +97,14 @@ def near_edges(profiles: DataFrame, items: list[Item], gamma: float | None = Non
             same = held.select("type", F.col("pid").alias("u"), "val").join(held.select("type", F.col("pid").alias("v"), "val"), ["type", "val"]).where("u < v")
             found.append(same.select("u", "v"))
             continue
-        lists = near.join(one, ["type", "anchor"]).groupBy("type", "val").agg(F.collect_list(F.struct(F.xxhash64("anchor").alias("a"), "size")).alias("as"))
+        # an anchor's hash and its block's size in one number: sets of numbers are intersected by hashing, structs are not
+        packed = F.xxhash64("anchor").bitwiseAND(F.lit(~((1 << SIZE_BITS) - 1))).bitwiseOR(F.least("size", F.lit((1 << SIZE_BITS) - 1)))
+        lists = near.join(one, ["type", "anchor"]).groupBy("type", "val").agg(F.collect_list(packed).alias("as"))
         x, y = lists.select("type", F.col("val").alias("anchor"), F.col("as").alias("p")), lists.select("type", "val", F.col("as").alias("q"))
         met = near.where(F.col("anchor") <= F.col("val")).join(x, ["type", "anchor"]).join(y, ["type", "val"])
-        common = F.array_intersect("p", "q")
-        weights = met.select("type", "anchor", "val", F.aggregate(common, F.lit(0.0), lambda s, c: s + 1 / c["size"]).alias("arcs"), F.size(common).cast("long").alias("cbs"))
+        met = met.select("type", "anchor", "val", F.array_intersect("p", "q").alias("c"))
+        size = lambda c: c.bitwiseAND(F.lit((1 << SIZE_BITS) - 1))
+        weights = met.select("type", "anchor", "val", F.aggregate("c", F.lit(0.0), lambda s, c: s + 1 / size(c)).alias("arcs"), F.size("c").cast("long").alias("cbs"))
         weights = scratch.keep(weights, "weights")
         a, b = held.select("type", F.col("pid").alias("x"), F.col("val").alias("anchor")), held.select("type", F.col("pid").alias("y"), "val")
         wide = weights.join(a, ["type", "anchor"]).join(b, ["type", "val"]).where((F.col("x") < F.col("y")) | ((F.col("x") != F.col("y")) & (F.col("anchor") != F.col("val"))))

@@ -105,7 +105,7 @@ def satisfies_all(profiles: DataFrame, pairs: DataFrame, rules: list[Rule], item
 def typed_subgraph(graph: ProfileGraph, label: str) -> ProfileGraph:
     """The nodes of a label with their neighbours, the edges at them, and the attributes of all these nodes."""
     own = graph.nodes.where(F.col("type") == label).select("pid")
-    edges = graph.edges.join(own.select(F.col("pid").alias("src")), "src", "left_semi").unionAll(graph.edges.join(own.select(F.col("pid").alias("dst")), "dst", "left_semi")).distinct()
+    edges = graph.edges.join(own.select(F.col("pid").alias("src")), "src", "left_semi").unionByName(graph.edges.join(own.select(F.col("pid").alias("dst")), "dst", "left_semi")).distinct()
     near = edges.select(F.col("src").alias("pid")).unionAll(edges.select("dst")).unionAll(own).distinct()
     return ProfileGraph(graph.nodes.join(near, "pid", "left_semi"), graph.attrs.join(near, "pid", "left_semi"), edges.select("src", "dst", "rela"))
 

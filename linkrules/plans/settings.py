@@ -32,3 +32,5 @@ CUSTOMER_RULES = [
 CUSTOMER_BLOCKS = [Item("name", "string", (0, 1)), Item("balance", "number", (0, 0.5, 1))]
 PART_ITEMS = [Item("name", "string", (0, 1)), Item("brand", "string", (0, 2)), Item("kind", "exact"), Item("size", "number", (0, 1)), Item("price", "number", (0, 0.1))]
 SUPPLIER_ITEMS = [Item("balance", "number", (0, 0.5, 1)), Item("name", "string", (0, 1)), Item("nation", "exact", (0,), drives=False)]
+ORDER_ITEMS = [Item("price", "number", (0, 0.5, 1)), Item("day", "days", (0, 1)), Item("customer", "exact", (0,)), Item("priority", "exact", (0,), drives=False)]
+DOCUMENT_ITEMS = [Item("first_line", "string", (0, 2)), Item("size", "number", (0, 10)), Item("lang", "exact", (0,), drives=False), Item("source", "exact", (0,), drives=False)]

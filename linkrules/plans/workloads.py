@@ -2,17 +2,21 @@
 
 from __future__ import annotations
 
+import time
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from linkrules.functions.distances import Item
 from linkrules.operators import baselines as B
 from linkrules.operators import linking as L
 from linkrules.operators import mining as M
 from linkrules.operators import pairs as P
+from linkrules.operators import patterns as G
+from linkrules.operators.rules import attr, link_rule
 from linkrules.plans.scratch import Scratch
-from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES, PAGE_ITEMS, PAGE_RULES
+from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES, DOCUMENT_ITEMS, PAGE_ITEMS, PAGE_RULES, SELECTIVE_PAGE_ITEMS, SUPPLIER_ITEMS
 from linkrules.sources import tables as T
 
 
@@ -37,42 +41,181 @@ def theta_against_rules(spark: SparkSession, d: str, train: int = 100, most: int
     return _all([*out, _scored(L.apply_rules(L.similar(scored, 1.0), rules, PAGE_ITEMS), rows, f"rules={len(rules)}")])
 
 
-def number_of_rules(spark: SparkSession, d: str, most: int = 5) -> DataFrame:
-    """Quality as more of the mined rules are used, on the customers."""
-    scratch = Scratch(spark, "w5")
-    rows = scratch.keep(T.customer_profiles(spark, d), "profiles")
-    pairs = L.edges(L.blocks(rows, CUSTOMER_BLOCKS)).select("u", "v")
-    scored = scratch.keep(L.aggregated(rows, pairs, CUSTOMER_ITEMS, scratch=scratch), "scored")
-    return _all([_scored(L.apply_rules(scored, CUSTOMER_RULES[:n], CUSTOMER_ITEMS), rows, f"rules={n}") for n in range(1, most + 1)])
+def number_of_rules(spark: SparkSession, d: str, most: int = 8) -> DataFrame:
+    """Quality as more rules are used, on customers and pages; the rules are mined from the same profiles."""
+    out = []
+    for name, rows, items, blocks in (("customer", T.customer_profiles(spark, d), CUSTOMER_ITEMS, CUSTOMER_BLOCKS), ("page", T.page_profiles(spark, d), PAGE_ITEMS, SELECTIVE_PAGE_ITEMS[:2])):
+        scratch = Scratch(spark, "w5")
+        rows, named = scratch.keep(rows, "profiles"), {i.name: i for i in items}
+        rules = [m.rule(named) for m in M.select_rules(M.mine(rows, items, k=5), rules=most)]
+        pairs = scratch.keep(P.candidates(rows, blocks).select("u", "v"), "pairs")
+        scored = scratch.keep(P.sides(rows, pairs, [i.name for i in items]), "sides")
+        out += [_scored(L.apply_rules(scored, rules[:n], items), rows, f"{name} rules={n}") for n in range(1, len(rules) + 1)]
+    return _all(out)
+
+
+NUMBER_SQL = f"""WITH c AS (WITH {T.CUSTOMERS_SQL} SELECT a.eid = b.eid AS same, levenshtein(a.name, b.name) AS dn, abs(a.balance - b.balance) AS db, coalesce(a.nation = b.nation, false) AS c, coalesce(a.segment = b.segment, false) AS g FROM p a JOIN p b ON a.pid < b.pid),
+  q AS (WITH {T.PAGES_SQL} SELECT coalesce(a.eid = b.eid, false) AS same, levenshtein(a.title, b.title) AS dt, abs(a.length - b.length) AS dl, a.paragraphs = b.paragraphs AS g FROM p a JOIN p b ON a.pid < b.pid),
+  r(n, k) AS (SELECT n, CASE n WHEN 1 THEN 'a' WHEN 2 THEN 'b' WHEN 3 THEN 'c' WHEN 4 THEN 'd' ELSE 'e' END FROM range(1, 6) t(n)),
+  h AS (SELECT same, CASE WHEN db <= 1 + 1e-9 AND dn <= 1 AND c AND g THEN 1 WHEN db <= 0.5 + 1e-9 AND dn <= 1 AND c THEN 2 WHEN dn <= 0 THEN 3 WHEN db <= 1e-9 AND c THEN 4 WHEN db <= 1e-9 AND dn <= 1 THEN 5 END AS first FROM c),
+  i AS (SELECT same, CASE WHEN dl <= 0 AND dt <= 5 THEN 1 WHEN dl <= 50 AND g AND dt <= 5 THEN 2 END AS first FROM q),
+  t AS (SELECT 'customer rules=' || n AS config, (SELECT count(*) FROM h WHERE first <= n AND same) AS tp, (SELECT count(*) FROM h WHERE first <= n) AS found, (SELECT count(*) FROM h WHERE same) AS truth FROM r
+    UNION ALL SELECT 'page rules=' || n, (SELECT count(*) FROM i WHERE first <= n AND same), (SELECT count(*) FROM i WHERE first <= n), (SELECT count(*) FROM i WHERE same) FROM r WHERE n <= 2)
+  SELECT config, tp, found, truth, round(tp / nullif(found, 0), 6) AS precision, round(tp / nullif(truth, 0), 6) AS recall, round(2.0 * tp / nullif(found + truth, 0), 6) AS f1 FROM t"""
 
 
 def folds(spark: SparkSession, d: str, n: int = 5, constraints: int = 15) -> DataFrame:
-    """Cross validation by entity on the customers: the rule linker, the tuned disjunction and the formula stand-in."""
-    scratch = Scratch(spark, "w7")
-    rows = scratch.keep(T.customer_profiles(spark, d).withColumn("fold", F.pmod(F.crc32(F.col("eid").cast("string")), F.lit(n))), "profiles")
-    signed = scratch.keep(P.sides(rows, P.signatures(rows, CUSTOMER_ITEMS), ["fold"]).where("a_fold = b_fold"), "signed")
-    names = [i.name for i in CUSTOMER_ITEMS]
-    named = {i.name: i for i in CUSTOMER_ITEMS}
-    truth = {r["fold"]: r["n"] for r in P.sides(rows, P.entity_pairs(rows).select("u", "v"), ["fold"]).groupBy(F.col("a_fold").alias("fold")).agg(F.count("*").alias("n")).collect()}
-    cubes = signed.groupBy("a_fold", *(f"t_{x}" for x in names)).agg(F.count_if("same").alias("pos"), F.count_if(~F.col("same")).alias("neg")).collect()
+    """Cross validation by entity on customers and pages: dataset, method, fold (null: the mean of all), tp, found, truth, f1.
+
+    Rules are mined on the other folds with the pairs that share only values of few-valued items counted in, and the
+    fold's links are decided by the whole linker: near edges, weights, similarity and rules. The tuned disjunction and the
+    formula stand-ins (two settings of how many constraints they may use, and the majority of formulas grown on each of
+    the training folds) decide over the pairs within the greatest thresholds.
+    """
+    out = []
+    tables = (("customer", T.customer_profiles(spark, d), CUSTOMER_ITEMS, CUSTOMER_BLOCKS, ["name", "balance"]), ("page", T.page_profiles(spark, d), PAGE_ITEMS, SELECTIVE_PAGE_ITEMS[:2], ["title", "length"]))
+    for table, rows, items, blocks, dnf in tables:
+        scratch = Scratch(spark, "w7")
+        fold_of = F.pmod(F.crc32(F.coalesce("eid", -F.col("pid")).cast("string")), F.lit(n))
+        rows = scratch.keep(rows.withColumn("fold", fold_of), "profiles")
+        signed = scratch.keep(P.sides(rows, P.signatures(rows, items), ["fold"]).where("a_fold = b_fold"), "signed")
+        names, named = [i.name for i in items], {i.name: i for i in items}
+        idle = [i.name for i in items if not i.drives]
+        truth = {r["fold"]: r["n"] for r in P.sides(rows, P.entity_pairs(rows).select("u", "v"), ["fold"]).groupBy(F.col("a_fold").alias("fold")).agg(F.count("*").alias("n")).collect()}
+        cubes = signed.groupBy("a_fold", *(f"t_{x}" for x in names)).agg(F.count_if("same").alias("pos"), F.count_if(~F.col("same")).alias("neg")).collect()
+        hidden = {f: M.unseen(rows.where(F.col("fold") == f), signed.where(F.col("a_fold") == f).drop("a_fold", "b_fold"), items, idle) for f in range(n)}
+        by = {f: [(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cubes if r["a_fold"] == f] + [x for held in hidden[f].values() for x in held] for f in range(n)}
+        made: list[tuple] = []
+        for fold in range(n):
+            train, test, k = [x for f in range(n) if f != fold for x in by[f]], by[fold], truth.get(fold, 0)
+            done, _ = M.search(M.Counts(train, names), items, 2)
+            rules = [m.rule(named) for m in M.select_rules([M.Mined(table, s, c) for s, c in done.items()], constraints=constraints)]
+            own = rows.where(F.col("fold") == fold)
+            m = L.measures(L.link(own, rules, items, theta=0.5, scheme=None, block_items=blocks, near_only=True), own).first()
+            made.append(("rule_linker", fold, m["tp"], m["found"], k))
+            small, large = B.greedy_formula(train, names, items, 5), B.greedy_formula(train, names, items, constraints)
+            each = [B.greedy_formula(by[f], names, items, constraints) for f in range(n) if f != fold]
+            point, _ = B.tune_dnf(signed.where(F.col("a_fold") != fold), items, [dnf], sum(v for f, v in truth.items() if f != fold))
+            index = {x.split("<=")[0]: named[x.split("<=")[0]].thresholds.index(float(x.split("<=")[1])) for x in point.split(",")}
+            tests = {
+                "formula_stand_in_s1": B.consensus([small], names),
+                "formula_stand_in_s2": B.consensus([large], names),
+                "formula_stand_in_consensus": B.consensus(each, names),
+                "tuned_dnf": lambda sig, ix=index: all(sig[names.index(x)] is not None and sig[names.index(x)] <= t for x, t in ix.items()),
+            }
+            for name, hit in tests.items():
+                tp, fp = sum(p for s, p, _ in test if hit(s)), sum(q for s, _, q in test if hit(s))
+                made.append((name, fold, tp, tp + fp, k))
+        scored = [(table, a, f, tp, found, k, round(2 * tp / (found + k), 6) if found + k else 0.0) for a, f, tp, found, k in made]
+        means = {a: [r for r in scored if r[1] == a] for a in dict.fromkeys(r[1] for r in scored)}
+        out += scored + [(table, a, None, sum(r[3] for r in h), sum(r[4] for r in h), sum(r[5] for r in h), round(sum(r[6] for r in h) / len(h), 6)) for a, h in means.items()]
+    return spark.createDataFrame(out, "dataset string, method string, fold int, tp long, found long, truth long, f1 double")
+
+
+def _customers(spark: SparkSession, d: str, n: int) -> DataFrame:
+    """The first customers with all their copies, n entities."""
+    return T.customer_profiles(spark, d).where(F.col("eid") < n)
+
+
+def mining_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """Mining for samples of growing size: profiles, pairs that meet, signatures, rules, seconds."""
+    out = []
+    for n in (500, 1000, 2000, 4000):
+        rows = Scratch(spark, "w1").keep(M.sample_entities(T.customer_profiles(spark, d), n), "sample")
+        out.append((n, *_mined(spark, rows, CUSTOMER_ITEMS)))
+    return spark.createDataFrame(out, MINED)
+
+
+MINED = "size int, profiles long, pairs long, signatures long, tested long, rules long, seconds double"
+
+
+def _mined(spark: SparkSession, rows: DataFrame, items: list) -> tuple:
+    began = time.time()
+    signed = Scratch(spark, "mined").keep(P.signatures(rows, items), "signed")
+    cube = M.cube(signed, items).collect()  # at most 2 (1 + s) ** n rows of a small n
+    names = [i.name for i in items]
+    done, tested = M.search(M.Counts([(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cube], names), items, 1)
+    took = time.time() - began
+    return rows.count(), sum(r["pos"] + r["neg"] for r in cube), len(cube), tested, len(done), round(took, 3)
+
+
+def mining_attributes(spark: SparkSession, d: str) -> DataFrame:
+    """Mining 100 profiles with 2 to 5 items of 1 to 3 thresholds: itemsets tested against the space of (1 + s) ** n."""
+    rows = Scratch(spark, "w2").keep(M.sample_entities(T.page_profiles(spark, d), 100), "sample")
+    wide = {"title": ("string", (5, 2, 0)), "length": ("number", (50, 10, 0)), "paragraphs": ("number", (1, 0.5, 0)), "lang": ("exact", (0,)), "domain": ("exact", (0,))}
     out = []
-    for fold in range(n):
-        train = [(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cubes if r["a_fold"] != fold]
-        test = [(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cubes if r["a_fold"] == fold]
-        done, _ = M.search(M.Counts(train, names), CUSTOMER_ITEMS, 1)
-        chosen = M.select_rules([M.Mined("customer", s, k) for s, k in done.items()], constraints=constraints)
-        tests = {"rules": lambda sig, c=chosen: any(all(sig[names.index(x)] is not None and sig[names.index(x)] <= t for x, t in m.itemset) for m in c)}
-        formula = B.greedy_formula(train, names, CUSTOMER_ITEMS, constraints)
-        tests["formula_stand_in"] = lambda sig, g=formula: any(all((sig[names.index(x)] is not None and sig[names.index(x)] <= t) == w for x, t, w in c) for c in g)
-        point, _ = B.tune_dnf(signed.where(F.col("a_fold") != fold), CUSTOMER_ITEMS, [["name", "balance"]], sum(v for k, v in truth.items() if k != fold))
-        at = dict(x.split("<=") for x in point.split(","))
-        index = {x: named[x].thresholds.index(float(v)) for x, v in at.items()}
-        tests["tuned_dnf"] = lambda sig, ix=index: all(sig[names.index(x)] is not None and sig[names.index(x)] <= t for x, t in ix.items())
-        for name, hit in tests.items():
-            tp, fp = sum(p for s, p, _ in test if hit(s)), sum(q for s, _, q in test if hit(s))
-            k = truth.get(fold, 0)
-            out.append((name, fold, tp, tp + fp, k, round(2 * tp / (tp + fp + k), 6) if tp + fp + k else 0.0))
-    return spark.createDataFrame(out, "method string, fold int, tp long, found long, truth long, f1 double")
+    for s in (1, 2, 3):
+        for n in (2, 3, 4, 5):
+            items = [Item(k, kind, tuple(sorted(t[:s]))) for k, (kind, t) in list(wide.items())[:n]]
+            held = [Item(i.name, i.kind, i.thresholds, i.kind != "exact") for i in items]
+            row = _mined(spark, rows, held)
+            out.append((n, s, M.search_space(n, s), row[3], row[4], row[5]))
+    return spark.createDataFrame(out, "items int, thresholds int, space long, tested long, rules long, seconds double")
+
+
+def rule_tables(spark: SparkSession, d: str) -> DataFrame:
+    """The rules mined from each kind of profile: dataset, rule, support. Customers come with the relation lives_in."""
+    graph = T.customer_graph(spark, d)
+    named_relation = G.relation_items(graph, "customer", ["lives_in"])
+    people = T.customer_profiles(spark, d)
+    people = people.join(named_relation.withColumnRenamed("pid", "eid"), "eid").drop("nation").withColumn("lives_in", F.when(F.col("pid") % 7 != 0, F.col("lives_in")))
+    relation = [Item("name", "string", (0, 1)), Item("balance", "number", (0, 0.5, 1)), Item("lives_in", "exact", (0,), drives=False)]
+    tables = (("page", T.page_profiles(spark, d), PAGE_ITEMS), ("customer", people, relation), ("supplier", T.supplier_profiles(spark, d), SUPPLIER_ITEMS))
+    out = []
+    for name, rows, items in tables:
+        out += [(name, m.text({i.name: i for i in items}), m.support) for m in M.mine(rows, items, k=5)]
+    return spark.createDataFrame(out, "dataset string, rule string, support long")
+
+
+def linking_times(spark: SparkSession, d: str) -> DataFrame:
+    """The linker on growing numbers of customers with 0, 2, 4 and 8 rules: profiles, rules, links, seconds."""
+    extra = [link_rule(attr("balance", 0.5), attr("name", 1), attr("segment", 0)), link_rule(attr("balance", 1), attr("name", 0)), link_rule(attr("balance", 0), attr("segment", 0), attr("nation", 0))]
+    rules = [*CUSTOMER_RULES, *extra]
+    out = []
+    total = T.customer_profiles(spark, d).agg(F.max("eid")).first()[0] or 0
+    for part in (0.25, 0.5, 1.0):
+        rows = Scratch(spark, "w6").keep(_customers(spark, d, int(total * part) + 1), "profiles")
+        for n in (0, 2, 4, 8):
+            began = time.time()
+            links = L.link(rows, rules[:n], CUSTOMER_ITEMS, theta=0.5, block_items=CUSTOMER_BLOCKS, near_only=True).count()
+            out.append((rows.count(), n, links, round(time.time() - began, 2)))
+    return spark.createDataFrame(out, "profiles long, rules int, links long, seconds double")
+
+
+def structured_against_markup(spark: SparkSession, d: str) -> DataFrame:
+    """Rules mined from samples and applied to all, for profiles from markup (pages), relational tables and text."""
+    out = []
+    tables = (("page", T.page_profiles(spark, d), PAGE_ITEMS, SELECTIVE_PAGE_ITEMS[:2]), ("supplier", T.supplier_profiles(spark, d), SUPPLIER_ITEMS, SUPPLIER_ITEMS[:2]), ("document", T.document_profiles(spark, d), DOCUMENT_ITEMS, DOCUMENT_ITEMS[:1]))
+    for name, rows, items, blocks in tables:
+        scratch = Scratch(spark, "w10")
+        rows = scratch.keep(rows, "profiles")
+        mined = M.select_rules(M.mine(M.sample_entities(rows, 100), items, k=2), rules=3)
+        links = L.link(rows, [m.rule({i.name: i for i in items}) for m in mined], items, theta=0.5, scheme=None, block_items=blocks, near_only=True) if mined else rows.select(F.col("pid").alias("u"), F.col("pid").alias("v")).limit(0)
+        out.append(_scored(links, rows, name))
+    return _all(out)
+
+
+def summaries(spark: SparkSession, d: str) -> DataFrame:
+    """Size, attributes, true pairs and missing values of every kind of profile."""
+    tables = (
+        ("customer", T.customer_profiles(spark, d), ["name", "balance", "nation", "segment"]), ("supplier", T.supplier_profiles(spark, d), ["name", "balance", "nation"]),
+        ("part", T.part_profiles(spark, d), ["name", "brand", "kind", "size", "price"]), ("order", T.order_profiles(spark, d), ["customer", "price", "day", "priority"]),
+        ("document", T.document_profiles(spark, d), ["lang", "source", "size", "quality"]), ("page", T.page_profiles(spark, d), ["title", "length", "paragraphs", "lang", "domain"]),
+    )
+    return _all([L.dataset_summary(rows, cols).select(F.lit(name).alias("dataset"), "*") for name, rows, cols in tables])
+
+
+def _summary_sql() -> str:
+    def one(name: str, ctes: str, cols: list[str]) -> str:
+        nulls = " + ".join(f"avg(({c} IS NULL)::INT)" for c in cols)
+        return f"""SELECT * FROM (WITH {ctes} SELECT '{name}' AS dataset, count(*) AS profiles, {len(cols)} AS attributes,
+          (SELECT count(*) FROM p a JOIN p b ON a.eid = b.eid AND a.pid < b.pid) AS true_pairs, round(100 * ({nulls}) / {len(cols)}, 3) AS null_percent FROM p)"""
+
+    return " UNION ALL ".join((
+        one("customer", T.CUSTOMERS_SQL, ["name", "balance", "nation", "segment"]), one("supplier", T.SUPPLIERS_SQL, ["name", "balance", "nation"]),
+        one("part", T.PARTS_SQL, ["name", "brand", "kind", "size", "price"]), one("order", T.ORDERS_SQL, ["customer", "price", "day", "priority"]),
+        one("document", T.DOCUMENTS_SQL, ["lang", "source", "size", "quality"]), one("page", T.PAGES_SQL, ["title", "length", "paragraphs", "lang", "domain"]),
+    ))
 
 
 def anomaly(spark: SparkSession, d: str) -> DataFrame:
@@ -96,7 +239,7 @@ def nulls(spark: SparkSession, d: str) -> DataFrame:
     out = []
     for r in (0, 2, 5, 10):
         rows = T.customer_profiles(spark, d, extra_null=r)
-        links = L.link(rows, CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS)
+        links = L.link(rows, CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, near_only=True)
         out.append(_scored(links, rows, f"null={5 * r}%"))
     return _all(out)
 
@@ -104,7 +247,18 @@ def nulls(spark: SparkSession, d: str) -> DataFrame:
 def two_sources(spark: SparkSession, d: str) -> DataFrame:
     """Links between the customers and their noisy copies only."""
     rows = T.customer_profiles(spark, d)
-    return L.link(rows, CUSTOMER_RULES[:2], CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, cross_source=True).select("u", "v")
+    return L.link(rows, CUSTOMER_RULES[:2], CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, cross_source=True, near_only=True).select("u", "v")
+
+
+def _null_sql() -> str:
+    def one(r: int) -> str:
+        ctes = T.CUSTOMERS_SQL.replace("    CASE c_custkey % 5", f"    CASE WHEN c_custkey % 20 >= {r} THEN CASE c_custkey % 5").replace("ELSE c_name END,", "ELSE c_name END END,").replace("WHEN c_custkey % 11 <> 0", f"WHEN c_custkey % 11 <> 0 AND c_custkey % 20 >= {r}")
+        return f"""SELECT * FROM (WITH {ctes}, d AS (SELECT a.eid = b.eid AS same, levenshtein(a.name, b.name) AS dn, abs(a.balance - b.balance) AS db, a.nation = b.nation AS c, a.segment = b.segment AS g FROM p a JOIN p b ON a.pid < b.pid),
+          t AS (SELECT count(*) FILTER (WHERE hit AND same) AS tp, count(*) FILTER (WHERE hit) AS found, count(*) FILTER (WHERE same) AS truth
+            FROM (SELECT same, coalesce(dn = 0, false) OR coalesce(db <= 1 + 1e-9 AND dn <= 1 AND c AND g, false) OR coalesce(db <= 0.5 + 1e-9 AND dn <= 1 AND c, false) OR coalesce(db <= 1e-9 AND c, false) OR coalesce(db <= 1e-9 AND dn <= 1, false) AS hit FROM d))
+          SELECT 'null={5 * r}%' AS config, tp, found, truth, round(tp / nullif(found, 0), 6) AS precision, round(tp / nullif(truth, 0), 6) AS recall, round(2.0 * tp / nullif(found + truth, 0), 6) AS f1 FROM t)"""
+
+    return " UNION ALL ".join(one(r) for r in (0, 2, 5, 10))
 
 
 TWO_SQL = f"""WITH {T.CUSTOMERS_SQL} SELECT a.pid AS u, b.pid AS v FROM p a JOIN p b ON a.pid < b.pid AND a.source <> b.source
@@ -113,14 +267,20 @@ TWO_SQL = f"""WITH {T.CUSTOMERS_SQL} SELECT a.pid AS u, b.pid AS v FROM p a JOIN
 
 def queries() -> dict:
     return {
+        "w1_mining_sizes": mining_sizes,
+        "w2_mining_attributes": mining_attributes,
+        "w3_rule_tables": rule_tables,
         "w4_theta_against_rules": theta_against_rules,
         "w5_number_of_rules": number_of_rules,
+        "w6_linking_times": linking_times,
         "w7_folds": folds,
         "w8_anomaly": anomaly,
         "w9_nulls": nulls,
+        "w10_structured_against_markup": structured_against_markup,
+        "w11_summaries": summaries,
         "w12_two_sources": two_sources,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"w8_anomaly": ANOMALY_SQL, "w12_two_sources": TWO_SQL}
+    return {"w5_number_of_rules": NUMBER_SQL, "w8_anomaly": ANOMALY_SQL, "w9_nulls": _null_sql(), "w11_summaries": _summary_sql(), "w12_two_sources": TWO_SQL}

@@ -19,7 +19,7 @@ from linkrules.operators import pairs as P
 from linkrules.operators import patterns as G
 from linkrules.operators.clusters import connected_components
 from linkrules.operators.rules import Rule, attr, attr_const, link_rule, same_relation
-from linkrules.plans import relational, settings
+from linkrules.plans import inventory, relational, settings
 from linkrules.plans import workloads
 from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES, PAGE_ITEMS, PAGE_RULES
 from linkrules.sources import tables as T
@@ -119,9 +119,10 @@ def page_graph(spark: SparkSession, d: str) -> DataFrame:
 
 # --- profiles, graph, patterns, rules ---
 @query("a1_customer_profiles", """SELECT c_custkey AS pid, 'name' AS rho, c_name AS val FROM customer UNION ALL SELECT c_custkey, 'segment', c_mktsegment FROM customer
+  UNION ALL SELECT c_custkey, 'balance', c_acctbal::DECIMAL(14, 2)::VARCHAR FROM customer
   UNION ALL SELECT -1 - n_nationkey::BIGINT, 'name', n_name FROM nation UNION ALL SELECT -1001 - r_regionkey::BIGINT, 'name', r_name FROM region""")
 def _(spark, d):
-    return T.customer_graph(spark, d).attrs.where("rho <> 'balance'")
+    return T.customer_graph(spark, d).attrs
 
 
 @query("a1_edges_customer_nation_region", """SELECT c_custkey AS src, -1 - c_nationkey::BIGINT AS dst, 'lives_in' AS rela FROM customer
@@ -399,7 +400,7 @@ def _(spark, d):
 
 @query("c18_link_customer", f"WITH {CU}, {CUSTOMER_D} SELECT u, v FROM d WHERE dn <= 0 OR (db <= 1 + 1e-9 AND dn <= 1 AND dc = 0 AND ds = 0) OR (db <= 0.5 + 1e-9 AND dn <= 1 AND dc = 0) OR (db <= 1e-9 AND dc = 0) OR (db <= 1e-9 AND dn <= 1)")
 def _(spark, d):
-    return L.link(customers(spark, d), CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS).select("u", "v")
+    return L.link(customers(spark, d), CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, near_only=True).select("u", "v")
 
 
 @query("c19_clusters", f"""{LINKED}, b AS (SELECT u, v FROM l UNION ALL SELECT v, u FROM l),
@@ -468,8 +469,8 @@ def _(spark, d):
     return L.ambiguous(L.link(rows, PAGE_RULES, PAGE_ITEMS, theta=None, scheme=None), rows, ["title", "length", "paragraphs"])
 
 
-QUERIES |= workloads.queries() | relational.queries() | arrivals.queries()
-SQL |= workloads.oracle_sql() | relational.oracle_sql() | arrivals.oracle_sql()
+QUERIES |= inventory.queries() | workloads.queries() | relational.queries() | arrivals.queries()
+SQL |= inventory.oracle_sql() | workloads.oracle_sql() | relational.oracle_sql() | arrivals.oracle_sql()
 
 
 def queries() -> dict:

@@ -101,6 +101,16 @@ def supplier_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return own.unionByName(s.where(k % 2 == 0).select((k + 1000000).alias("pid"), k.alias("eid"), F.lit("supplier").alias("type"), name.alias("name"), F.round(F.col("s_acctbal") + 0.25 * (k % 4), 2).alias("balance"), F.col("s_nationkey").cast("long").alias("nation")))
 
 
+SUPPLIERS_SQL = """
+p AS (
+  SELECT s_suppkey AS pid, s_suppkey AS eid, s_name AS name, s_acctbal AS balance, CAST(s_nationkey AS BIGINT) AS nation FROM supplier
+  UNION ALL
+  SELECT s_suppkey + 1000000, s_suppkey, CASE s_suppkey % 6 WHEN 0 THEN replace(s_name, 'Supplier', 'Supp') WHEN 2 THEN substr(s_name, 1, length(s_name) - 1) ELSE s_name END,
+    round(s_acctbal + 0.25 * (s_suppkey % 4), 2), CAST(s_nationkey AS BIGINT)
+  FROM supplier WHERE s_suppkey % 2 = 0)
+"""
+
+
 def part_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = table(spark, sf_dir, "part")
     k = F.col("p_partkey")
