@@ -90,3 +90,17 @@ def consensus(formulas: list[list[list[tuple[str, int, bool]]]], names: list[str
         return 2 * votes >= len(formulas) and votes > 0
 
     return hit
+
+
+def tuned(rows: list[tuple[tuple, int, int]], names: list[str], items: list[Item], conjunction: list[str]) -> dict[str, int]:
+    """The threshold indexes of a conjunction that give the best F1 on signature counts, the tightest of equals."""
+    named, at = {i.name: i for i in items}, {n: k for k, n in enumerate(names)}
+    truth = sum(p for _, p, _ in rows)
+    best, score = {}, -1.0
+    for point in product(*(range(len(named[n].thresholds)) for n in conjunction)):
+        hit = [(p, q) for sig, p, q in rows if all(sig[at[n]] is not None and sig[at[n]] <= t for n, t in zip(conjunction, point, strict=True))]
+        tp, found = sum(p for p, _ in hit), sum(p + q for p, q in hit)
+        f1 = 2 * tp / (found + truth) if found + truth else 0.0
+        if f1 > score:
+            best, score = dict(zip(conjunction, point, strict=True)), f1
+    return best

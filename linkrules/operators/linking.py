@@ -216,11 +216,15 @@ def link(
 ) -> DataFrame:
     """(u, v, sim, rules): linked pairs. theta=None and scheme=None switch off their prunes; no rules: similarity alone.
 
-    near_only takes the graph from near_edges(), for tables whose blocks hold far more pairs than are near each other.
+    near_only takes the graph from near_edges(), for tables whose blocks hold far more pairs than are near each other;
+    without a weight scheme only the pairs within a greatest threshold are made.
     """
     scratch = scratch or Scratch(profiles.sparkSession, "link")
     profiles = scratch.keep(profiles, "profiles")
-    if near_only:
+    if near_only and scheme is None:
+        # no weight is asked for, so the pairs within a threshold are enough
+        graph = scratch.keep(P.candidates(profiles, block_items or items).select("u", "v"), "pairs")
+    elif near_only:
         graph = scratch.keep(near_edges(profiles, block_items or items, gamma, scratch), "edges")
     else:
         graph = scratch.keep(edges(scratch.keep(blocks(profiles, block_items or items, gamma), "blocks")), "edges")

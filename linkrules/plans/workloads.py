@@ -68,7 +68,7 @@ def folds(spark: SparkSession, d: str, n: int = 5, constraints: int = 15) -> Dat
     """Cross validation by entity on customers and pages: dataset, method, fold (null: the mean of all), tp, found, truth, f1.
 
     Rules are mined on the other folds with the pairs that share only values of few-valued items counted in, and the
-    fold's links are decided by the whole linker: near edges, weights, similarity and rules. The tuned disjunction and the
+    fold's links are decided by candidates, similarity and rules. The tuned disjunction and the
     formula stand-ins (two settings of how many constraints they may use, and the majority of formulas grown on each of
     the training folds) decide over the pairs within the greatest thresholds.
     """
@@ -77,38 +77,40 @@ def folds(spark: SparkSession, d: str, n: int = 5, constraints: int = 15) -> Dat
     for table, rows, items, blocks, dnf in tables:
         scratch = Scratch(spark, "w7")
         fold_of = F.pmod(F.crc32(F.coalesce("eid", -F.col("pid")).cast("string")), F.lit(n))
-        rows = scratch.keep(rows.withColumn("fold", fold_of), "profiles")
-        signed = scratch.keep(P.sides(rows, P.signatures(rows, items), ["fold"]).where("a_fold = b_fold"), "signed")
+        # a fold is a type of its own, so that no pair crosses two
+        rows = scratch.keep(rows.withColumn("fold", fold_of).withColumn("type", F.col("fold").cast("string")), "profiles")
+        signed = scratch.keep(P.signatures(rows, items), "signed")
         names, named = [i.name for i in items], {i.name: i for i in items}
-        idle = [i.name for i in items if not i.drives]
-        truth = {r["fold"]: r["n"] for r in P.sides(rows, P.entity_pairs(rows).select("u", "v"), ["fold"]).groupBy(F.col("a_fold").alias("fold")).agg(F.count("*").alias("n")).collect()}
-        cubes = signed.groupBy("a_fold", *(f"t_{x}" for x in names)).agg(F.count_if("same").alias("pos"), F.count_if(~F.col("same")).alias("neg")).collect()
-        hidden = {f: M.unseen(rows.where(F.col("fold") == f), signed.where(F.col("a_fold") == f).drop("a_fold", "b_fold"), items, idle) for f in range(n)}
-        by = {f: [(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cubes if r["a_fold"] == f] + [x for held in hidden[f].values() for x in held] for f in range(n)}
+        truth = {int(r["type"]): r["n"] for r in P.entity_pairs(rows).groupBy("type").agg(F.count("*").alias("n")).collect()}
+        cubes = M.cube(signed, items).collect()  # a few hundred signatures
+        hidden = M.unseen(rows, signed, items, [i.name for i in items if not i.drives])
+        by = {f: [(tuple(r[f"t_{x}"] for x in names), r["pos"], r["neg"]) for r in cubes if r["type"] == str(f)] + hidden.get(str(f), []) for f in range(n)}
+        scored = scratch.keep(L.similar(L.aggregated(rows, P.candidates(rows, blocks).select("u", "v"), items, scratch=scratch), 0.5), "scored")
+        folded = P.sides(rows, scored.select("u", "v"), ["type", "eid", *names])
         made: list[tuple] = []
+        linked = []
         for fold in range(n):
             train, test, k = [x for f in range(n) if f != fold for x in by[f]], by[fold], truth.get(fold, 0)
             done, _ = M.search(M.Counts(train, names), items, 2)
             rules = [m.rule(named) for m in M.select_rules([M.Mined(table, s, c) for s, c in done.items()], constraints=constraints)]
-            own = rows.where(F.col("fold") == fold)
-            m = L.measures(L.link(own, rules, items, theta=0.5, scheme=None, block_items=blocks, near_only=True), own).first()
-            made.append(("rule_linker", fold, m["tp"], m["found"], k))
+            linked.append(L.apply_rules(folded.where(F.col("a_type") == str(fold)), rules, items).select("a_type", P.same_entity().alias("same")))
             small, large = B.greedy_formula(train, names, items, 5), B.greedy_formula(train, names, items, constraints)
-            each = [B.greedy_formula(by[f], names, items, constraints) for f in range(n) if f != fold]
-            point, _ = B.tune_dnf(signed.where(F.col("a_fold") != fold), items, [dnf], sum(v for f, v in truth.items() if f != fold))
-            index = {x.split("<=")[0]: named[x.split("<=")[0]].thresholds.index(float(x.split("<=")[1])) for x in point.split(",")}
+            each = [B.greedy_formula(by[f], names, items, 5) for f in range(n) if f != fold]
+            at = B.tuned(train, names, items, dnf)
             tests = {
                 "formula_stand_in_s1": B.consensus([small], names),
                 "formula_stand_in_s2": B.consensus([large], names),
                 "formula_stand_in_consensus": B.consensus(each, names),
-                "tuned_dnf": lambda sig, ix=index: all(sig[names.index(x)] is not None and sig[names.index(x)] <= t for x, t in ix.items()),
+                "tuned_dnf": lambda sig, at=at: all(sig[names.index(x)] is not None and sig[names.index(x)] <= t for x, t in at.items()),
             }
             for name, hit in tests.items():
                 tp, fp = sum(p for s, p, _ in test if hit(s)), sum(q for s, _, q in test if hit(s))
                 made.append((name, fold, tp, tp + fp, k))
-        scored = [(table, a, f, tp, found, k, round(2 * tp / (found + k), 6) if found + k else 0.0) for a, f, tp, found, k in made]
-        means = {a: [r for r in scored if r[1] == a] for a in dict.fromkeys(r[1] for r in scored)}
-        out += scored + [(table, a, None, sum(r[3] for r in h), sum(r[4] for r in h), sum(r[5] for r in h), round(sum(r[6] for r in h) / len(h), 6)) for a, h in means.items()]
+        hits = {int(r["a_type"]): r for r in _all(linked).groupBy("a_type").agg(F.count("*").alias("found"), F.count_if("same").alias("tp")).collect()}
+        made += [("rule_linker", f, hits[f]["tp"] if f in hits else 0, hits[f]["found"] if f in hits else 0, truth.get(f, 0)) for f in range(n)]
+        rated = [(table, a, f, tp, found, k, round(2 * tp / (found + k), 6) if found + k else 0.0) for a, f, tp, found, k in made]
+        means = {a: [r for r in rated if r[1] == a] for a in dict.fromkeys(r[1] for r in rated)}
+        out += rated + [(table, a, None, sum(r[3] for r in h), sum(r[4] for r in h), sum(r[5] for r in h), round(sum(r[6] for r in h) / len(h), 6)) for a, h in means.items()]
     return spark.createDataFrame(out, "dataset string, method string, fold int, tp long, found long, truth long, f1 double")
 
 
