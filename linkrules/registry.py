@@ -19,7 +19,7 @@ from linkrules.operators import pairs as P
 from linkrules.operators import patterns as G
 from linkrules.operators.clusters import connected_components
 from linkrules.operators.rules import Rule, attr, attr_const, link_rule, same_relation
-from linkrules.plans import inventory, relational, settings
+from linkrules.plans import inventory, relational, settings, surroundings
 from linkrules.plans import workloads
 from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES, PAGE_ITEMS, PAGE_RULES
 from linkrules.sources import tables as T
@@ -469,8 +469,8 @@ def _(spark, d):
     return L.ambiguous(L.link(rows, PAGE_RULES, PAGE_ITEMS, theta=None, scheme=None), rows, ["title", "length", "paragraphs"])
 
 
-QUERIES |= inventory.queries() | workloads.queries() | relational.queries() | arrivals.queries()
-SQL |= inventory.oracle_sql() | workloads.oracle_sql() | relational.oracle_sql() | arrivals.oracle_sql()
+QUERIES |= inventory.queries() | surroundings.queries() | workloads.queries() | relational.queries() | arrivals.queries()
+SQL |= inventory.oracle_sql() | surroundings.oracle_sql() | workloads.oracle_sql() | relational.oracle_sql() | arrivals.oracle_sql()
 
 
 def queries() -> dict:

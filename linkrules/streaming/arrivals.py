@@ -5,6 +5,7 @@ Each query reads the events as a stream, runs until all available input is done,
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -65,8 +66,40 @@ def arrival_links(spark: SparkSession, d: str) -> DataFrame:
     return drained(spark, s, "append", "arrivals")
 
 
+def stream_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of two streams in a band of time: a click and a view of one user that follows within an hour."""
+    e = event_stream(spark, d).select("event_id", "user_id", "ts", "event_type")
+    a = e.where("event_type = 'click'").select(F.col("event_id").alias("u"), F.col("user_id").alias("user_u"), F.col("ts").alias("at")).withWatermark("at", "400 days")
+    b = event_stream(spark, d).where("event_type = 'view'").select(F.col("event_id").alias("v"), F.col("user_id").alias("user_v"), F.col("ts").alias("then")).withWatermark("then", "400 days")
+    met = a.join(b, F.expr("user_u = user_v AND then >= at AND then <= at + INTERVAL 1 HOUR"))
+    return drained(spark, met.select("u", "v"), "append", "pairs")
+
+
+def first_seen(spark: SparkSession, d: str) -> DataFrame:
+    """Per user, the number of events so far and the least event, held as state of the stream; the last state counts."""
+
+    def update(key: tuple, batches, state):
+        n, least = state.get if state.exists else (0, None)
+        for pdf in batches:
+            n += len(pdf)
+            low = int(pdf["event_id"].min())
+            least = low if least is None else min(least, low)
+        state.update((n, least))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n], "least": [least]})
+
+    kept = event_stream(spark, d).select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, least long", "n long, least long", "update", "NoTimeout")
+    rows = drained(spark, kept, "update", "state")
+    return rows.groupBy("user_id").agg(F.max("n").alias("n"), F.min("least").alias("least"))
+
+
+def late(spark: SparkSession, d: str) -> DataFrame:
+    """Daily counts that are final once the watermark of an hour has passed their end; later rows would be dropped."""
+    s = event_stream(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
+    return drained(spark, s.select(F.col("window.start").alias("day"), "n"), "append", "late")
+
+
 def queries() -> dict:
-    return {"st_tumbling": tumbling, "st_sliding": sliding, "st_session": sessions, "st_dedup": once, "st_arrival_link": arrival_links}
+    return {"st_tumbling": tumbling, "st_sliding": sliding, "st_session": sessions, "st_dedup": once, "st_arrival_link": arrival_links, "st_stream_pairs": stream_pairs, "st_state": first_seen, "st_final_days": late}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -76,5 +109,8 @@ def oracle_sql() -> dict[str, str]:
         "st_session": """WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts - lag(ts) OVER w >= INTERVAL 6 HOUR THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
           s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, k""",
         "st_dedup": "SELECT DISTINCT event_id FROM events",
+        "st_stream_pairs": "SELECT a.event_id AS u, b.event_id AS v FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'view' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR",
+        "st_state": "SELECT user_id, count(*) AS n, min(event_id) AS least FROM events GROUP BY user_id",
+        "st_final_days": "SELECT day, n FROM (SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n FROM events GROUP BY 1) WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR",
         "st_arrival_link": "SELECT event_id, user_id, c_nationkey AS nation FROM events JOIN customer ON c_custkey = user_id",
     }
