@@ -181,13 +181,15 @@ class Plan:
     """Configurations ((length -> count), how many sequences of each) that hold exactly the pieces counted.
 
     value is the fractional program's, bound its dual's (no packing has fewer sequences); from_program counts the
-    sequences that its rounded configurations gave, the others hold what rounding left over.
+    sequences that its rounded configurations gave, the others hold what rounding left over. from_rounds says whether a
+    round's cover was the best, or the first cover, a best-fit packing, with which the program begins.
     """
 
     sequences: list[tuple[dict[int, int], int]]
     value: float
     bound: float
     from_program: int
+    from_rounds: bool = True
 
     @property
     def total(self) -> int:
@@ -261,19 +263,22 @@ def fractional(lengths: np.ndarray, demand: np.ndarray, capacity: int, rounds: i
     """(configurations with amounts that hold the demand, their sum, the dual bound, prices).
 
     Multiplicative weights: the price of a length begins at its share of the capacity and grows by the mean slack of
-    the configurations that hold it. Prices divided by the best knapsack's worth are feasible for the dual, so demand
-    times prices is a bound; rounds end when the best cover is within `gap` of the best bound.
+    the configurations that hold it, at least `step` for the greatest. Prices divided by the best knapsack's worth are feasible
+    for the dual, so demand times prices is a bound; rounds end when the best cover is within `gap` of the best bound or
+    three rounds have brought nothing.
     """
     prices = lengths / capacity
-    bound, best, value, best_prices = 0.0, [], np.inf, prices
+    bound, best, value, best_prices, idle = 0.0, [], np.inf, prices, 0
     for _ in range(rounds):
         prices = prices / knapsack(lengths, prices, capacity)[0][capacity]
-        bound = max(bound, float(demand @ prices))
+        below = float(demand @ prices)
+        idle = 0 if below > bound * 1.0005 else idle + 1
+        bound = max(bound, below)
         found = cover(lengths, demand, prices, capacity, whole=False)
         total = float(sum(n for _, n in found))
-        if total < value:
-            best, value, best_prices = found, total, prices
-        if value <= (1 + gap) * bound:
+        if total < value - 1e-6:
+            best, value, best_prices, idle = found, total, prices, 0
+        if value <= (1 + gap) * bound or idle == 3:
             break
         slack, held = np.zeros(len(lengths)), np.zeros(len(lengths))
         for config, n in found:
@@ -281,7 +286,8 @@ def fractional(lengths: np.ndarray, demand: np.ndarray, capacity: int, rounds: i
             for k, c in config.items():
                 slack[k] += n * c * short
                 held[k] += n * c
-        prices = prices * np.exp(step * slack / np.maximum(held, 1e-12))
+        mean = slack / np.maximum(held, 1e-12)
+        prices = prices * np.exp(mean * max(1.0, step / max(mean.max(), 1e-12)))
     return best, value, bound, best_prices
 
 
@@ -315,11 +321,12 @@ def best_fit(lengths: np.ndarray, left: np.ndarray, capacity: int) -> list[tuple
     return [({int(k): int(config[k]) for k in np.flatnonzero(config)}, have) for held in room.values() for config, have in held.values() if config.any()]
 
 
-def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 12, step: float = 1.0, gap: float = 0.0002) -> Plan:
+def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 10, step: float = 0.03, gap: float = 0.0002) -> Plan:
     """The packing of a histogram (length -> count): the program's amounts rounded down, the rest covered anew.
 
     What rounding leaves over is covered with whole amounts at the program's prices, or best fit where that takes
-    fewer sequences.
+    fewer sequences. The program's first columns are a best-fit packing's, which stay the solution where no round's cover
+    comes to fewer sequences.
     """
     lengths = np.array(sorted(x for x in histogram if 0 < x < capacity), np.int64)
     full = int(histogram.get(capacity, 0))
@@ -340,9 +347,13 @@ def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = 12,
     other = best_fit(lengths, left, capacity)
     if sum(n for _, n in other) < sum(n for _, n in rest):
         rest = other
-    out += [({int(lengths[k]): int(c) for k, c in config.items()}, int(n)) for config, n in [*made, *rest]]
-    done = Plan(out, value + full, bound + full, from_program + full)
-    log.info("packing: %d sequences, %d of the program, its value %.2f, dual bound %.2f", done.total, done.from_program, done.value, done.bound)
+    first = best_fit(lengths, demand, capacity)
+    fewest = sum(n for _, n in first)
+    won = sum(n for _, n in [*made, *rest]) <= fewest
+    chosen = [*made, *rest] if won else first
+    out += [({int(lengths[k]): int(c) for k, c in config.items()}, int(n)) for config, n in chosen]
+    done = Plan(out, min(value, float(fewest)) + full, bound + full, (from_program if won else fewest) + full, won)
+    log.info("packing: %d sequences, %d of the program (rounds: %s), its value %.2f, dual bound %.2f", done.total, done.from_program, won, done.value, done.bound)
     return done
 
 
@@ -389,7 +400,7 @@ def pack(
     path: str | None = None,
     capacity: int = CAPACITY,
     end: int = END,
-    rounds: int = 12,
+    rounds: int = 10,
     scratch: Scratch | None = None,
 ) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset: every piece of every row and its place.

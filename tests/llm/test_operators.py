@@ -64,7 +64,7 @@ def test_word_hashes_do_not_depend_on_place():
 
 
 def test_quality(spark, docs, empty):
-    verdicts, _ = quality.quality_rules(spark, docs, least=2, share=0.0)
+    verdicts, _ = quality.quality_rules(spark, docs, least=2)
     got = sorted(verdicts.select("doc_id", "n_words", "word_chars", "n_dup_lines", "n_repeat_words", "base_failed").collect(), key=repr)
     want = []
     for i, t, *_ in corpus():
@@ -116,6 +116,16 @@ def test_near_duplicates_stage_keeps_one_of_each_group(spark, docs):
     assert left == Counter([*want, None])
 
 
+def test_near_duplicates_of_short_texts(spark):
+    """Every pair of small sets at the threshold meets: 3 of 4 and 6 of 8 shingles, and none just below."""
+    rows = []
+    for i in range(150):
+        ws = [f"s{i}w{k}" for k in range(8 if i % 2 else 12)]
+        rows += [(3 * i, " ".join(ws[:-1]), "", "", 1, "", ""), (3 * i + 1, " ".join(ws), "", "", 1, "", ""), (3 * i + 2, " ".join(ws[2:]), "", "", 1, "", "")]
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.components(spark, spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert got == brute_components(rows)
+
+
 def test_near_duplicates_of_a_crowd(spark):
     """A group of copies with many edits, some of which link only through others, and a line that all texts share."""
     draw = random.Random(5)
@@ -165,7 +175,7 @@ def test_packing(spark, docs, empty):
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(packing.tokenizer_path())
-    got = packing.pack(spark, docs, capacity=64, rounds=40).collect()
+    got = packing.pack(spark, docs, capacity=64).collect()
     want = Counter()
     for i, t, *_ in corpus():
         ids = np.array([*tokenizer.encode(t or "", add_special_tokens=False).ids, 2], "<u4")
@@ -189,6 +199,36 @@ def test_packing(spark, docs, empty):
     assert packing.pack(spark, empty).count() == 0
 
 
+HISTOGRAMS = {
+    "uniform": lambda d: d.integers(1, 1024, 40_000),
+    "lognormal": lambda d: np.clip(d.lognormal(5.5, 1.0, 40_000).astype(int), 1, 1023),
+    "middle": lambda d: d.integers(300, 701, 40_000),
+    "few": lambda d: np.concatenate([d.integers(300, 701, 500), d.integers(1, 100, 300)]),
+    "three": lambda d: np.repeat([342, 400, 513], [500, 300, 200]),
+}
+
+
+@pytest.mark.parametrize("name", HISTOGRAMS)
+def test_configuration_program(name):
+    lengths, count = np.unique(HISTOGRAMS[name](np.random.default_rng(1)), return_counts=True)
+    done = packing.plan({int(a): int(b) for a, b in zip(lengths, count, strict=True)})
+    best_fit = sum(n for _, n in packing.best_fit(lengths.astype(np.int64), count.astype(np.int64), 1024))
+    assert done.bound <= done.total and done.value <= 1.02 * done.bound
+    assert done.from_program > done.total / 2 and done.total <= best_fit
+    held = Counter()
+    for config, n in done.sequences:
+        assert sum(length * c for length, c in config.items()) <= 1024
+        for length, c in config.items():
+            held[length] += n * c
+    assert held == {int(a): int(b) for a, b in zip(lengths, count, strict=True)}
+    ranges, widths = packing.slots(done.sequences)
+    assert len(ranges) <= 3 * len({r[0] for r in ranges}) + 2 * sum(len(c) for c, _ in done.sequences) and len(widths) == len(lengths)
+
+
+def test_program_without_pieces():
+    assert packing.plan({}).total == 0 and packing.plan({1024: 3}).sequences == [({1024: 1}, 3)] and packing.plan({5: 1}).total == 1
+
+
 def test_mixing(spark, docs, empty):
     got = mixing.taken(spark, docs).collect()
     again = mixing.taken(spark, docs.repartition(5)).collect()
@@ -211,11 +251,31 @@ def test_mixing(spark, docs, empty):
         left -= sum(caps[s] for s in full)
         open_ -= full
     assert {round(r.target, 6) for r in got} == {round(x, 6) for x in target.values()}
-    assert abs(sum(r.taken for r in got) - 1.5 * sum(size.values())) < 4 * mixing.BLOCK * len(order)
+    # each source's total comes from the shards' draws: a few blocks about its target, and the part of its last block
+    taken = Counter()
+    for (_i, _t, _, s, *_), r in zip(sorted(corpus(), key=lambda x: (x[0] is None, x[0] or 0)), sorted(got, key=lambda r: (r.doc_id is None, r.doc_id or 0)), strict=True):
+        taken[s] += r.taken
+    assert all(abs(taken[s] - target[s]) <= 8 * mixing.BLOCK for s in order), (taken, target)
     assert mixing.taken(spark, empty).count() == 0
     assert mixing.apply(spark, docs).columns == docs.columns
 
 
+def test_mixing_reads_what_the_shards_draw(spark, empty):
+    plan = spark.createDataFrame([("a", 9000, 13000.5), ("b", 4000, 8000.0), (None, 700, 333.3), ("z", 0, 0.0)], "source string, source_size long, target double")
+    scratch = mixing.Scratch(spark, "draws")
+    shares, extras = mixing.draws(plan, 32, 7, 16, scratch)
+    extra = Counter((r.s, r.shard) for r in extras.collect())
+    whole = {r.s: (r.whole, r.n) for r in shares.collect()}
+    got = Counter((r.s, r.shard) for r in mixing.slots(plan, 32, 7, 16, scratch).collect())
+    assert len({sum(n for (s, h), n in extra.items() if h == shard) for shard in range(16)}) == 1  # every shard fills as many slots
+    for s, (w, n) in whole.items():
+        want = {h: w + extra[s, h] for h in range(16)}
+        total = sum(got[s, h] for h in range(16))
+        assert total == min(sum(want.values()), 2 * n) and (total < sum(want.values()) or all(got[s, h] == want[h] for h in want))
+    used = Counter((r.s, r.block) for r in mixing.slots(plan, 32, 7, 16, scratch).collect())
+    assert max(used.values()) <= 2 and "z" not in whole
+
+
 def test_permutation(spark):
     for n in (1, 2, 7, 100, 1000):
         rows = spark.range(n).select(mixing.permuted(F.col("id"), F.lit(n).cast("long"), F.lit(5)).alias("x")).collect()
@@ -248,13 +308,33 @@ def test_pii(spark, docs):
     moved = re.sub(" ", "", new["GB82 WEST 1234 5698 7654 32"])
     assert int("".join(str(int(c, 36)) for c in moved[4:] + moved[:4])) % 97 == 1
     assert out[99].text is None and out[99].n == 0
-    assert pii.apply(docs).columns == docs.columns
+    assert pii.apply(docs, "k").columns == docs.columns
+
+
+def test_pii_spellings_and_neighbours(spark):
+    same = [["+1 974 555 3436", "+19745553436", "(974) 555-3436", "974-555-3436"], ["4111 1111 1111 1111", "4111111111111111", "4111-1111-1111-1111"], ["2021-03-04", "04.03.2021"]]
+    beside = ["4111 1111 1111 1111 12/27", "4111 1111 1111 1111 123", "12 4111 1111 1111 1111", "BE68 5390 0754 7034 EUR", "2021-03-04T10:00:00Z"]
+    rows = [x for group in same for x in group] + beside
+    table = spark.createDataFrame([(i, f"a {x} b") for i, x in enumerate(rows)], "doc_id long, text string")
+    out = pii.pseudonymise(table, "a key of 5ecrets", found="n")
+    assert "5ecrets" not in out._jdf.queryExecution().toString()
+    got = {rows[r.doc_id]: r.text[2:-2] for r in out.collect() if r.n == 1}
+    assert set(got) == set(rows)
+    digits = lambda s: re.sub(r"\D", "", s)
+    assert len({digits(got[x])[-10:] for x in same[0]}) == 1 and len({digits(got[x]) for x in same[1]}) == 1
+    assert got["2021-03-04"] == ".".join(got["04.03.2021"].split(".")[::-1]).replace(".", "-")
+    card = got["4111 1111 1111 1111"]
+    assert got[beside[0]] == card + " 12/27" and got[beside[1]] == card + " 123" and got[beside[2]] == "12 " + card
+    assert got[beside[3]].endswith(" EUR") and got[beside[4]] == got["2021-03-04"] + "T10:00:00Z"
+    with pytest.raises(ValueError):
+        pii.pseudonymise(table, "")
+    assert pii.apply(table.limit(0), "k").count() == 0
 
 
 def test_feistel_inverts(spark):
-    rows = spark.createDataFrame([("12345678",), ("a1",), ("Zz9-x",), ("",)], "s string").withColumn("e", pii.feistel_text(F.col("s"), "k", "t"))
-    assert [r.b for r in rows.select(pii.feistel_text(F.col("e"), "k", "t", inverse=True).alias("b")).collect()] == ["12345678", "a1", "Zz9-x", ""]
-    numbers = spark.range(60).select("id", pii.feistel_number(F.col("id"), 6, 10, "k", "t").alias("e")).select("id", "e", pii.feistel_number(F.col("e"), 6, 10, "k", "t", inverse=True).alias("b")).collect()
+    rows = spark.createDataFrame([("12345678",), ("a1",), ("Zz9-x",), ("",)], "s string").withColumn("e", pii.feistel_text(F.col("s"), F.lit("k"), "t"))
+    assert [r.b for r in rows.select(pii.feistel_text(F.col("e"), F.lit("k"), "t", inverse=True).alias("b")).collect()] == ["12345678", "a1", "Zz9-x", ""]
+    numbers = spark.range(60).select("id", pii.feistel_number(F.col("id"), 6, 10, F.lit("k"), "t").alias("e")).select("id", "e", pii.feistel_number(F.col("e"), 6, 10, F.lit("k"), "t", inverse=True).alias("b")).collect()
     assert sorted(r.e for r in numbers) == list(range(60)) and all(r.id == r.b for r in numbers)
 
 
@@ -306,10 +386,32 @@ def test_vectors_of_small_tables(spark, n):
 
 
 def test_licenses(spark, empty):
-    files = [(1, "r/LICENSE", "Released under the MIT License."), (2, "r/a/x.py", "code"), (3, "r/a/b/y.py", "# Licensed under the Apache License, Version 2.0."), (4, "r/a/COPYING", "This work is licensed under the GNU General Public License, version 3."), (5, "r/a/b/z.py", "none"), (6, "q/x", "none"), (7, None, None)]
-    got = {r.doc_id: (r.license, r.how) for r in licenses.scan(spark, spark.createDataFrame(files, "doc_id long, path string, text string")).collect()}
-    assert got == {1: ("MIT", "file"), 2: ("GPL-3.0", "inherited"), 3: ("Apache-2.0", "header" if got[3][1] == "header" else "file"), 4: ("GPL-3.0", "file"), 5: got[5], 6: (None, "none"), 7: (None, "none")}
-    assert got[5][0] in ("GPL-3.0", "Apache-2.0")
+    files = [(1, "r/LICENSE", "Released under the MIT License."), (2, "r/a/x.py", "code"), (3, "r/a/b/y.py", "# Licensed under the Apache License, Version 2.0.\n" + "x = 1\n" * 40), (4, "r/a/COPYING", "This work is licensed under the GNU General Public License, version 3."), (5, "r/a/b/z.py", "none"), (6, "q/x", "none"), (7, None, None), (8, None, "Released under the MIT License."), (9, "r/x.py", ""), (9, "r/x.py", "")]
+    got = sorted(((r.doc_id, r.license, r.how) for r in licenses.scan(spark, spark.createDataFrame(files, "doc_id long, path string, text string").withColumn("license", F.lit("clash"))).collect()), key=repr)
+    want = [(1, "MIT", "file"), (2, "GPL-3.0", "inherited"), (3, "Apache-2.0", "header"), (4, "GPL-3.0", "file"), (5, "GPL-3.0", "inherited"), (6, None, "none"), (7, None, "none"), (8, "MIT", "file"), (9, "MIT", "inherited"), (9, "MIT", "inherited")]
+    assert got == sorted(want, key=repr)
+    assert licenses.scan(spark, empty.withColumn("path", F.lit(None).cast("string"))).count() == 0
+
+
+def test_license_cosines(spark):
+    """The cosines against a direct computation over the same templates."""
+    import math
+
+    idf, vectors = licenses.template_vectors()
+    known, needs = defaultdict(dict), Counter()
+    for k, name, term, weight, needed in vectors:
+        known[k, name][term] = (weight, needed)
+        needs[k] += needed
+    top = math.log(1 + len(needs)) + 1
+    texts = ["released under the mit license", "licensed under the apache license version 2 0", "all rights reserved", "licensed under the gnu general public license version 3", "nothing about that"]
+    got = {r.pid: (r.license, r.cosine) for r in licenses.best_license(spark, spark.createDataFrame(list(enumerate(texts)), "pid long, passage string"), licenses.Scratch(spark, "cosines")).collect()}
+    for i, text in enumerate(texts):
+        w = {t: n * idf.get(t, top) for t, n in Counter(text.split()).items()}
+        norm = math.sqrt(sum(x * x for x in w.values()))
+        scored = [(-round(sum(x * terms[t][0] for t, x in w.items() if t in terms) / norm, 9), name) for (k, name), terms in known.items() if sum(terms[t][1] for t in w if t in terms) == needs[k]]
+        best = min((x for x in scored if x[0] < 0), default=None)
+        if best and -best[0] >= licenses.LEAST:
+            assert got[i] == (best[1], pytest.approx(-best[0], abs=1e-8))
 
 
 NOTICES = {
@@ -347,3 +449,106 @@ def test_url_filter(spark):
     assert got[3][2:] == ("example.net/de/8", "block") and got[4] == got[5] == ("", "", None, "allow")
     assert got[6][2:] == (None, "block") and got[7][2:] == (None, "block") and got[8][2:] == (None, "allow")
     assert got[9][2:] == (None, "allow") and got[10][2:] == ("example.com/en/7", "allow")  # an explicit allow goes before a block
+
+
+def test_url_aliases_by_form(spark, empty):
+    rows = [(1, "http://www.shop.test/p/7.html?utm_source=x", ""), (2, "https://m.shop.test/p/7/", ""), (3, "http://shop.test/p/7?page=2", ""), (4, "http://blog.shop.test/p/7", ""), (4, "http://blog.shop.test/p/7", "")]
+    rules = [("block", "m.shop.test", "/p/")]
+    table = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("rule", F.lit("clash")).withColumn("host", F.lit("clash"))
+    got = sorted((r.page_id, r.rule, r.verdict) for r in urlfilter.judge(spark, table, urlfilter.rule_table(spark, rules)).na.fill("", ["rule"]).collect())
+    assert got == [(1, "", "block"), (2, "m.shop.test/p/", "block"), (3, "", "allow"), (4, "", "allow"), (4, "", "allow")]
+    plain = {r.page_id: r.verdict for r in urlfilter.judge(spark, table, urlfilter.rule_table(spark, rules), forms=False).collect()}
+    assert plain[1] == "allow"
+    none = spark.createDataFrame([], "page_id long, url string, html string")
+    assert urlfilter.judge(spark, none, urlfilter.rule_table(spark)).count() == 0
+
+
+def test_frequent_lines_count_documents(spark, empty):
+    """Lines in more than three documents of a host go but for their home, exact copies counted one by one."""
+    rows = [(i, f"common line 12\nown words of document {chr(97 + i) * 3} and a few more of them to keep it", "", "big" if i < 8 else "small", 1, "", "") for i in range(11)]
+    rows += [(20 + i, "a page of which there are five exact copies in this host and nothing else at all", "", "big", 1, "", "") for i in range(5)]
+    verdicts, removed = quality.quality_rules(spark, spark.createDataFrame(rows, SCHEMA), least=3)
+    got = {r.doc_id: (r.n_removed_words, r.kept) for r in verdicts.collect()}
+    assert got[0] == (0, True) and all(got[i] == (3, True) for i in range(1, 8)) and all(got[i] == (0, True) for i in range(8, 11))
+    assert got[20] == (0, True) and all(got[20 + i] == (16, False) for i in range(1, 5))
+    assert quality.quality_rules(spark, empty)[0].count() == 0
+
+
+def test_grades_follow_severity(spark):
+    draw = random.Random(4)
+    rows, labels = [], []
+    for i in range(400):
+        ws = [f"v{draw.randrange(300)}" for _ in range(30)]
+        n = i % 4
+        ws[3:3] = draw.sample(["awful", "nasty", "vile", "rotten", "foul", "grim"], 2 * n)
+        rows.append((i, " ".join(ws)))
+        labels.append((i, int(n > 0)))
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    model = toxicity.fit(table, spark.createDataFrame(labels, "doc_id long, toxic int"))
+    got = {r.doc_id: r.expected_severity for r in toxicity.predict(table, model).collect()}
+    means = [sum(got[i] for i in range(400) if i % 4 == n) / 100 for n in range(4)]
+    assert means == sorted(means) and means[3] > means[1] + 0.5
+
+
+def test_very_long_text(spark):
+    """One text of a megabyte beside short ones, through every operator that reads texts."""
+    long = " ".join(f"w{i % 5000}x{i // 5000}" for i in range(130_000))
+    rows = [(1, long, "en", "a", len(long), "", ""), (2, "short words here and some more of them for the rules to keep", "en", "a", 60, "", ""), (3, long, "en", "b", len(long), "", "")]
+    table = spark.createDataFrame(rows, SCHEMA)
+    assert {r.doc_id: r.component_id for r in neardup.components(spark, table).collect()} == {1: 1, 2: 2, 3: 1}
+    assert {r.doc_id: r.n_removed for r in substrings.deduplicate(spark, table).collect()} == {1: 130_000, 2: 0, 3: 130_000}
+    assert {r.doc_id: r.n_words for r in quality.quality_rules(spark, table)[0].collect()} == {1: 130_000, 2: 13, 3: 130_000}
+    assert sum(r["size"] for r in mixing.taken(spark, table).collect()) == 260_013
+    assert pii.pseudonymise(table, "k", found="n").where("doc_id = 1").first().text == long
+    packed = packing.pack(spark, table.where("doc_id < 3")).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r.doc_id for r in packed} == {1, 2} and max(r.n for r in packed) > 130_000
+
+
+def test_substrings_in_three_batches(spark):
+    rows = corpus(seed=6)
+    index = substrings.FingerprintIndex(spark, substrings.Scratch(spark, "index"))
+    for b in range(3):
+        batch, before = rows[b::3], [x for k in range(b + 1) for x in rows[k::3]]
+        got = Counter((r.doc_id, r.n_removed) for r in substrings.deduplicate(spark, spark.createDataFrame(batch, SCHEMA), index=index).collect())
+        seen = Counter(tuple(ws[k : k + 35]) for ws in (words(t) for _, t, *_ in before) for k in range(len(ws) - 34))
+        want = Counter()
+        for i, t, *_ in batch:
+            ws = words(t)
+            want[i, len({p for k in range(len(ws) - 34) if seen[tuple(ws[k : k + 35])] > 1 for p in range(k, k + 35)})] += 1
+        assert got == want and len(index.runs) == 1
+
+
+def test_pipeline_stage_by_stage(spark, tmp_path):
+    """Every stage on all that the one before it kept, and the last one's pieces against the tokens of its input."""
+    import corpus_pipeline
+    from tokenizers import Tokenizer
+
+    docs = spark.createDataFrame([r[:5] for r in corpus(seed=9)], "doc_id long, text string, lang string, source string, n_chars long")
+    columns = docs.columns
+    for n, (name, stage) in enumerate(corpus_pipeline.STAGES[:-1]):
+        before = docs.collect()
+        made = stage(spark, docs, None)
+        assert made.columns == columns
+        made.write.parquet(f"{tmp_path}/{n}")
+        docs = spark.read.parquet(f"{tmp_path}/{n}")
+        after = docs.collect()
+        ids = {r.doc_id for r in before}
+        assert {r.doc_id for r in after} <= ids and all(r.n_chars == len(r.text or "") for r in after if r.n_chars is not None and name != "minmax_neardup")
+        if name == "quality_rules":
+            want = {r.doc_id for r in quality.quality_rules(spark, spark.createDataFrame(before, docs.schema))[0].where("kept").collect()}
+            assert {r.doc_id for r in after} == want
+        if name == "minmax_neardup":
+            best = brute_components([(r.doc_id, r.text) for r in before])
+            assert {r.doc_id for r in after if r.doc_id is not None} == {i for i, (_, c) in best.items() if i == c}
+        if name == "format_preserving_pii":
+            assert len(after) == len(before)
+        if name == "source_mixing":
+            had = {r.doc_id: len(words(r.text)) for r in before}
+            took = Counter()
+            for r in after:
+                took[r.doc_id] += len(words(r.text))
+            assert all(took[i] <= 2 * n for i, n in had.items())
+    tokenizer = Tokenizer.from_file(packing.tokenizer_path())
+    want = Counter(len(tokenizer.encode(r.text or "", add_special_tokens=False).ids) + 1 for r in docs.collect())
+    got = Counter(r.n for r in corpus_pipeline.STAGES[-1][1](spark, docs, None).groupBy("doc_id").agg(F.sum("length").alias("n")).collect())
+    assert sum(k * v for k, v in got.items()) == sum(k * v for k, v in want.items())
