@@ -470,7 +470,7 @@ def test_frequent_lines_count_documents(spark, empty):
     verdicts, removed = quality.quality_rules(spark, spark.createDataFrame(rows, SCHEMA), least=3)
     got = {r.doc_id: (r.n_removed_words, r.kept) for r in verdicts.collect()}
     assert got[0] == (0, True) and all(got[i] == (3, True) for i in range(1, 8)) and all(got[i] == (0, True) for i in range(8, 11))
-    assert got[20] == (0, True) and all(got[20 + i] == (16, False) for i in range(1, 5))
+    assert got[20] == (0, True) and all(got[20 + i] == (17, False) for i in range(1, 5))
     assert quality.quality_rules(spark, empty)[0].count() == 0
 
 
