@@ -8,8 +8,16 @@ import time
 from pyspark.sql import SparkSession
 
 from linkrules import registry
+from linkrules.operators import linking as L
+from linkrules.plans.settings import PAGE_ITEMS, PAGE_RULES
+from linkrules.sources.tables import page_profiles
 
-HEADLINE = ["a16_days", "rel_agg_rollup", "rel_win_frame", "st_tumbling", "b4_similar_values_balance", "b4_similar_values_title", "b12_rules_pages_canonical"]
+HEADLINE = ["rel_agg_rollup", "rel_win_frame", "a16_days", "st_tumbling", "b4_similar_values_balance", "b4_similar_values_title", "b12_rules_customer", "b12_rules_pages_canonical", "c18_link_customer"]
+
+
+def link_pages(spark: SparkSession, folder: str):
+    """The whole linker on the pages, with the prunes on."""
+    return L.link(page_profiles(spark, folder), PAGE_RULES, PAGE_ITEMS, near_only=True)
 
 
 def main() -> None:
@@ -24,8 +32,8 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    queries, times = registry.queries(), {}
-    for name in HEADLINE:
+    queries, times = registry.queries() | {"linker_pages_pruned": link_pages}, {}
+    for name in [*HEADLINE, "linker_pages_pruned"]:
         began = time.time()
         queries[name](spark, folder).write.format("noop").mode("overwrite").save()
         times[name] = round(time.time() - began, 2)

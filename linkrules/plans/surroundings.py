@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as ty
 
 from linkrules.functions import distances as D
 from linkrules.plans.scratch import Scratch
@@ -57,13 +58,13 @@ def vector_join(vectors: DataFrame, least: float, rows: int = 2048) -> DataFrame
     return left.groupBy("i", "j").cogroup(right.groupBy("m", "n")).applyInPandas(near, "u long, v long, sim double")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(ty.DoubleType())
 def harmonic(x: pd.Series) -> float:
     """The harmonic mean of a group's positive numbers."""
     return float(len(x) / (1.0 / x).sum()) if len(x) else float("nan")
 
 
-@F.udtf(returnType="gram string, place int")
+@F.udtf(returnType=ty.StructType([ty.StructField("gram", ty.StringType()), ty.StructField("place", ty.IntegerType())]))
 class GramTable:
     """The q-grams of a text as rows."""
 
