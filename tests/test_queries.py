@@ -9,6 +9,8 @@ from linkrules import registry
 
 DATA = "/root/testdata/sf0.001"
 PICKED = ["a4_match_path", "a8_violations_name_brand", "b1_entity_pairs", "b6_single_items", "c10_prune_light", "c18_link_pages", "c21_stages", "e1_prf", "rel_join_asof", "rel_win_range", "st_session", "w8_anomaly"]
+PICKED += ["a7_satisfies_all", "a14_redundant", "a16_person_name", "a16_days_join", "a17_taxonomy_operator", "a18_wildcard", "b2_typed_subgraph", "b12_rules_by_lattice", "c4_date_blocks"]
+PICKED += ["c16_distances_reused", "c18_link_customer_pruned", "e6_reduction", "j5_set_join", "udtf_grams", "io_sinks", "st_state"]
 
 
 def normal(df):
@@ -34,3 +36,25 @@ def test_no_cross_product_in_link_plans(spark):
 
     plan = L.edges(L.blocks(page_profiles(spark, DATA), PAGE_ITEMS))._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan and "Python" not in plan
+
+
+def test_entry_imports_without_a_session():
+    import subprocess
+    import sys
+
+    here = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; assert set(e.oracle_sql()) <= set(e.queries())"], cwd=here, capture_output=True, text=True)
+    assert done.returncode == 0, done.stderr
+
+
+def test_near_edges_give_the_blocks_weights(spark):
+    """With one item, near edges are the block edges of pairs that are near each other, with the same weights."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import linking as L
+
+    rows = spark.createDataFrame([(i, i, "t", float(v)) for i, v in enumerate([1, 2, 2, 3, 5, 6, 6, 9])], "pid long, eid long, type string, x double")
+    item = [Item("x", "number", (0, 1))]
+    values = {r.pid: r.x for r in rows.collect()}
+    every = {(r.u, r.v): (round(r.arcs, 9), r.cbs) for r in L.edges(L.blocks(rows, item)).collect()}
+    near = {(r.u, r.v): (round(r.arcs, 9), r.cbs) for r in L.near_edges(rows, item).collect()}
+    assert near == {k: w for k, w in every.items() if abs(values[k[0]] - values[k[1]]) <= 1} and len(near) < len(every)
