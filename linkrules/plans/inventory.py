@@ -211,7 +211,7 @@ def _(spark, d):
     return G.infer(rows, P.candidates(rows, items[:1]), R.link_rule(R.attr("segment"), R.attr("balance", 50)), items, ["segment", "balance"])
 
 
-@query("a19_rule_table", "SELECT * FROM (VALUES (0, 'length', 0.0), (0, 'title', 5.0), (1, 'length', 50.0), (1, 'paragraphs', 0.0), (1, 'title', 5.0)) t(rule, name, threshold)")
+@query("a19_rule_table", "SELECT rule, name, threshold::DOUBLE AS threshold FROM (VALUES (0, 'length', 0.0), (0, 'title', 5.0), (1, 'length', 50.0), (1, 'paragraphs', 0.0), (1, 'title', 5.0)) t(rule, name, threshold)")
 def _(spark, d):
     table = R.to_table(spark, PAGE_RULES)
     if R.from_table(table) != PAGE_RULES:
