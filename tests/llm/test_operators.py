@@ -377,6 +377,28 @@ def test_vectors(spark):
     assert vectors.search(spark, table.limit(0), table.limit(0)).count() == 0
 
 
+def recall_of(spark, x, k=20):
+    """The share of the k truly nearest, by id with ties to the lesser one, that search() finds for every 20th row."""
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = defaultdict(set)
+    for r in vectors.search(spark, table, table.where("vec_id % 20 = 0"), k=k).collect():
+        got[r.query_id].add(r.vec_id)
+    hits = 0
+    for q in range(0, len(x), 20):
+        s = vectors.inner(x[q].astype(float), x.astype(float))
+        hits += len(got[q] & set([i for i in np.lexsort((np.arange(len(x)), -s)) if i != q][:k]))
+    return hits / (k * len(range(0, len(x), 20)))
+
+
+def test_vectors_in_dense_groups(spark):
+    """Near copies that the codes cannot tell apart, one direction only, and many exact copies: all nearest are found."""
+    draw = np.random.default_rng(2)
+    near = np.concatenate([np.repeat(draw.normal(size=(3, 16)), 500, axis=0) + 1e-4 * draw.normal(size=(1500, 16)), draw.normal(size=(500, 16))]).astype("float32")
+    narrow = (1 + 0.001 * draw.normal(size=(1500, 16))).astype("float32")
+    copies = np.repeat(draw.normal(size=(5, 16)), 400, axis=0).astype("float32")[draw.permutation(2000)]
+    assert recall_of(spark, near) >= 0.9 and recall_of(spark, narrow) >= 0.9 and recall_of(spark, copies) == 1
+
+
 @pytest.mark.parametrize("n", [5, 16, 21])
 def test_vectors_of_small_tables(spark, n):
     x = np.random.default_rng(n).normal(size=(n, 8))
