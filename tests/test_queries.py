@@ -70,3 +70,18 @@ def test_lateral_orders_are_ranked_in_their_window(spark, tmp_path):
     assert windows and all("o_totalprice" in x.split("windowspecdefinition")[1] for x in windows)
     best = {c: sorted((-p, k) for k, o, p in orders if o == c and p is not None)[:2] for c in (1, 2)}
     assert sorted(map(tuple, df.collect())) == sorted([(c, k) for c in (1, 1, 2) for _, k in best[c]])
+
+
+def test_conditional_rules_pair_only_what_their_constants_fit(spark):
+    """Constants of both variables are met before pairs are made; a rule with a free variable keeps all profiles."""
+    from linkrules.operators import patterns as G
+    from linkrules.operators import rules as R
+    from linkrules.plans.settings import PART_ITEMS
+
+    rows = spark.createDataFrame([(n, "t", "a", n % 3) for n in range(9)] + [(9, "t", "a", None)], "pid long, type string, name string, size int")
+    fit = G.fitting(rows, R.from_cfd(["name"], ["brand"], {"size": 1.0}), PART_ITEMS)
+    assert fit.columns == rows.columns and sorted(r.pid for r in fit.collect()) == [1, 4, 7]
+    assert G.fitting(rows, R.link_rule(R.attr("name"), R.attr_const("size", 1.0)), PART_ITEMS).count() == 10
+    plan = registry.queries()["a15_cfd"](spark, DATA)._jdf.queryExecution().optimizedPlan().toString()
+    below = plan[plan.index("Aggregate") :]
+    assert "p_size" in below and "10" in below
