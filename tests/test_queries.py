@@ -85,3 +85,15 @@ def test_conditional_rules_pair_only_what_their_constants_fit(spark):
     plan = registry.queries()["a15_cfd"](spark, DATA)._jdf.queryExecution().optimizedPlan().toString()
     below = plan[plan.index("Aggregate") :]
     assert "p_size" in below and "10" in below
+
+
+def test_near_and_equal_pairs(spark):
+    """Pairs that agree or hold a wildcard and are near in a number, each once, on boundaries, negatives and nulls too."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import pairs as P
+
+    values = [(n, "t" if n % 7 else "o", [None, "a", "b", "*"][n % 4 if n % 5 else 1], None if n % 11 == 0 else (n * 37 % 60) / 2 - 15) for n in range(90)]
+    rows = spark.createDataFrame(values, "pid long, type string, s string, x double")
+    got = [(r.u, r.v) for r in P.near_and_equal(rows, Item("x", "number", (2.5,)), Item("s", "exact")).collect()]
+    fits = lambda a, b: a[1] == b[1] and None not in (*a, *b) and (a[2] == b[2] or "*" in (a[2], b[2])) and abs(a[3] - b[3]) <= 2.5
+    assert sorted(got) == [(a[0], b[0]) for a in values for b in values if a[0] < b[0] and fits(a, b)]
