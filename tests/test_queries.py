@@ -97,3 +97,14 @@ def test_near_and_equal_pairs(spark):
     got = [(r.u, r.v) for r in P.near_and_equal(rows, Item("x", "number", (2.5,)), Item("s", "exact")).collect()]
     fits = lambda a, b: a[1] == b[1] and None not in (*a, *b) and (a[2] == b[2] or "*" in (a[2], b[2])) and abs(a[3] - b[3]) <= 2.5
     assert sorted(got) == [(a[0], b[0]) for a in values for b in values if a[0] < b[0] and fits(a, b)]
+
+
+FROM_TABLES = {"a14_redundant": "customer"}
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_query_takes_its_rows_from_a_table(spark, name):
+    """Spark reads the given table, and its rows decide the result."""
+    sql = registry.oracle_sql()[name]
+    assert f"FROM {FROM_TABLES[name]}" in sql and "range(" not in sql
+    test_query_equals_sql(spark, name)
