@@ -99,7 +99,7 @@ def test_near_and_equal_pairs(spark):
     assert sorted(got) == [(a[0], b[0]) for a in values for b in values if a[0] < b[0] and fits(a, b)]
 
 
-FROM_TABLES = {"b16_search_space": "part", "a19_rule_table": "customer", "a16_person_name": "part", "a16_lengths": "part", "a14_redundant": "customer"}
+FROM_TABLES = {"b19_selected_rules": "customer", "b16_search_space": "part", "a19_rule_table": "customer", "a16_person_name": "part", "a16_lengths": "part", "a14_redundant": "customer"}
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
