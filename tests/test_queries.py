@@ -4,6 +4,7 @@ import os
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from linkrules import registry
 
@@ -108,3 +109,24 @@ def test_query_takes_its_rows_from_a_table(spark, name):
     sql = registry.oracle_sql()[name]
     assert f"FROM {FROM_TABLES[name]}" in sql and "range(" not in sql
     test_query_equals_sql(spark, name)
+
+
+def in_one_class(rows, member):
+    held = [(r[member], r.class_id, r.links) for r in rows.collect()]
+    pairs = {(u, v) for u, c, _ in held for v, e, _ in held if c == e and u < v}
+    assert all(n == sum(u in p for p in pairs) for u, _, n in held[::29])
+    return pairs
+
+
+def test_classes_hold_all_pairs_of_equal_relations(spark):
+    """The classes of b15 expand to the pairs of customers whose relation ends at one nation; a null is met by none."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import pairs as P
+    from linkrules.operators import patterns as G
+    from linkrules.sources import tables as T
+
+    rows = G.relation_items(T.customer_graph(spark, DATA), "customer", ["lives_in"]).withColumn("type", F.lit("customer"))
+    pairs = P.expand(rows, P.similar_values(rows, Item("lives_in", "exact")), Item("lives_in", "exact"))
+    assert in_one_class(registry.queries()["b15_relation_items"](spark, DATA), "pid") == {(r.u, r.v) for r in pairs.collect()}
+    few = spark.createDataFrame([(1, None), (2, None), (3, 5), (4, 5)], "pid long, x long")
+    assert sorted(map(tuple, P.classes(few, "pid", "x").collect()), key=lambda r: r[0]) == [(1, None, 1, 0), (2, None, 2, 0), (3, 5, 3, 1), (4, 5, 3, 1)]
