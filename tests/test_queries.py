@@ -130,3 +130,13 @@ def test_classes_hold_all_pairs_of_equal_relations(spark):
     assert in_one_class(registry.queries()["b15_relation_items"](spark, DATA), "pid") == {(r.u, r.v) for r in pairs.collect()}
     few = spark.createDataFrame([(1, None), (2, None), (3, 5), (4, 5)], "pid long, x long")
     assert sorted(map(tuple, P.classes(few, "pid", "x").collect()), key=lambda r: r[0]) == [(1, None, 1, 0), (2, None, 2, 0), (3, 5, 3, 1), (4, 5, 3, 1)]
+
+
+def test_classes_hold_all_matches_of_a_shared_nation(spark):
+    """The classes of a4 expand to the matches of the whole pattern."""
+    from linkrules.operators import patterns as G
+    from linkrules.sources import tables as T
+
+    whole = G.Pattern((("x", "customer"), ("y", "nation"), ("w", "customer")), (("x", "lives_in", "y"), ("w", "lives_in", "y")))
+    want = {(r.x, r.w) for r in G.match(T.customer_graph(spark, DATA), whole, injective=True, unordered=True).collect()}
+    assert in_one_class(registry.queries()["a4_match_shared_nation"](spark, DATA), "x") == want
