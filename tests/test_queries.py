@@ -140,3 +140,32 @@ def test_classes_hold_all_matches_of_a_shared_nation(spark):
     whole = G.Pattern((("x", "customer"), ("y", "nation"), ("w", "customer")), (("x", "lives_in", "y"), ("w", "lives_in", "y")))
     want = {(r.x, r.w) for r in G.match(T.customer_graph(spark, DATA), whole, injective=True, unordered=True).collect()}
     assert in_one_class(registry.queries()["a4_match_shared_nation"](spark, DATA), "x") == want
+
+
+def test_profiles_are_not_broadcast(spark):
+    """Small files may hold many rows: joins of profiles shuffle instead of passing through the driver."""
+    from linkrules.operators import pairs as P
+    from linkrules.plans.settings import CUSTOMER_BLOCKS
+    from linkrules.sources import tables as T
+
+    rows = T.customer_profiles(spark, DATA)
+    for df in (P.entity_pairs(rows), P.sides(rows, P.entity_pairs(rows).select("u", "v"), ["name"]), P.expand(rows, P.similar_values(rows, CUSTOMER_BLOCKS[1]), CUSTOMER_BLOCKS[1])):
+        assert "BroadcastExchange" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_rules_drive_their_own_candidates(spark):
+    """Each rule brings one item at the threshold it asks for; the links are those of all candidates."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import linking as L
+    from linkrules.operators import pairs as P
+    from linkrules.operators.rules import attr, link_rule
+    from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES
+    from linkrules.sources import tables as T
+
+    got = {i.name: i.thresholds for i in L.driving(CUSTOMER_RULES, CUSTOMER_BLOCKS)}
+    assert got == {"name": (0,), "balance": (0, 1)}
+    assert L.driving([*CUSTOMER_RULES, link_rule(attr("nation"))], CUSTOMER_ITEMS) is None and L.driving([], CUSTOMER_ITEMS) is None
+    rows = T.customer_profiles(spark, DATA)
+    every = L.apply_rules(P.sides(rows, P.candidates(rows, CUSTOMER_BLOCKS).select("u", "v"), [i.name for i in CUSTOMER_ITEMS]), CUSTOMER_RULES, CUSTOMER_ITEMS)
+    links = L.link(rows, CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, near_only=True)
+    assert {(r.u, r.v) for r in links.collect()} == {(r.u, r.v) for r in every.collect()}
