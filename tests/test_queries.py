@@ -169,3 +169,25 @@ def test_rules_drive_their_own_candidates(spark):
     every = L.apply_rules(P.sides(rows, P.candidates(rows, CUSTOMER_BLOCKS).select("u", "v"), [i.name for i in CUSTOMER_ITEMS]), CUSTOMER_RULES, CUSTOMER_ITEMS)
     links = L.link(rows, CUSTOMER_RULES, CUSTOMER_ITEMS, theta=None, scheme=None, block_items=CUSTOMER_BLOCKS, near_only=True)
     assert {(r.u, r.v) for r in links.collect()} == {(r.u, r.v) for r in every.collect()}
+
+
+def test_near_strings_meet_by_combined_grams(spark):
+    """All pairs within a gram difference and no others, short values, empty ones, repeated grams and several types too; one common gram is no key."""
+    import random
+
+    from linkrules.functions.distances import gram_diff, grams
+    from linkrules.operators import pairs as P
+
+    rng = random.Random(3)
+    texts = {""} | {"".join(rng.choice("ab ") for _ in range(rng.randint(1, 24))) for _ in range(60)}
+    for x in sorted(texts)[::3]:
+        texts |= {x[1:], x + "c", x[: len(x) // 2] + "zz" + x[len(x) // 2 :]}
+    values = spark.createDataFrame([(t, x) for t in ("t", "o") for x in sorted(texts)[: 90 if t == "t" else 40]], "type string, val string")
+    a, b = values.select("type", F.col("val").alias("v1"), grams(F.col("val")).alias("g1")), values.select("type", F.col("val").alias("v2"), grams(F.col("val")).alias("g2"))
+    every = a.join(b, "type").where("v1 < v2").select("type", "v1", "v2", gram_diff(F.col("g1"), F.col("g2")).alias("d")).collect()
+    for most, differ in ((1, None), (2, 3), (5, 6)):
+        got = sorted((r.type, r.v1, r.v2) for r in P.near_strings(values, most, differ).collect())
+        assert got == sorted((r.type, r.v1, r.v2) for r in every if r.d <= (differ or 2 * most)) and got
+    common = spark.createDataFrame([("t", f"{n:07d}" * 3) for n in range(400)], "type string, val string").select("type", F.col("val").alias("h"), grams(F.col("val")).alias("gs"))
+    keys = P._gram_keys(common, 2 + P.SHARED).groupBy("key").count().agg(F.sum(F.col("count") * (F.col("count") - 1) / 2).alias("n")).first().n
+    assert keys < 400 * 399 / 2
