@@ -191,3 +191,22 @@ def test_near_strings_meet_by_combined_grams(spark):
     common = spark.createDataFrame([("t", f"{n:07d}" * 3) for n in range(400)], "type string, val string").select("type", F.col("val").alias("h"), grams(F.col("val")).alias("gs"))
     keys = P._gram_keys(common, 2 + P.SHARED).groupBy("key").count().agg(F.sum(F.col("count") * (F.col("count") - 1) / 2).alias("n")).first().n
     assert keys < 400 * 399 / 2
+
+
+def test_counted_cube_holds_all_pairs(spark):
+    """The cube by classes and cells is that of all pairs, with nulls, copies, boundaries, two types and profiles of no entity."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import mining as M
+    from linkrules.operators import pairs as P
+
+    items = [Item("s", "string", (0, 1)), Item("x", "number", (0, 0.5, 1)), Item("y", "number", (0, 2)), Item("g", "exact", (0,), drives=False)]
+    words = ["aaaa", "aaab", "bbbb", None, "cccc", "bbbc", "*"]
+    values = [(n, n % 17 if n % 10 else None, "t" if n % 5 else "o", words[n % 7], None if n % 9 == 0 else n * 7 % 20 / 2, n * 3 % 11, "pq"[n % 2] if n % 4 else None) for n in range(70)]
+    values += [(n + 100, *v[1:]) for n, v in enumerate(values[:30])]
+    rows = spark.createDataFrame(values, "pid long, eid long, type string, s string, x double, y int, g string")
+    a, b = rows.select("type", F.col("pid").alias("u")), rows.select("type", F.col("pid").alias("v"))
+    signed = P.signatures(rows, items, a.join(b, "type").where("u < v"))
+    want = {(r.type, (r.t_s, r.t_x, r.t_y, r.t_g)): (r.pos, r.neg) for r in M.cube(signed, items).collect() if (r.t_s, r.t_x, r.t_y, r.t_g) != (None,) * 4}
+    got = {(kind, s): (p, n) for kind, held in M.counted_cube(rows, items).items() for s, p, n in held}
+    assert M.countable(rows, items) and got == want
+    assert not M.countable(rows, [Item("s", "exact", (0,), drives=False), items[1]])
