@@ -210,3 +210,63 @@ def test_counted_cube_holds_all_pairs(spark):
     got = {(kind, s): (p, n) for kind, held in M.counted_cube(rows, items).items() for s, p, n in held}
     assert M.countable(rows, items) and got == want
     assert not M.countable(rows, [Item("s", "exact", (0,), drives=False), items[1]])
+
+
+@pytest.mark.parametrize("name", ["a16_edit", "a16_jaccard", "a19_explain_links", "a16_cosine", "b17_label_sheet", "c8_near_edges", "c3_gamma"])
+def test_pair_query_equals_sql(spark, name):
+    test_query_equals_sql(spark, name)
+
+
+@pytest.mark.parametrize("name", ["a16_edit", "a16_jaccard"])
+def test_representatives_lose_no_pair(spark, name):
+    """Pairs of representatives, with their members put in, are all pairs of pages; no two pages of one title meet but by their least."""
+    from linkrules.sources import tables as T
+
+    title = {r.pid: r.title for r in T.page_profiles(spark, DATA).where("title IS NOT NULL").collect()}
+    least = {t: min(p for p in title if title[p] == t) for t in set(title.values())}
+    got = {(r.u, r.v): r.d for r in registry.queries()[name](spark, DATA).collect()}
+    assert {(u, v) for (u, v) in got if title[u] == title[v]} == {(least[t], p) for p, t in title.items() if p != least[t]}
+    words = lambda t: set(t.split(" "))
+
+    def edits(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            row, old = [i], row
+            for j, y in enumerate(b, 1):
+                row.append(min(old[j] + 1, row[-1] + 1, old[j - 1] + (x != y)))
+        return row[-1]
+
+    near = (lambda a, b: edits(a, b) <= 5) if name == "a16_edit" else (lambda a, b: words(a) & words(b))
+    for u in title:
+        for v in title:
+            a, b = sorted((least[title[u]], least[title[v]]))
+            if u < v and a != b:
+                assert ((a, b) in got) == bool(near(title[a], title[b]))
+
+
+def test_overlapping_sets_meet_once(spark):
+    """Each pair with a common word comes once with its counts, also where words are cut into parts."""
+    from linkrules.operators import pairs as P
+
+    sets = {n: sorted({"the", f"w{n % 5}", f"x{n % 7}"} if n % 3 else {f"y{n}", f"w{n % 5}"}) for n in range(60)}
+    rows = spark.createDataFrame(list(sets.items()), "pid long, w array<string>")
+    want = sorted((u, v, len(set(sets[u]) & set(sets[v])), len(sets[u]), len(sets[v])) for u in sets for v in sets if u < v and set(sets[u]) & set(sets[v]))
+    for chunk in (7, 500):
+        assert sorted(map(tuple, P.overlapping(rows, chunk).collect())) == want
+
+
+def test_classes_give_the_measures_of_all_links(spark):
+    """Found and true pairs counted by classes are those of the links of profiles."""
+    from linkrules.operators import linking as L
+    from linkrules.operators import pairs as P
+    from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES
+    from linkrules.sources import tables as T
+
+    rows = T.customer_profiles(spark, DATA)
+    rows = rows.unionByName(rows.withColumn("pid", F.col("pid") + 5_000_000)).unionByName(rows.withColumns({"pid": F.col("pid") + 7_000_000, "eid": F.col("eid") + 7_000_000}))
+    names = [i.name for i in CUSTOMER_ITEMS]
+    want = L.measures(L.apply_rules(P.sides(rows, P.candidates(rows, CUSTOMER_BLOCKS).select("u", "v"), names), CUSTOMER_RULES, CUSTOMER_ITEMS), rows).first()
+    one, true = L.value_classes(rows, names)
+    linked = L.apply_rules(P.sides(one, L.class_candidates(one, CUSTOMER_BLOCKS), [*names, "n"]), CUSTOMER_RULES, CUSTOMER_ITEMS)
+    got = L.class_counts(linked, true).agg(F.sum("found").alias("found"), F.sum("tp").alias("tp")).first()
+    assert (got.found, got.tp) == (want.found, want.tp) and want.found > want.tp > 0
