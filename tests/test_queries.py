@@ -270,3 +270,32 @@ def test_classes_give_the_measures_of_all_links(spark):
     linked = L.apply_rules(P.sides(one, L.class_candidates(one, CUSTOMER_BLOCKS), [*names, "n"]), CUSTOMER_RULES, CUSTOMER_ITEMS)
     got = L.class_counts(linked, true).agg(F.sum("found").alias("found"), F.sum("tp").alias("tp")).first()
     assert (got.found, got.tp) == (want.found, want.tp) and want.found > want.tp > 0
+
+
+def test_near_by_grams_finds_all_pairs_once(spark):
+    """All pairs of a gram difference of at most 1 or 2, each once, with short, empty and repetitive strings and two types."""
+    from collections import Counter
+
+    from linkrules.operators import pairs as P
+
+    texts = ["", "a", "b", "ab", "aaa", "aaaa", "aaaaaa", "abab", "baba", "ababab", "Cust#00100", "Cust#00010", "Cust#01000", "Cust#0100", "Cust00100", "Cust.#0100", "Cust#00101", "xyz"]
+    grams = lambda t: Counter(t[i : i + 2] for i in range(len(t) - 1))
+    differ = lambda a, b: max(grams(a).total(), grams(b).total()) - (grams(a) & grams(b)).total()
+    rows = spark.createDataFrame([("t", t) for t in texts] + [("o", t) for t in texts[:9]], "type string, val string")
+    for most in (1, 2):
+        want = sorted((k, a, b) for k, held in (("t", texts), ("o", texts[:9])) for a in held for b in held if a < b and differ(a, b) <= most)
+        assert sorted(map(tuple, P.near_by_grams(rows, most).collect())) == want
+
+
+def test_shared_anchors_count_what_two_lists_hold(spark):
+    """Common anchors and their sizes, with lists whose numbers share a place in the table and values without a list."""
+    from linkrules.operators import linking as L
+
+    number = lambda h, size: (h << L.SIZE_BITS) | size
+    lists = {n: [number(h, 2 + h % 5) for h in range(n, n + 1 + n % 4)] + [number((n % 3) + (1 << 16), 7), number(n % 3, 3)] * (n % 2) for n in range(12)}
+    lists = {n: sorted(set(held)) for n, held in lists.items()}
+    rows = spark.createDataFrame([("t", n, held) for n, held in lists.items()], "type string, val long, as array<long>")
+    pairs = spark.createDataFrame([("t", a, b) for a in range(14) for b in range(a, 14)], "type string, anchor long, val long")
+    size = lambda c: c & ((1 << L.SIZE_BITS) - 1)
+    want = {(a, b): (round(sum(1 / size(c) for c in set(lists[a]) & set(lists[b])), 9), len(set(lists[a]) & set(lists[b]))) for a in lists for b in lists if a <= b}
+    assert {(r.anchor, r.val): (round(r.arcs, 9), r.cbs) for r in L.shared_anchors(pairs, rows).collect()} == want
