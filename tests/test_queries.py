@@ -299,3 +299,17 @@ def test_shared_anchors_count_what_two_lists_hold(spark):
     size = lambda c: c & ((1 << L.SIZE_BITS) - 1)
     want = {(a, b): (round(sum(1 / size(c) for c in set(lists[a]) & set(lists[b])), 9), len(set(lists[a]) & set(lists[b]))) for a in lists for b in lists if a <= b}
     assert {(r.anchor, r.val): (round(r.arcs, 9), r.cbs) for r in L.shared_anchors(pairs, rows).collect()} == want
+
+
+def test_linking_times_make_a_graph_once_a_size(spark, monkeypatch):
+    """w6 makes three graphs for its twelve rows, and its links are those of the whole linker."""
+    from linkrules.operators import linking as L
+    from linkrules.plans import workloads as W
+    from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES
+
+    made, plain = [], L.near_edges
+    monkeypatch.setattr(L, "near_edges", lambda *a, **k: made.append(1) or plain(*a, **k))
+    got = {(r.profiles, r.rules): r.links for r in W.linking_times(spark, DATA).collect()}
+    assert len(made) == 3 and len(got) == 12
+    rows = W._customers(spark, DATA, 10**9)
+    assert got[rows.count(), 4] == L.link(rows, CUSTOMER_RULES[:4], CUSTOMER_ITEMS, theta=0.5, block_items=CUSTOMER_BLOCKS, near_only=True).count()
