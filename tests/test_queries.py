@@ -313,3 +313,21 @@ def test_linking_times_make_a_graph_once_a_size(spark, monkeypatch):
     assert len(made) == 3 and len(got) == 12
     rows = W._customers(spark, DATA, 10**9)
     assert got[rows.count(), 4] == L.link(rows, CUSTOMER_RULES[:4], CUSTOMER_ITEMS, theta=0.5, block_items=CUSTOMER_BLOCKS, near_only=True).count()
+
+
+def test_markup_measures_are_those_of_all_links(spark, monkeypatch):
+    """w10 decides on classes of equal values and makes no link of profiles; its figures are those of the links."""
+    from linkrules.operators import linking as L
+    from linkrules.operators import mining as M
+    from linkrules.plans import workloads as W
+    from linkrules.plans.settings import DOCUMENT_ITEMS
+    from linkrules.sources import tables as T
+
+    plain = L.link
+    monkeypatch.setattr(L, "link", None)
+    got = {r.config: (r.tp, r.found, r.truth, r.precision, r.recall, r.f1) for r in W.structured_against_markup(spark, DATA).collect()}
+    assert set(got) == {"page", "supplier", "document"}
+    rows, named = T.document_profiles(spark, DATA), {i.name: i for i in DOCUMENT_ITEMS}
+    rules = [m.rule(named) for m in M.select_rules(M.mine(M.sample_entities(rows, 100), DOCUMENT_ITEMS, k=2), rules=3)]
+    links = plain(rows, rules, DOCUMENT_ITEMS, theta=0.5, scheme=None, block_items=DOCUMENT_ITEMS[:1], near_only=True)
+    assert got["document"] == tuple(L.measures(links, rows).select("tp", "found", "truth", "precision", "recall", "f1").first())
