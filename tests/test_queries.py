@@ -331,3 +331,28 @@ def test_markup_measures_are_those_of_all_links(spark, monkeypatch):
     rules = [m.rule(named) for m in M.select_rules(M.mine(M.sample_entities(rows, 100), DOCUMENT_ITEMS, k=2), rules=3)]
     links = plain(rows, rules, DOCUMENT_ITEMS, theta=0.5, scheme=None, block_items=DOCUMENT_ITEMS[:1], near_only=True)
     assert got["document"] == tuple(L.measures(links, rows).select("tp", "found", "truth", "precision", "recall", "f1").first())
+
+
+def test_lists_go_once_to_a_part(spark, monkeypatch):
+    """Shared anchors send a list to a part of many pairs once, and the near edges of one value a part are those of one part."""
+    from linkrules.operators import linking as L
+    from linkrules.plans.settings import CUSTOMER_BLOCKS
+    from linkrules.sources import tables as T
+
+    n = 40
+    lists = spark.createDataFrame([("t", v, [(a << L.SIZE_BITS) | 2 for a in range(n)]) for v in range(n)], "type string, val long, as array<long>")
+    pairs = spark.createDataFrame([("t", a, b) for a in range(n) for b in range(a, n)], "type string, anchor long, val long")
+    sent, plain = spark.sparkContext.accumulator(0), L._intersected
+
+    def counted(left, right):
+        sent.add(right.num_rows)
+        return plain(left, right)
+
+    monkeypatch.setattr(L, "_intersected", counted)
+    got = L.shared_anchors(pairs, lists).collect()
+    assert len(got) == n * (n + 1) // 2 and all((r.arcs, r.cbs) == (n / 2, n) for r in got) and sent.value == n
+    monkeypatch.undo()
+    edges = lambda: {(r.u, r.v): (round(r.arcs, 9), r.cbs) for r in L.near_edges(T.customer_profiles(spark, DATA), CUSTOMER_BLOCKS).collect()}
+    one = edges()
+    monkeypatch.setattr(L, "TAKEN", 7)
+    assert edges() == one
