@@ -356,3 +356,43 @@ def test_lists_go_once_to_a_part(spark, monkeypatch):
     one = edges()
     monkeypatch.setattr(L, "TAKEN", 7)
     assert edges() == one
+
+
+def test_sketches_find_the_pairs_of_grams(spark, monkeypatch):
+    """Near strings by sketches are those by rare grams, short ones, empty ones and several parts included."""
+    import random
+
+    from linkrules.operators import pairs as P
+
+    r = random.Random(3)
+    texts = ["", "a", "ab", "ba ab"] + ["".join(r.choice("abcd e") for _ in range(n % 45)) for n in range(150)]
+    texts += ["".join(r.choice("xyz") if r.random() < 0.05 else c for c in t) for t in texts]
+    rows = spark.createDataFrame(sorted({("t", t) for t in texts} | {("s", t) for t in texts[::3]}), "type string, val string")
+    monkeypatch.setattr(P, "SKETCHED", 60)
+    for differ in (4, 10):
+        got = sorted(map(tuple, P.near_by_sketches(rows, differ).collect()))
+        assert got == sorted(map(tuple, P.near_strings(rows, differ // 2, differ).collect())) and len(got) > 50
+
+
+def test_link_counts_are_those_of_the_edges(spark, monkeypatch):
+    """Counts by combinations are those of the pruned edges and their similarity, with nulls, copies and several parts, and no edge is made."""
+    from linkrules.operators import degrees
+    from linkrules.operators import linking as L
+    from linkrules.plans.settings import PAGE_ITEMS
+
+    titles = ["the same words in all of them", "the same words in all of then", "another line of other words here", "no", "na", None]
+    rows = [(i, i, "p", titles[i * i % 6], None if i % 11 == 3 else i * 37 % 400, i % 4, "en" if i % 3 else None, f"d{i % 5}") for i in range(60)]
+    rows += [(60 + i, i, *rows[i][2:]) for i in range(9)]
+    rows = spark.createDataFrame(rows, "pid long, eid long, type string, title string, length int, paragraphs int, lang string, domain string")
+    graph, want = L.edges(L.blocks(rows, PAGE_ITEMS)).cache(), {}
+    for scheme in ("harmonic", "arcs", "cbs"):
+        kept = L.aggregated(rows, L.prune_light(graph, scheme).select("u", "v"), PAGE_ITEMS).select("u", "v", "sim").collect()
+        each = [(p, round(1e6 * r.sim)) for r in kept for p in (r.u, r.v)]
+        want[scheme] = {p: [s for q, s in each if q == p] for p in range(69)}
+    assert any(want["arcs"][p] != want["cbs"][p] for p in range(69))
+    monkeypatch.setattr(L, "edges", None)
+    monkeypatch.setattr(degrees, "OWN", 20)
+    for scheme, found in want.items():
+        got = degrees.link_counts(rows, PAGE_ITEMS, scheme, similarity=True).collect()
+        assert {r.pid: (r.links, r.s6, r.most6) for r in got} == {p: (len(s), sum(s), max(s, default=None)) for p, s in found.items()}
+        assert {r.pid: r.class_id for r in got} == {p: p % 60 if p >= 60 else p for p in range(69)}
