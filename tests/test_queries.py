@@ -396,3 +396,15 @@ def test_link_counts_are_those_of_the_edges(spark, monkeypatch):
         got = degrees.link_counts(rows, PAGE_ITEMS, scheme, similarity=True).collect()
         assert {r.pid: (r.links, r.s6, r.most6) for r in got} == {p: (len(s), sum(s), max(s, default=None)) for p, s in found.items()}
         assert {r.pid: r.class_id for r in got} == {p: p % 60 if p >= 60 else p for p in range(69)}
+
+
+def test_wildcard_query_reads_all_customers(spark):
+    """a18 meets every customer and every noisy copy, each pair once, by a plan that does not join the pairs to profiles again."""
+    from linkrules.sources import tables as T
+
+    held = [(r.pid, "*" if r.pid % 200 == 0 else r.segment, r.balance) for r in T.customer_profiles(spark, DATA).collect()]
+    held = sorted(r for r in held if None not in r)
+    want = [(a[0], b[0]) for n, a in enumerate(held) for b in held[n + 1 :] if (a[1] == b[1] or "*" in (a[1], b[1])) and abs(a[2] - b[2]) <= 50 + 1e-9]
+    found = registry.queries()["a18_wildcard"](spark, DATA)
+    assert sorted(map(tuple, found.collect())) == want and any(v > 1_000_000 for _, v in want) and any(u % 5 for u, _ in want)
+    assert found._jdf.queryExecution().optimizedPlan().toString().count("Join Inner") == 3
