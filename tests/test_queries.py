@@ -408,3 +408,38 @@ def test_wildcard_query_reads_all_customers(spark):
     found = registry.queries()["a18_wildcard"](spark, DATA)
     assert sorted(map(tuple, found.collect())) == want and any(v > 1_000_000 for _, v in want) and any(u % 5 for u, _ in want)
     assert found._jdf.queryExecution().optimizedPlan().toString().count("Join Inner") == 3
+
+
+def test_segments_find_all_near_strings(spark):
+    """Pairs within 2, 3 and 5 edits by segments are those of all pairs, with short and empty strings and two types."""
+    import random
+
+    from linkrules.operators import pairs as P
+
+    r = random.Random(5)
+    texts = ["", "a", "ab", "ba ab", "aaaaaa", "aaaaaaaa"] + ["".join(r.choice("abcd é") for _ in range(n % 37)) for n in range(120)]
+    change = lambda c: {0: "x", 1: "", 2: c + "q"}.get(r.randrange(30), c)
+    texts += ["".join(map(change, t)) for t in texts]
+    rows = spark.createDataFrame(sorted({("t", t) for t in texts} | {("s", t) for t in texts[::3]}), "type string, val string")
+    every = rows.alias("a").join(rows.alias("b"), F.expr("a.type = b.type AND a.val < b.val")).select("a.type", F.col("a.val").alias("v1"), F.col("b.val").alias("v2"))
+    for most in (2, 3, 5):
+        want = sorted(map(tuple, every.where(F.levenshtein("v1", "v2") <= most).collect()))
+        assert sorted(map(tuple, P.near_by_segments(rows, most).collect())) == want and len(want) > 50
+
+
+def test_distances_are_computed_once(spark):
+    """A pair's edit distance stands once in the plans of the similarity and of signatures, and is 0 to null as before."""
+    from linkrules.functions.distances import Item
+    from linkrules.operators import linking as L
+    from linkrules.operators import mining as M
+
+    item = Item("s", "string", (0, 2))
+    rows = spark.createDataFrame([(1, "t", "abcd"), (2, "t", "abcd"), (3, "t", "abxy"), (4, "t", "wxyz"), (5, "t", None)], "pid long, type string, s string")
+    pairs = spark.createDataFrame([(1, 2), (1, 3), (1, 4), (1, 5)], "u long, v long")
+    scored = L.similar(L.aggregated(rows, pairs, [item]), 0.1)
+    both = L.P.sides(rows.drop("type"), pairs, ["s"]).withColumns({"type": F.lit("t"), "w": F.lit(1)})
+    signed = M.weighted_signatures(both, [item])
+    for df in (scored, signed):
+        assert df._jdf.queryExecution().optimizedPlan().toString().count("levenshtein(") == 1
+    assert {r.v: r.d_s for r in L.P.distances(rows, pairs, [item]).collect()} == {2: 0.0, 3: 2.0, 4: None, 5: None}
+    assert {(r.t_s, r.w) for r in signed.collect()} == {(0, 1), (1, 1), (None, 2)}
