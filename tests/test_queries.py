@@ -443,3 +443,32 @@ def test_distances_are_computed_once(spark):
         assert df._jdf.queryExecution().optimizedPlan().toString().count("levenshtein(") == 1
     assert {r.v: r.d_s for r in L.P.distances(rows, pairs, [item]).collect()} == {2: 0.0, 3: 2.0, 4: None, 5: None}
     assert {(r.t_s, r.w) for r in signed.collect()} == {(0, 1), (1, 1), (None, 2)}
+
+
+def test_near_edges_of_copies_are_made_by_classes(spark, monkeypatch):
+    """Edges and links of profiles with copies are those of profiles that are each a class; few rows are made before the members."""
+    from linkrules.operators import linking as L
+    from linkrules.plans.settings import CUSTOMER_BLOCKS, CUSTOMER_ITEMS, CUSTOMER_RULES
+    from linkrules.sources import tables as T
+
+    base = T.customer_profiles(spark, DATA).where("eid < 60")
+    rows = base
+    for k in (1, 2):
+        rows = rows.unionByName(base.withColumn("pid", F.col("pid") - F.lit(k * 10_000_000)))
+    rows = rows.localCheckpoint()
+    plain, made = L.member_classes, []
+
+    def found(mean):
+        edges = {(r.u, r.v): (round(r.arcs, 9), r.cbs) for r in L.near_edges(rows, CUSTOMER_BLOCKS).collect()}
+        links = L.link(rows, CUSTOMER_RULES, CUSTOMER_ITEMS, theta=0.5, mean=mean, block_items=CUSTOMER_BLOCKS, near_only=True).collect()
+        return edges, {(r.u, r.v): (round(r.sim, 9), tuple(r.rules)) for r in links}, len(links)
+
+    for mean in ("harmonic", "arithmetic"):
+        got = found(mean)
+        own = lambda p, names, keep=(): plain(p.withColumn("own__", F.col("pid")), [*names, "own__"], keep)
+        monkeypatch.setattr(L, "member_classes", own)
+        assert got == found(mean) and got[2] == len(got[1]) > 0 and all(u < v for u, v in got[0])
+        monkeypatch.undo()
+    one = L.member_classes(rows, [i.name for i in CUSTOMER_BLOCKS])
+    by = L.near_edges(rows, CUSTOMER_BLOCKS, one=one).agg(F.count("*").alias("n"), F.sum("pairs").alias("pairs")).first()
+    assert by.pairs == len(got[0]) and by.n * 4 < by.pairs
